@@ -8,12 +8,14 @@ from pyspark.sql import DataFrame, SparkSession
 
 from .decontaminate import op2_decontaminate
 from .packing import op1_packing
+from .toxicity import op4_toxicity
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_packing": op1_packing,
         "op2_decontaminate": op2_decontaminate,
+        "op4_toxicity": op4_toxicity,
     }
 
 
