@@ -7,6 +7,9 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from .decontaminate import op2_decontaminate
+from .fingerprint import op5_fingerprint
+from .html import op10_html
+from .licenses import op9_licenses
 from .packing import op1_packing
 from .toxicity import op4_toxicity
 
@@ -16,6 +19,9 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op1_packing": op1_packing,
         "op2_decontaminate": op2_decontaminate,
         "op4_toxicity": op4_toxicity,
+        "op5_fingerprint": op5_fingerprint,
+        "op9_licenses": op9_licenses,
+        "op10_html": op10_html,
     }
 
 
