@@ -10,6 +10,7 @@ from .decontaminate import op2_decontaminate
 from .fingerprint import op5_fingerprint
 from .html import op10_html
 from .licenses import op9_licenses
+from .neardup import op7_neardup
 from .packing import op1_packing
 from .toxicity import op4_toxicity
 
@@ -20,6 +21,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op2_decontaminate": op2_decontaminate,
         "op4_toxicity": op4_toxicity,
         "op5_fingerprint": op5_fingerprint,
+        "op7_neardup": op7_neardup,
         "op9_licenses": op9_licenses,
         "op10_html": op10_html,
     }
