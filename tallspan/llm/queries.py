@@ -12,6 +12,7 @@ from .html import op10_html
 from .licenses import op9_licenses
 from .neardup import op7_neardup
 from .packing import op1_packing
+from .substrings import op6_substrings
 from .toxicity import op4_toxicity
 
 
@@ -21,6 +22,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op2_decontaminate": op2_decontaminate,
         "op4_toxicity": op4_toxicity,
         "op5_fingerprint": op5_fingerprint,
+        "op6_substrings": op6_substrings,
         "op7_neardup": op7_neardup,
         "op9_licenses": op9_licenses,
         "op10_html": op10_html,
