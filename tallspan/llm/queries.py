@@ -7,9 +7,11 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from .decontaminate import op2_decontaminate
+from .editcounts import op8_token_counts
 from .fingerprint import op5_fingerprint
 from .html import op10_html
 from .licenses import op9_licenses
+from .lmscore import op3_lmscore
 from .neardup import op7_neardup
 from .packing import op1_packing
 from .substrings import op6_substrings
@@ -20,10 +22,12 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_packing": op1_packing,
         "op2_decontaminate": op2_decontaminate,
+        "op3_lmscore": op3_lmscore,
         "op4_toxicity": op4_toxicity,
         "op5_fingerprint": op5_fingerprint,
         "op6_substrings": op6_substrings,
         "op7_neardup": op7_neardup,
+        "op8_token_counts": op8_token_counts,
         "op9_licenses": op9_licenses,
         "op10_html": op10_html,
     }
