@@ -8,14 +8,17 @@ leaves is verified on the full sets.
 
 Lists can be long and their members all alike, so pairs are never all written out. In
 each of some rounds a list compares its members with one pivot, members take the label of
-a pivot they are linked to, and lists under one label drop out. What then still meets
-under two labels is compared in full. Labels only save work: two rows have one label only
-if verified links join them. Groups are the connected components of the verified links,
-by min-label rounds with pointer jumping, all on tables.
+a pivot they are linked to, and lists under one label drop out. Labels only save work: two
+rows have one label only if verified links join them. What then still meets under two
+labels is compared in full, within lists cut into blocks: matrix products of sketches say
+who has a possible partner, and matrix products of full sets of those say which links
+hold, of which a block returns a spanning forest. A pair is compared in the list of one of
+its common keys. Groups are the connected components of the verified links, by min-label
+rounds with pointer jumping, all on tables.
 
 A link of similarity 0.85 is missed if its sketches share none of their 8 least names or
-less than 0.4 of the union's 24: a chance of about 3e-7 for sets over 24 names; smaller
-sets are compared whole.
+too few of all: a chance of about 3e-7 for sets over 24 names; smaller sets are compared
+whole.
 
 Defined results: a null text, or one without words, has an empty set and stays alone;
 texts under five words are one shingle; a row without id has no group and stays; rows that
@@ -35,8 +38,10 @@ from .kernel import LOWER, SPACED_WORD, mix, text_slabs, windows, words, written
 SHINGLE, PERCENT = 5, 85
 #: Names of a sketch, those of them that are list keys, and the least estimate that is verified.
 SKETCH, KEYS, LEAST_ESTIMATE = 24, 8, 0.4
-#: Rounds of pivots before the rest is compared in full.
-ROUNDS = 5
+#: Rounds of pivots before the rest is compared in full, and members of a list in a block.
+ROUNDS, BLOCK = 3, 2048
+#: Share of sketch values that a possible pair has in common, at least: ten deviations below what a link has.
+LEAST_SHARED = 0.5
 #: Bytes of a stored name: 48 bits leave no two names of two sets equal by chance.
 NAME_BYTES = 6
 
@@ -122,6 +127,121 @@ def components(links: DataFrame) -> DataFrame:
             return labels
 
 
+def _lists(batches, *by: str):
+    """Tables of rows with equal values in `by`, of batches that are sorted by it."""
+    rest = None
+    for b in batches:
+        t = pa.Table.from_batches([b]) if rest is None else pa.concat_tables([rest, pa.Table.from_batches([b])])
+        change = np.zeros(t.num_rows, bool)
+        for name in by:
+            v = t.column(name).to_numpy()
+            change[1:] |= v[1:] != v[:-1]
+        cuts = [0, *np.flatnonzero(change).tolist()]
+        for x, y in zip(cuts, cuts[1:]):
+            yield t.slice(x, y - x)
+        rest = t.slice(cuts[-1])
+    if rest is not None and rest.num_rows:
+        yield rest
+
+
+def _incidence(values: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """Rows against those values that stand in more than one of them."""
+    distinct, place, times = np.unique(values, return_inverse=True, return_counts=True)
+    column = np.cumsum(times > 1) - 1
+    use = times[place] > 1
+    out = np.zeros((len(sizes), max(1, int((times > 1).sum()))), np.float32)
+    out[np.repeat(np.arange(len(sizes)), sizes)[use], column[place[use]]] = 1
+    return out
+
+
+def _elsewhere(key: int, keys: list[list[int]]) -> np.ndarray:
+    """Rows that have a certain smaller key: pairs of them are compared in its list."""
+    smaller = [k for own in keys for k in own if k < key]
+    if not smaller:
+        return np.zeros(len(keys), bool)
+    distinct, times = np.unique(np.array(smaller), return_counts=True)
+    most = int(distinct[times.argmax()])
+    return np.array([most in own for own in keys])
+
+
+def _pairs_of(t: pa.Table, keys: list[list[int]]):
+    """Which pairs of a list's blocks are compared here: rows a..b of the matrix at a time."""
+    label, block = t.column("label").to_numpy(), t.column("block").to_numpy()
+    i, j = t.column("i")[0].as_py(), t.column("j")[0].as_py()
+    away = _elsewhere(t.column("key")[0].as_py(), keys)
+    n = len(label)
+    for a in range(0, n, 512):
+        b = min(n, a + 512)
+        use = (label[a:b, None] != label[None, :]) & ~(away[a:b, None] & away[None, :])
+        if i != j:
+            use &= block[a:b, None] != block[None, :]
+        yield a, b, use
+
+
+def _possible(batches):
+    """Members of blocks that have a possible partner."""
+    for t in _lists(batches, "key", "i", "j"):
+        label = t.column("label").to_numpy()
+        if t.num_rows < 2 or (label == label[0]).all():
+            continue
+        sketch = t.column("sketch").combine_chunks()
+        sizes = np.diff(sketch.offsets.to_numpy())
+        keys = [x[:KEYS] for x in sketch.to_pylist()]
+        matrix, n = _incidence(sketch.flatten().to_numpy(), sizes), t.column("n").to_numpy()
+        found = np.zeros(t.num_rows, bool)
+        for a, b, use in _pairs_of(t, keys):
+            both = matrix[a:b] @ matrix.T
+            use &= both >= LEAST_SHARED * np.minimum(sizes[a:b, None], sizes[None, :])
+            use &= 100 * np.minimum(n[a:b, None], n[None, :]) >= PERCENT * np.maximum(n[a:b, None], n[None, :])
+            found |= use.any(axis=0)
+            found[a:b] |= use.any(axis=1)
+        if found.any():
+            kept = t.filter(pa.array(found))
+            yield from kept.set_column(kept.schema.get_field_index("sketch"), "keys", pa.array([k for k, f in zip(keys, found) if f], pa.list_(pa.int64()))).select(["key", "i", "j", "block", "id", "label", "keys"]).combine_chunks().to_batches()
+
+
+def _forest(batches):
+    """Verified links of blocks, as few as join all that are linked."""
+    for t in _lists(batches, "key", "i", "j"):
+        if t.num_rows < 2:
+            continue
+        sets = [_unpacked(x) for x in t.column("names").to_pylist()]
+        n = np.array([len(x) for x in sets])
+        matrix = _incidence(np.concatenate(sets), n)
+        above = np.arange(t.num_rows)
+
+        def top(x: int) -> int:
+            while above[x] != x:
+                above[x] = above[above[x]]
+                x = int(above[x])
+            return x
+
+        links = []
+        for a, b, use in _pairs_of(t, t.column("keys").to_pylist()):
+            both = matrix[a:b] @ matrix.T
+            use &= 100 * both >= PERCENT * (n[a:b, None] + n[None, :] - both)
+            for x, y in zip(*(v.tolist() for v in np.nonzero(use))):
+                x, y = top(x + a), top(y)
+                if x != y:
+                    above[max(x, y)] = min(x, y)
+                    links.append((x, y))
+        if links:
+            ids = t.column("id").to_numpy()
+            yield pa.record_batch([pa.array(ids[[x for x, _ in links]], pa.int64()), pa.array(ids[[y for _, y in links]], pa.int64())], names=["a", "b"])
+
+
+def _compared(now: DataFrame, sets: DataFrame) -> DataFrame:
+    """Links between members of one list under different labels, all of them compared."""
+    sizes = now.groupBy("key").agg(F.count("*").alias("members"), F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo < hi and members > 2").select("key", F.ceil(F.col("members") / BLOCK).cast("int").alias("blocks"))
+    rows = now.join(sizes, "key").withColumn("block", F.expr("cast(pmod(xxhash64(id), blocks) as int)"))
+    rows = rows.withColumn("other", F.explode(F.expr("sequence(0, blocks - 1)"))).withColumn("i", F.least("block", "other")).withColumn("j", F.greatest("block", "other"))
+    by = ["key", "i", "j"]
+    rows = rows.select(*by, "block", "id", "n", "label", "sketch").repartition(*by).sortWithinPartitions(*by)
+    chosen = rows.mapInArrow(_possible, "key long, i int, j int, block int, id long, label long, keys array<long>")
+    full = written(chosen, "possible").join(sets, "id").select(*by, "block", "id", "label", "keys", "names").repartition(*by).sortWithinPartitions(*by)
+    return full.mapInArrow(_forest, "a long, b long")
+
+
 def near_groups(docs: DataFrame) -> DataFrame:
     """doc_id, n_shingles, component_id of every row."""
     own = written(sketches(docs), "sketches")
@@ -136,27 +256,19 @@ def near_groups(docs: DataFrame) -> DataFrame:
         now = lists.join(labels, "id", "left").select("key", "id", "n", "sketch", F.coalesce("label", "id").alias("label"))
         pick = F.min_by(F.struct("id", "n", "sketch", "label"), F.xxhash64("id", F.lit(turn)))
         pivots = now.groupBy("key").agg(pick.alias("p"), F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo < hi").select("key", "p")
-        pairs = now.join(pivots, "key").where("id <> p.id and label <> p.label").where(_plausible("n", "p.n", "sketch", "p.sketch")).select(F.col("id").alias("a"), F.col("p.id").alias("b"), F.col("label").alias("la"), F.col("p.label").alias("lb")).distinct()
-        links = written(verified(written(pairs, "pairs").select("a", "b"), sets), "links")
+        pairs = now.join(pivots, "key").where("id <> p.id and label <> p.label").where(_plausible("n", "p.n", "sketch", "p.sketch")).select(F.col("id").alias("a"), F.col("p.id").alias("b")).distinct()
+        links = written(verified(pairs, sets), "links")
         if links.isEmpty():
             break
         found.append(links)
         labels = written(_relabelled(labels, links), "labels")
-    now = written(lists.join(labels, "id", "left").select("key", "id", "n", "sketch", F.coalesce("label", "id").alias("label")), "open")
-    totals = now.groupBy("key", "label").count()
-    main = totals.groupBy("key").agg(F.max_by("label", F.struct("count", "label")).alias("main"), F.count("*").alias("labels")).where("labels > 1").select("key", "main")
-    still = written(now.join(main, "key"), "still")
-    a, b = still.where("label <> main").alias("a"), still.alias("b")
-    first = "a.key = array_min(array_intersect(slice(a.sketch, 1, {0}), slice(b.sketch, 1, {0})))".format(KEYS)
-    once = "(b.label = b.main or a.id < b.id)"
-    rest = a.join(b, F.expr(f"a.key = b.key and a.label <> b.label and {once} and {_plausible('a.n', 'b.n', 'a.sketch', 'b.sketch')} and {first}")).select(F.col("a.id").alias("a"), F.col("b.id").alias("b"))
-    found.append(written(verified(rest, sets), "links"))
-    links = found[0]
-    for more in found[1:]:
+    now = lists.join(labels, "id", "left").select("key", "id", "n", "sketch", F.coalesce("label", "id").alias("label"))
+    links = written(_compared(now, sets), "links")
+    for more in found:
         links = links.union(more)
     groups = components(links)
-    class_of = written(classes.join(groups, "id", "left").select("n", "s1", "s2", F.coalesce("label", "id").alias("component_id")), "class_of")
-    return own.join(class_of.withColumnRenamed("n", "_n").withColumnRenamed("s1", "_s1").withColumnRenamed("s2", "_s2"), F.expr("doc_id is not null and n = _n and s1 = _s1 and s2 = _s2"), "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
+    class_of = written(classes.join(groups, "id", "left").select(F.col("n").alias("_n"), F.col("s1").alias("_s1"), F.col("s2").alias("_s2"), F.coalesce("label", "id").alias("component_id")), "class_of")
+    return own.join(class_of, F.expr("doc_id is not null and n = _n and s1 = _s1 and s2 = _s2"), "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
 def _relabelled(labels: DataFrame, links: DataFrame) -> DataFrame:

@@ -33,6 +33,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType, StringType, StructField, StructType
 
 from .kernel import SPACED_WORD, mix, text_slabs, window_starts, windows, words
 
@@ -265,7 +266,7 @@ def repeats_removed(docs: DataFrame, kept_as_is: bool = False) -> DataFrame:
     later = _per_doc(marked.mapInArrow(_window_entries(buckets), _SENT), _later_windows)
     text_at = docs.columns.index("text")
     joined = docs.withColumn("text", F.col("text").cast("string")).join(later, F.col("doc_id").cast("long") == later._id, "left").drop("_id")
-    schema = joined.drop("_names", "text").schema.add("_kept", "string").add("_n_words", "long").add("_n_removed", "long")
+    schema = StructType([*joined.drop("_names", "text").schema.fields, StructField("_kept", StringType()), StructField("_n_words", LongType()), StructField("_n_removed", LongType())])
     return joined.mapInArrow(_cutter(text_at, kept_as_is), schema)
 
 

@@ -24,6 +24,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, StructField, StructType
 
 from .kernel import mix, text_slabs, windows
 
@@ -301,7 +302,7 @@ def scored(docs: DataFrame, lexicon: Lexicon, keep: bool = False) -> DataFrame:
                 yield pa.record_batch([rows.column("doc_id"), pa.array([s for s, _ in found]), pa.array([",".join(k) for _, k in found])], names=["doc_id", "score", "hits"])
 
     if keep:
-        return docs.mapInArrow(run, docs.schema.add("_score", "double"))
+        return docs.mapInArrow(run, StructType([*docs.schema.fields, StructField("_score", DoubleType())]))
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, score double, hits string")
 
 
