@@ -120,12 +120,28 @@ def _received(table: pa.Table, width: int) -> tuple[np.ndarray, np.ndarray, np.n
     return np.concatenate(docs), np.concatenate(names), np.concatenate(kinds)
 
 
-def _by_doc(docs: np.ndarray, names: np.ndarray) -> pa.Table:
+_TOLD = "part int, docs binary, names binary"
+
+
+def _by_part(docs: np.ndarray, names: np.ndarray, parts: int) -> pa.Table:
+    """Told entries as one row for each part of the documents."""
+    part = (mix(docs.astype(np.int64).view(U64)) % U64(parts)).astype(np.int64)
+    order = np.argsort(part, kind="stable")
+    docs, names, part = docs[order], names[order], part[order]
+    cut = np.flatnonzero(np.concatenate(([True], part[1:] != part[:-1]))) if len(docs) else np.zeros(0, np.int64)
+    pairs = list(zip(cut.tolist(), np.append(cut[1:], len(docs)).tolist()))
+    return pa.table([pa.array(part[cut], pa.int32()), pa.array([docs[a:b].astype("<i8").tobytes() for a, b in pairs], pa.binary()), pa.array([names[a:b].astype("<u8").tobytes() for a, b in pairs], pa.binary())], names=["part", "docs", "names"])
+
+
+def _by_doc(table: pa.Table) -> pa.Table:
+    """One row for each document of a part, with all that it is told."""
+    docs = np.concatenate([np.frombuffer(x, "<i8") for x in table.column("docs").to_pylist()])
+    names = np.concatenate([np.frombuffer(x, "<u8") for x in table.column("names").to_pylist()])
     order = np.argsort(docs, kind="stable")
     docs, names = docs[order], names[order]
-    cut = np.flatnonzero(np.concatenate(([True], docs[1:] != docs[:-1]))) if len(docs) else np.zeros(0, np.int64)
+    cut = np.flatnonzero(np.concatenate(([True], docs[1:] != docs[:-1])))
     ends = np.append(cut[1:], len(docs))
-    return pa.table([pa.array(docs[cut], pa.int64()), pa.array([names[a:b].astype("<u8").tobytes() for a, b in zip(cut.tolist(), ends.tolist())], pa.binary())], names=["_id", "_names"])
+    return pa.table([pa.array(docs[cut], pa.int64()), pa.array([names[a:b].tobytes() for a, b in zip(cut.tolist(), ends.tolist())], pa.binary())], names=["_id", "_names"])
 
 
 def _groups(docs: np.ndarray, names: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -141,7 +157,7 @@ def _key_entries(buckets: int):
 
     def run(batches):
         for rows, data, offsets in text_slabs(batches):
-            ids = rows.column("doc_id").to_numpy(zero_copy_only=False)
+            ids = rows.column(rows.schema.get_field_index("_doc")).to_numpy(zero_copy_only=False)
             _, _, names, of_doc = words(data, offsets, SPACED_WORD)
             at, keys = window_keys(names, of_doc)
             if not len(at):
@@ -162,8 +178,8 @@ def _key_entries(buckets: int):
     return run
 
 
-def _shared_keys(table: pa.Table) -> pa.Table:
-    """The keys that each document shares with others."""
+def _shared_keys(table: pa.Table) -> tuple[np.ndarray, np.ndarray]:
+    """Documents and the keys that they share with others."""
     docs, names, kinds = _received(table, 6)
     told = kinds == 1
     d, n = docs[~told], names[~told]
@@ -173,7 +189,7 @@ def _shared_keys(table: pa.Table) -> pa.Table:
         np.logical_or.at(many, group, d[order] != least)
         pick = many[group]
         d, n = d[order][pick], n[order][pick]
-    return _by_doc(np.concatenate((docs[told], d)), np.concatenate((names[told], n)))
+    return np.concatenate((docs[told], d)), np.concatenate((names[told], n))
 
 
 def _window_entries(buckets: int):
@@ -181,14 +197,14 @@ def _window_entries(buckets: int):
 
     def run(batches):
         for rows, data, offsets in text_slabs(batches):
-            ids = rows.column("doc_id").to_numpy(zero_copy_only=False)
+            ids = rows.column(rows.schema.get_field_index("_doc")).to_numpy(zero_copy_only=False)
             _, _, names, of_doc = words(data, offsets, SPACED_WORD)
             at, keys = window_keys(names, of_doc)
             if not len(at):
                 continue
             row = np.searchsorted(of_doc, at, side="right") - 1
             key = _names48(keys)
-            parts = [np.frombuffer(b"".join(x or []), "<u8") for x in rows.column("_names").to_pylist()]
+            parts = [np.frombuffer(x or b"", "<u8") for x in rows.column(rows.schema.get_field_index("_names")).to_pylist()]
             told = np.concatenate(parts)
             told_row = np.repeat(np.arange(len(parts)), [len(x) for x in parts])
             salt = lambda r, k: mix(k + r.astype(U64) * U64(0xE7037ED1A0B428DB))
@@ -206,8 +222,8 @@ def _window_entries(buckets: int):
     return run
 
 
-def _later_windows(table: pa.Table) -> pa.Table:
-    """The windows of each document that a document with a smaller id has."""
+def _later_windows(table: pa.Table) -> tuple[np.ndarray, np.ndarray]:
+    """Documents and their windows that a document with a smaller id has."""
     docs, names, kinds = _received(table, 8)
     told = kinds == 1
     d, n = docs[~told], names[~told]
@@ -215,12 +231,16 @@ def _later_windows(table: pa.Table) -> pa.Table:
         order, _, _, least = _groups(d, n)
         pick = d[order] != least
         d, n = d[order][pick], n[order][pick]
-    return _by_doc(np.concatenate((docs[told], d)), np.concatenate((names[told], n)))
+    return np.concatenate((docs[told], d)), np.concatenate((names[told], n))
+
+
+def _per_doc(entries: DataFrame, settle, parts: int) -> DataFrame:
+    """What each document is told. Buckets and parts of documents exchange one row for each pair of them."""
 
+    def told(table: pa.Table) -> pa.Table:
+        return _by_part(*settle(table), parts)
 
-def _per_doc(entries: DataFrame, settle) -> DataFrame:
-    found = entries.groupBy("bucket").applyInArrow(settle, "_id long, _names binary")
-    return found.groupBy("_id").agg(F.collect_list("_names").alias("_names"))
+    return entries.groupBy("bucket").applyInArrow(told, _TOLD).groupBy("part").applyInArrow(_by_doc, "_id long, _names binary")
 
 
 def _cutter(text_at: int, kept_as_is: bool):
@@ -235,7 +255,7 @@ def _cutter(text_at: int, kept_as_is: bool):
                 a, b = int(of_doc[i]), int(of_doc[i + 1])
                 gone = 0
                 if own and b - a >= WINDOW:
-                    hit = np.isin(name[a : b - WINDOW + 1], np.frombuffer(b"".join(own), "<u8"))
+                    hit = np.isin(name[a : b - WINDOW + 1], np.frombuffer(own, "<u8"))
                     edge = np.zeros(b - a + 1, np.int32)
                     edge[: len(hit)] += hit
                     edge[WINDOW : WINDOW + len(hit)] -= hit
@@ -258,16 +278,18 @@ def repeats_removed(docs: DataFrame, kept_as_is: bool = False) -> DataFrame:
     With kept_as_is a text that loses nothing stays as it was. Columns of these names in docs are replaced.
     """
     spark = docs.sparkSession
-    docs = docs.drop("_kept", "_n_words", "_n_removed", "_id", "_names")
-    buckets = 4 * int(spark.conf.get("spark.sql.shuffle.partitions"))
-    plain = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).where("doc_id is not null")
-    keys = _per_doc(plain.mapInArrow(_key_entries(buckets), _SENT), _shared_keys)
-    marked = plain.join(keys, plain.doc_id == keys._id).select("doc_id", "text", "_names")
-    later = _per_doc(marked.mapInArrow(_window_entries(buckets), _SENT), _later_windows)
-    text_at = docs.columns.index("text")
-    joined = docs.withColumn("text", F.col("text").cast("string")).join(later, F.col("doc_id").cast("long") == later._id, "left").drop("_id")
+    docs = docs.drop("_kept", "_n_words", "_n_removed", "_id", "_names", "_doc")
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    typed = docs.withColumn("text", F.col("text").cast("string")).withColumn("_doc", F.col("doc_id").cast("long"))
+    known = typed.where("_doc is not null")
+    keys = _per_doc(known.select("_doc", "text").mapInArrow(_key_entries(parts), _SENT), _shared_keys, parts)
+    # all columns go along, so both joins read one exchange of the documents
+    marked = known.join(keys, known._doc == keys._id)
+    later = _per_doc(marked.mapInArrow(_window_entries(parts), _SENT), _later_windows, parts)
+    text_at = typed.columns.index("text")
+    joined = known.join(later, known._doc == later._id, "left").drop("_id").union(typed.where("_doc is null").withColumn("_names", F.lit(None).cast("binary")))
     schema = StructType([*joined.drop("_names", "text").schema.fields, StructField("_kept", StringType()), StructField("_n_words", LongType()), StructField("_n_removed", LongType())])
-    return joined.mapInArrow(_cutter(text_at, kept_as_is), schema)
+    return joined.mapInArrow(_cutter(text_at, kept_as_is), schema).drop("_doc")
 
 
 def without_repeats(docs: DataFrame) -> DataFrame:
