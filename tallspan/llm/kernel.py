@@ -8,18 +8,14 @@ Python runs.
 
 from __future__ import annotations
 
-import os
-import tempfile
-import uuid
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
 
 U64 = np.uint64
 #: Bytes of text in a slab.
-SLAB_BYTES = 4 << 20
+SLAB_BYTES = 2 << 20
 #: Odd multipliers of the polynomial names.
 _BASE, _WINDOW_BASE = 0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93
 
@@ -122,20 +118,3 @@ def window_starts(of_doc: np.ndarray, k: int) -> np.ndarray:
     np.add.at(ok, of_doc[:-1][has], 1)
     np.add.at(ok, of_doc[1:][has] - k + 1, -1)
     return np.cumsum(ok)[:n] > 0
-
-
-def shared_folder(spark: SparkSession) -> str:
-    """A fresh folder that every executor sees: under spark.checkpoint.dir if the cluster names one, else (tests) a local one."""
-    root = spark.conf.get("spark.checkpoint.dir", None)
-    if not root:
-        root = "file://" + tempfile.mkdtemp(prefix="shared-")
-        spark.conf.set("spark.checkpoint.dir", root)
-    return f"{root.rstrip('/')}/{uuid.uuid4().hex}"
-
-
-def written(df: DataFrame, name: str = "step") -> DataFrame:
-    """Cuts lineage: the rows as a Parquet table in the shared folder, read again."""
-    spark = df.sparkSession
-    at = os.path.join(shared_folder(spark), name)
-    df.write.parquet(at)
-    return spark.read.schema(df.schema).parquet(at)

@@ -32,14 +32,17 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .kernel import LOWER, SPACED_WORD, mix, text_slabs, windows, words, written
+from ..storage import written
+from .kernel import LOWER, SPACED_WORD, mix, text_slabs, windows, words
 
 #: Words of a shingle; links have 100 * intersection >= PERCENT * union.
 SHINGLE, PERCENT = 5, 85
 #: Names of a sketch, those of them that are list keys, and the least estimate that is verified.
 SKETCH, KEYS, LEAST_ESTIMATE = 24, 8, 0.4
 #: Rounds of pivots before the rest is compared in full, and members of a list in a block.
-ROUNDS, BLOCK = 3, 2048
+ROUNDS, BLOCK = 3, 1024
+#: Values of a slice of a matrix product.
+COLUMNS = 2048
 #: Share of sketch values that a possible pair has in common, at least: ten deviations below what a link has.
 LEAST_SHARED = 0.5
 #: Bytes of a stored name: 48 bits leave no two names of two sets equal by chance.
@@ -144,14 +147,21 @@ def _lists(batches, *by: str):
         yield rest
 
 
-def _incidence(values: np.ndarray, sizes: np.ndarray) -> np.ndarray:
-    """Rows against those values that stand in more than one of them."""
-    distinct, place, times = np.unique(values, return_inverse=True, return_counts=True)
-    column = np.cumsum(times > 1) - 1
+def _common(values: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """How many values each two rows have in common, by matrix products over slices of the values that stand in more than one row."""
+    n = len(sizes)
+    _, place, times = np.unique(values, return_inverse=True, return_counts=True)
     use = times[place] > 1
-    out = np.zeros((len(sizes), max(1, int((times > 1).sum()))), np.float32)
-    out[np.repeat(np.arange(len(sizes)), sizes)[use], column[place[use]]] = 1
-    return out
+    row, column = np.repeat(np.arange(n), sizes)[use], (np.cumsum(times > 1) - 1)[place[use]]
+    order = np.argsort(column, kind="stable")
+    row, column = row[order], column[order]
+    both = np.zeros((n, n), np.float32)
+    for at in range(0, int(column[-1]) + 1 if len(column) else 0, COLUMNS):
+        a, b = np.searchsorted(column, (at, at + COLUMNS))
+        part = np.zeros((n, COLUMNS), np.float32)
+        part[row[a:b], column[a:b] - at] = 1
+        both += part @ part.T
+    return both
 
 
 def _elsewhere(key: int, keys: list[list[int]]) -> np.ndarray:
@@ -187,11 +197,10 @@ def _possible(batches):
         sketch = t.column("sketch").combine_chunks()
         sizes = np.diff(sketch.offsets.to_numpy())
         keys = [x[:KEYS] for x in sketch.to_pylist()]
-        matrix, n = _incidence(sketch.flatten().to_numpy(), sizes), t.column("n").to_numpy()
+        common, n = _common(sketch.flatten().to_numpy(), sizes), t.column("n").to_numpy()
         found = np.zeros(t.num_rows, bool)
         for a, b, use in _pairs_of(t, keys):
-            both = matrix[a:b] @ matrix.T
-            use &= both >= LEAST_SHARED * np.minimum(sizes[a:b, None], sizes[None, :])
+            use &= common[a:b] >= LEAST_SHARED * np.minimum(sizes[a:b, None], sizes[None, :])
             use &= 100 * np.minimum(n[a:b, None], n[None, :]) >= PERCENT * np.maximum(n[a:b, None], n[None, :])
             found |= use.any(axis=0)
             found[a:b] |= use.any(axis=1)
@@ -207,7 +216,7 @@ def _forest(batches):
             continue
         sets = [_unpacked(x) for x in t.column("names").to_pylist()]
         n = np.array([len(x) for x in sets])
-        matrix = _incidence(np.concatenate(sets), n)
+        common = _common(np.concatenate(sets), n)
         above = np.arange(t.num_rows)
 
         def top(x: int) -> int:
@@ -218,7 +227,7 @@ def _forest(batches):
 
         links = []
         for a, b, use in _pairs_of(t, t.column("keys").to_pylist()):
-            both = matrix[a:b] @ matrix.T
+            both = common[a:b]
             use &= 100 * both >= PERCENT * (n[a:b, None] + n[None, :] - both)
             for x, y in zip(*(v.tolist() for v in np.nonzero(use))):
                 x, y = top(x + a), top(y)

@@ -39,7 +39,7 @@ TOXIC = 0.7
 #: Words on either side in which quotation marks are looked for.
 CONTEXT = 12
 #: Words that a worker remembers as clean.
-KEPT_WORDS = 1_000_000
+KEPT_WORDS = 300_000
 #: Symbols and digits that stand for letters.
 LOOKALIKES = {"0": "o", "1": "i", "3": "e", "4": "a", "5": "s", "7": "t", "$": "s", "@": "a", "!": "i"}
 #: Marks that open and close a quotation.
