@@ -280,7 +280,9 @@ def repeats_removed(docs: DataFrame, kept_as_is: bool = False) -> DataFrame:
     spark = docs.sparkSession
     docs = docs.drop("_kept", "_n_words", "_n_removed", "_id", "_names", "_doc")
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    typed = docs.withColumn("text", F.col("text").cast("string")).withColumn("_doc", F.col("doc_id").cast("long"))
+    # a cast to the type it has would leave a trace in one of two plans of the documents, which then share no exchange
+    typed = docs if dict(docs.dtypes)["text"] == "string" else docs.withColumn("text", F.col("text").cast("string"))
+    typed = typed.withColumn("_doc", F.col("doc_id").cast("long"))
     known = typed.where("_doc is not null")
     keys = _per_doc(known.select("_doc", "text").mapInArrow(_key_entries(parts), _SENT), _shared_keys, parts)
     # all columns go along, so both joins read one exchange of the documents
