@@ -36,6 +36,8 @@ _ATTR = re.compile(r"\b(?:class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]
 _HINT = re.compile(r"[A-Za-z]+")
 #: Weight of a word that no learned element surrounds.
 BARE = 0.3
+#: What a text of boilerplate costs at most: more content than that behind it is still reached.
+BRIDGE = 2.0
 
 
 def tokens(page: str):
@@ -133,7 +135,7 @@ def extract(page: str, weights: Weights) -> str:
     for kind, value, extra in tokens(page):
         if kind == "text":
             w = weights.word(extra)
-            items.append((w * len(value.split()), w, value, False))
+            items.append((max(w * len(value.split()), -BRIDGE), w, value, False))
         else:
             items.append((weights.tag(value), 0.0, None, extra))
     best, best_from, best_to, total, start = 0.0, 0, 0, 0.0, 0
