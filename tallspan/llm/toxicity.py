@@ -57,7 +57,7 @@ class TermTrie:
 
     def __init__(self, terms):
         self.root: dict = {}
-        for t in terms:
+        for t in filter(distance_limit, terms):
             node = self.root
             for c in t:
                 node = node.setdefault(c, {})
