@@ -291,5 +291,5 @@ def op2_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs, tests = (spark.read.parquet(f"{sf_dir}/{t}.parquet") for t in ("documents", "benchmark"))
     hits = F.expr("aggregate(spans, 0L, (n, s) -> n + s.stop - s.start)")
     return contamination(docs, tests).select(
-        "doc_id", "n_words", hits.alias("n_hit"), F.size("items").cast("long").alias("n_items"), F.sha2(F.array_join(F.array_sort("items"), ","), 256).alias("items_sha256"), (F.size("spans") > 0).alias("contaminated"), F.size("spans").cast("long").alias("n_spans")
+        "doc_id", "n_words", hits.alias("n_hit"), F.size("items").cast("long").alias("n_items"), F.sha2(F.array_join(F.array_sort("items"), ","), 256).alias("items_sha256"), (F.size("spans") > 0).alias("contaminated")
     )
