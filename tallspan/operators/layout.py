@@ -8,18 +8,32 @@ from pyspark.sql import functions as F
 from ..matrix import MatrixHandle
 
 
-def balance_report(rows: DataFrame, parts: int) -> DataFrame:
-    """(part, rows, nnz) of an equal split by nonzeros in row order: part = floor(nonzeros before * parts / all).
+def placed(rows: DataFrame, parts: int) -> DataFrame:
+    """Rows with nnz and part, an equal split by nonzeros in row order: part = floor(nonzeros before * parts / all).
 
     Prefix sums are taken over blocks of row ids first, so no window sees all rows.
     """
-    sized = rows.select("row_id", F.size("idx").cast("long").alias("nnz"), (F.col("row_id") / 4096).cast("long").alias("_b"))
+    sized = rows.withColumn("nnz", F.size("idx").cast("long")).withColumn("_b", (F.col("row_id") / 4096).cast("long"))
     blocks = sized.groupBy("_b").agg(F.sum("nnz").alias("_s"))
     before = blocks.withColumn("_before", F.sum("_s").over(Window.orderBy("_b")) - F.col("_s")).select("_b", "_before")
     total = blocks.agg(F.sum("_s").alias("_all"))
     inside = F.sum("nnz").over(Window.partitionBy("_b").orderBy("row_id")) - F.col("nnz")
-    placed = sized.withColumn("_in", inside).join(before, "_b").crossJoin(F.broadcast(total)).withColumn("part", F.floor((F.col("_before") + F.col("_in")) * parts / F.col("_all")))
-    return placed.groupBy("part").agg(F.count("*").alias("rows"), F.sum("nnz").alias("nnz"))
+    part = F.floor((F.col("_before") + F.col("_in")) * parts / F.col("_all"))
+    return sized.withColumn("_in", inside).join(before, "_b").crossJoin(F.broadcast(total)).withColumn("part", part).drop("_b", "_in", "_before", "_all")
+
+
+def balance_report(rows: DataFrame, parts: int) -> DataFrame:
+    """(part, rows, nnz) of that split."""
+    return placed(rows.select("row_id", "idx"), parts).groupBy("part").agg(F.count("*").alias("rows"), F.sum("nnz").alias("nnz"))
+
+
+def moved_share(a: MatrixHandle, parts: int) -> float:
+    """Share of the nonzeros that an equal split by rows would put in another part than the split by nonzeros."""
+    rows = a.rows().select("row_id", "idx")
+    equal = rows.withColumn("equal", F.floor(F.percent_rank().over(Window.orderBy("row_id")) * parts).cast("long")) if a.stats().m <= 1_000_000 else rows.withColumn("equal", F.col("row_id") % parts)
+    both = placed(equal, parts)
+    r = both.agg(F.sum(F.when(F.least(F.col("equal"), F.lit(parts - 1)) != F.col("part"), F.col("nnz")).otherwise(0)).alias("moved"), F.sum("nnz").alias("all")).first()
+    return float(r.moved) / float(r["all"])
 
 
 def balance_by_nnz(a: MatrixHandle, parts: int, limit: float = 1.5) -> MatrixHandle:
@@ -27,8 +41,7 @@ def balance_by_nnz(a: MatrixHandle, parts: int, limit: float = 1.5) -> MatrixHan
     if skew_of(a.rows()) <= limit:
         return a
     out = MatrixHandle(a.coords, a.columns, a.n, a.passes)
-    weighted = a.rows().withColumn("_w", F.size("idx"))
-    out._rows = weighted.repartitionByRange(parts, "row_id").drop("_w")
+    out._rows = placed(a.rows(), parts).repartitionById(parts, F.col("part").cast("int")).select("row_id", "idx", "val")
     out._stats = a._stats
     return out
 

@@ -10,12 +10,13 @@ from pyspark.sql import functions as F
 
 from .. import config
 from ..config import SvdOptions
-from ..functions.rng import gaussian_block
+from ..functions.rng import gaussian_block, gaussian_column
 from ..matrix import MatrixHandle
 from ..plans.cost import plan_gram
 from ..plans.telemetry import PhaseLog
-from .orthonormal import thin_qr
-from .products import gram_matrix, gram_product, right_product, right_product_gram, right_product_r
+from ..storage import written
+from .orthonormal import cholesky_qr, thin_qr
+from .products import gram_matrix, gram_product, relational_product, right_product, right_product_gram, right_product_r
 
 #: Ratio of singular values under which the Gram form loses them.
 GRAM_LOSS = 1e-5
@@ -86,6 +87,20 @@ def randomized_svd(a: MatrixHandle, options: SvdOptions, want_sigma: bool = True
     return SvdResult(sigma[:keep], (q @ v)[:, :keep], q, options, a.passes - before, log, a, center)
 
 
+def randomized_basis_frame(a: MatrixHandle, options: SvdOptions) -> DataFrame:
+    """The basis (col_id, f0 ..) of the same iterations for so many columns that no node holds the block.
+
+    The start block, both joins of the product and the orthonormalisation stay on tables; only
+    w x w numbers reach the driver, and each iteration's block is a written table to resume from.
+    """
+    options.check(a.stats().m, a.n)
+    ids = a.columns.select("col_id") if a.columns is not None else a.spark.range(a.n).select(F.col("id").alias("col_id"))
+    block = ids.select("col_id", *(gaussian_column(options.seed, "col_id", F.lit(t)).alias(f"f{t}") for t in range(options.width)))
+    for _ in range(options.q):
+        block = written(cholesky_qr(written(relational_product(a, block), "product"))[0], "basis")
+    return block.select("col_id", *(f"f{t}" for t in range(options.rank if options.truncate == "before" else options.width)))
+
+
 def small_svd(gram: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Singular values, falling, and right vectors of a block given by its Gram matrix."""
     values, v = np.linalg.eigh((gram + gram.T) / 2)

@@ -207,6 +207,54 @@ def _on_gram(a: MatrixHandle, g: np.ndarray, o: SvdOptions) -> np.ndarray:
     return (b @ v)[:, : o.rank]
 
 
+def _sensitivity(spark, d):
+    """Residual over the optimum by slack columns and iterations, and over the columns drawn."""
+    rows = []
+    for name in ("bigram", "events"):
+        a = workloads.MATRICES[name](spark, d)
+        g = products.gram_matrix(a)
+        k, total = 5, float(np.trace(g))
+        _, v = svd.small_svd(g)
+        best = math.sqrt(max(0.0, total - float(np.trace(v[:, :k].T @ g @ v[:, :k]))))
+        for slack in (0, 2, 8, 16):
+            for q in (1, 2, 5, 10):
+                r = _on_gram(a, g, SvdOptions(k, slack, q, truncate="after"))
+                rows.append((name, "oversample", slack, q, math.sqrt(max(0.0, total - float(np.trace(r.T @ g @ r)))) / best))
+        p = leverage.leverage(v[:, :k])
+        for c in (5, 10, 20, 40):
+            cols = list(select.distinct_columns(select.sample_columns(p, c)))
+            x = cx.coefficients_from(g[cols], cols)
+            rows.append((name, "columns", c, 0, measures.residual_from(total, g[cols], g[np.ix_(cols, cols)], x) / best))
+    return spark.createDataFrame(rows, "matrix string, parameter string, value int, q int, ratio double")
+
+
+def _frame_basis(spark, d):
+    """Scores by the variant whose block stays a table, with the same SQL as the driver's."""
+    a = workloads.document_bigram(spark, d)
+    s = leverage.factor_scores(svd.randomized_basis_frame(a, SvdOptions(W, 0, Q)))
+    return s.join(_keyed(a), "col_id").select("col", stable_round("leverage").alias("leverage"), stable_round("probability").alias("probability"))
+
+
+def _reconstructed(spark, d):
+    """Cells of the rank-5 approximation beside the matrix's own, for a few rows and columns: a spot check."""
+    a = workloads.document_bigram(spark, d)
+    r = svd.exact_svd(a, 5)
+    cells = svd.reconstruct(r, list(range(20)), select.top_columns(leverage.leverage(r.V), 5))
+    return cells.join(a.coords.select("row_id", "col_id", F.col("value").alias("own")), ["row_id", "col_id"], "left").select("row_id", "col_id", "value", F.coalesce("own", F.lit(0.0)).alias("own"))
+
+
+def _library_pca(spark, d):
+    """Explained shares by the bundled estimator and by ours."""
+    from pyspark.ml.feature import PCA
+    from pyspark.ml.functions import array_to_vector
+
+    e = load_table(spark, d, "embeddings").select(array_to_vector(F.col("embedding").cast("array<double>")).alias("v"))
+    theirs = PCA(k=4, inputCol="v", outputCol="o").fit(e).explainedVariance.toArray()
+    a = workloads.embedding(spark, d)
+    ours = svd.explained_variance(a, svd.pca(a, 4, "exact"))
+    return spark.createDataFrame([(t, float(x), float(y)) for t, (x, y) in enumerate(zip(theirs, ours))], "t int, library double, ours double")
+
+
 def _explained(spark, d):
     rows = []
     for name, a in (("lineitem_numeric", workloads.lineitem_numeric(spark, d)), ("embedding", workloads.embedding(spark, d))):
@@ -450,6 +498,10 @@ _BOTH: dict[str, tuple[Query, str | None]] = {
     "pca_means_lineitem": (_means, _MEANS_SQL),
     "pca_cov_lineitem": (_covariance, _COV_SQL),
     "pca_explained": (_explained, None),
+    "pca_library_check": (_library_pca, None),
+    "leverage_frame_bigram": (_frame_basis, _leverage("bigram", W, Q)[1]),
+    "reconstruct_cells": (_reconstructed, None),
+    "sensitivity_sweep": (_sensitivity, None),
     "power_rank1_events": _leverage("events", 1, 5),
     "leverage_bigram": _leverage("bigram", W, Q),
     "leverage_brandtype": _leverage("brandtype", 1, 5),

@@ -79,3 +79,8 @@ def scaling_table(runs: DataFrame) -> DataFrame:
 def ladder_table(runs: list[tuple[str, float]]) -> list[tuple[str, float, float]]:
     """(name, seconds, speedup over the first)."""
     return [(n, s, runs[0][1] / s) for n, s in runs]
+
+
+def gap(seconds: float, reference: float) -> float:
+    """How far from a reference run on the same input."""
+    return seconds / reference

@@ -5,7 +5,7 @@ from pyspark.sql import functions as F
 
 from tallspan.functions.register import register
 from tallspan.functions.rng import gaussian_block, uniform
-from tallspan.operators.layout import balance_report, read_column_chunk, store_column_chunks
+from tallspan.operators.layout import balance_by_nnz, balance_report, moved_share, read_column_chunk, skew_of, store_column_chunks
 from tallspan.plans import workloads
 from tallspan.sources import tables
 from tallspan.streaming import gram
@@ -39,6 +39,9 @@ def test_balance(spark, sf):
     got = balance_report(a.rows(), 4).collect()
     most = a.stats().max_row_nnz
     assert max(r.nnz for r in got) <= a.stats().nnz / 4 + most and sum(r.rows for r in got) == a.stats().m
+    assert 0 <= moved_share(a, 4) < 0.5
+    b = balance_by_nnz(a, 4, limit=0.0)
+    assert b.rows().count() == a.stats().m and skew_of(b.rows()) < 1.5
 
 
 def test_stream_equals_batch(spark, sf, tmp_path):
