@@ -30,8 +30,8 @@ from .kernel import mix, text_slabs, windows
 
 #: Labelled rows that the lexicon is learned from, at most: those of least hash.
 TRAIN_ROWS = 8_000
-#: Likelihood ratio from which a trie node can enter the lexicon.
-LEAST_RATIO = 35.0
+#: Chance that any node enters the lexicon by accident, and rows that a node must stand in to be tried.
+ACCIDENT, LEAST_ROWS = 0.01, 3
 #: Lengths of word beginnings that are tried as nodes.
 NODE_SIZES = range(3, 11)
 #: Score from which a document counts as toxic.
@@ -173,7 +173,7 @@ def _nodes(words: list[str], owner: np.ndarray, word: np.ndarray, labels: np.nda
     def part(x, n, share):
         return np.where(x > 0, x * np.log(np.maximum(x, 1e-9) / np.maximum(n * share, 1e-9)), 0.0)
 
-    support: dict[str, int] = {}
+    tried: list[tuple[list[str], np.ndarray, np.ndarray]] = []
     for size in [*NODE_SIZES, 0]:
         ids: dict[str, int] = {}
         of = np.array([ids.setdefault((w[:size] if len(w) >= size else "") if size else w + "\0", len(ids)) for w in words], np.int64)
@@ -182,9 +182,13 @@ def _nodes(words: list[str], owner: np.ndarray, word: np.ndarray, labels: np.nda
         t = np.bincount(node[labels[row] == 1], minlength=len(ids)).astype(float)
         c = np.bincount(node[labels[row] == 0], minlength=len(ids)).astype(float)
         share = (t + c) / max(rows, 1)
-        good = (t * clean > 20 * c * toxic) & (2 * (part(t, toxic, share) + part(c, clean, share)) >= LEAST_RATIO)
+        ratio = np.where(t * clean > 20 * c * toxic, 2 * (part(t, toxic, share) + part(c, clean, share)), 0.0)
+        use = np.flatnonzero(t + c >= LEAST_ROWS)
         back = list(ids)
-        support |= {back[k]: int(t[k]) for k in np.flatnonzero(good) if back[k]}
+        tried.append(([back[k] for k in use], t[use], ratio[use]))
+    # a likelihood ratio as large as its least over all that were tried would be an accident
+    least = 2 * np.log(max(1, sum(len(x) for x, _, _ in tried)) / ACCIDENT)
+    support = {x: int(n) for names, t, ratio in tried for x, n, g in zip(names, t, ratio) if x and g >= least}
     longer: dict[str, int] = {}
     for node, n in support.items():
         for k in range(NODE_SIZES[0], len(node.rstrip("\0")) + node.endswith("\0")):
