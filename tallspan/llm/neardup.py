@@ -242,7 +242,7 @@ def _forest(batches):
 def _compared(now: DataFrame, sets: DataFrame) -> DataFrame:
     """Links between members of one list under different labels, all of them compared."""
     sizes = now.groupBy("key").agg(F.count("*").alias("members"), F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo < hi and members > 2").select("key", F.ceil(F.col("members") / BLOCK).cast("int").alias("blocks"))
-    rows = now.join(sizes, "key").withColumn("block", F.expr("cast(pmod(xxhash64(id), blocks) as int)"))
+    rows = now.join(written(sizes, "blocks"), "key").withColumn("block", F.expr("cast(pmod(xxhash64(id), blocks) as int)"))
     rows = rows.withColumn("other", F.explode(F.expr("sequence(0, blocks - 1)"))).withColumn("i", F.least("block", "other")).withColumn("j", F.greatest("block", "other"))
     by = ["key", "i", "j"]
     rows = rows.select(*by, "block", "id", "n", "label", "sketch").repartition(*by).sortWithinPartitions(*by)
@@ -256,7 +256,8 @@ def near_groups(docs: DataFrame) -> DataFrame:
     own = written(sketches(docs), "sketches")
     classes = written(own.where("doc_id is not null and n > 0").groupBy("n", "s1", "s2").agg(F.min("doc_id").alias("id"), F.any_value("sketch").alias("sketch")), "classes")
     entries = classes.select("id", "n", "sketch", F.explode(F.slice("sketch", 1, KEYS)).alias("key"))
-    shared = entries.groupBy("key").count().where("count > 1").select("key")
+    # a written side leaves both sides of a join as plain exchanges, whose long keys are split while it runs
+    shared = written(entries.groupBy("key").count().where("count > 1").select("key"), "keys")
     lists = written(entries.join(shared, "key"), "lists")
     sets = written(full_sets(docs.join(lists.select(F.col("id").alias("doc_id")).distinct(), "doc_id", "left_semi").dropDuplicates(["doc_id"])), "sets")
     labels = classes.select("id", F.col("id").alias("label")).limit(0)
@@ -265,6 +266,7 @@ def near_groups(docs: DataFrame) -> DataFrame:
         now = lists.join(labels, "id", "left").select("key", "id", "n", "sketch", F.coalesce("label", "id").alias("label"))
         pick = F.min_by(F.struct("id", "n", "sketch", "label"), F.xxhash64("id", F.lit(turn)))
         pivots = now.groupBy("key").agg(pick.alias("p"), F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo < hi").select("key", "p")
+        pivots = written(pivots, "pivots")
         pairs = now.join(pivots, "key").where("id <> p.id and label <> p.label").where(_plausible("n", "p.n", "sketch", "p.sketch")).select(F.col("id").alias("a"), F.col("p.id").alias("b")).distinct()
         links = written(verified(pairs, sets), "links")
         if links.isEmpty():
