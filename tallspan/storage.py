@@ -2,18 +2,27 @@
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
 
+#: The folder made for an application that names none.
+_OWN: dict[str, str] = {}
+
+
 def shared_folder(spark: SparkSession) -> str:
-    """A fresh folder under spark.checkpoint.dir; where that is unset (tests) a local one is made and set."""
+    """A fresh folder under spark.checkpoint.dir; where that is unset (tests) under a local one, made once an application."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
-        root = "file://" + tempfile.mkdtemp(prefix="shared-")
-        spark.conf.set("spark.checkpoint.dir", root)
+        app = spark.sparkContext.applicationId
+        if app not in _OWN:
+            _OWN[app] = "file://" + tempfile.mkdtemp(prefix="shared-")
+            atexit.register(shutil.rmtree, _OWN[app][7:], ignore_errors=True)
+        root = _OWN[app]
     return f"{root.rstrip('/')}/{uuid.uuid4().hex}"
 
 
