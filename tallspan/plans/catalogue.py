@@ -13,7 +13,7 @@ from ..config import SvdOptions
 from ..functions.rng import rademacher_block, uniform_sql
 from ..functions.vectors import sq_norm, stable_round
 from ..matrix import MatrixHandle, tidy
-from ..operators import baselines, cx, leverage, measures, products, regions, select, svd
+from ..operators import baselines, cx, joins, leverage, measures, products, regions, select, svd
 from ..operators.layout import balance_report
 from ..operators.transforms import transform_values
 from ..sources.tables import html_tags, json_property, load_table
@@ -464,6 +464,86 @@ def _norm_probabilities(spark, d):
 _NORMS_SQL = sqlgen.with_(sqlgen.matrix("brandtype"), f"SELECT k1 || '|' || k2 col, {_R('sum(v * v) / (SELECT sum(v * v) FROM a)')} probability FROM a JOIN d USING (j) GROUP BY 1")
 
 
+def _as_of(spark, d):
+    """Each purchase with the user's last view before it."""
+    e = load_table(spark, d, "events")
+    buys, views = e.where("event_type = 'purchase'").select("user_id", "ts", "event_id"), e.where("event_type = 'view'").select("user_id", "ts", F.col("event_id").alias("view"))
+    return joins.as_of(buys, views, "user_id", "ts", ["view"]).select("event_id", F.coalesce("last_view", F.lit(-1).cast("long")).alias("last_view"))
+
+
+_AS_OF_SQL = "SELECT b.event_id, coalesce(max(v.event_id), -1)::BIGINT last_view FROM (SELECT * FROM events WHERE event_type = 'purchase') b LEFT JOIN (SELECT user_id, ts t, event_id FROM events WHERE event_type = 'view') v ON v.user_id = b.user_id AND v.t <= b.ts AND v.t = (SELECT max(w.ts) FROM events w WHERE w.event_type = 'view' AND w.user_id = b.user_id AND w.ts <= b.ts) GROUP BY b.event_id"
+
+
+def _price_bands(spark, d):
+    """Parts by price band, a join of points with ranges."""
+    bands = spark.createDataFrame([(0.0, 950.0, "low"), (950.0, 1200.0, "middle"), (1200.0, 1e6, "high")], "lo double, hi double, band string")
+    parts = load_table(spark, d, "part").select("p_partkey", "p_retailprice")
+    return joins.interval_join(parts, F.broadcast(bands), "p_retailprice", "lo", "hi", 10000.0).groupBy("band").agg(F.count("*").alias("parts"))
+
+
+_BANDS_OF_PRICE_SQL = "SELECT CASE WHEN p_retailprice < 950 THEN 'low' WHEN p_retailprice < 1200 THEN 'middle' ELSE 'high' END band, count(*)::BIGINT parts FROM part GROUP BY 1"
+
+
+def _top_per_letter(spark, d):
+    """The two columns of most weight for each first letter."""
+    a = workloads.document_bigram(spark, d)
+    w = a.coords.groupBy("col_id").agg(F.sum("value").alias("weight")).join(a.columns, "col_id")
+    return joins.top_per_group(w, "key1", [F.desc("weight"), "key2"], 2).select("key1", "key2", "weight", F.col("place").cast("long").alias("place"))
+
+
+_TOP_SQL = "SELECT k1 key1, k2 key2, weight, place FROM (SELECT k1, k2, sum(v) weight, row_number() OVER (PARTITION BY k1 ORDER BY sum(v) DESC, k2)::BIGINT place FROM (" + workloads.CELLS["bigram"] + ") GROUP BY 1, 2) WHERE place <= 2"
+
+
+def _smoothed(spark, d):
+    """Cents by hour, and their mean over the hours around."""
+    h = load_table(spark, d, "events").groupBy(F.hour("ts").cast("long").alias("hour")).agg(F.sum(F.round(F.col("value") * 100)).alias("cents"))
+    return h.select("hour", "cents", stable_round(F.avg("cents").over(Window.orderBy("hour").rowsBetween(-1, 1)), 2).alias("smooth"))
+
+
+_SMOOTH_SQL = f"WITH h AS (SELECT hour(ts)::BIGINT AS hh, sum(round(value * 100))::DOUBLE cents FROM events GROUP BY 1) SELECT hh AS "hour", cents, {_R('avg(cents) OVER (ORDER BY hh ROWS BETWEEN 1 PRECEDING AND 1 FOLLOWING)', 2)} smooth FROM h"
+
+
+def _score_shift(spark, d):
+    """Column scores of the wide and the narrow basis side by side."""
+    a = workloads.document_bigram(spark, d)
+    both = joins.scores_beside(_scored(spark, d, "bigram", W, Q), _scored(spark, d, "bigram", 1, Q))
+    return both.join(_keyed(a), "col_id").select("col", stable_round("x").alias("wide"), stable_round("y").alias("narrow"))
+
+
+_SHIFT_SQL = "SELECT col, wide, narrow FROM (" + sqlgen.with_(sqlgen.scores("bigram", W, Q), f"SELECT k1 || '|' || k2 col, {_R('l')} wide FROM lev JOIN d USING (j)") + ") FULL JOIN (" + sqlgen.with_(sqlgen.scores("bigram", 1, Q), f"SELECT k1 || '|' || k2 col, {_R('l')} narrow FROM lev JOIN d USING (j)") + ") USING (col)"
+
+
+def _dropped(spark, d):
+    """Columns among the narrow basis's top 20 and not the wide one's."""
+    top = lambda width: _scored(spark, d, "bigram", width, Q).orderBy(F.desc(stable_round("probability")), "col_id").limit(20).select(F.concat_ws("|", "key1", "key2").alias("col"))
+    return top(1).exceptAll(top(W))
+
+
+_DROPPED_SQL = _OVERLAP_SQL.split(" INTERSECT ")[1] + " EXCEPT ALL " + _OVERLAP_SQL.split(" INTERSECT ")[0]
+
+
+def _sessions(spark, d):
+    """Users' sessions, closed by half an hour without events."""
+    from ..streaming.gram import sessions
+
+    e = load_table(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp")).withColumn("cents", F.round(F.col("value") * 100))
+    return sessions(e).groupBy("user_id").agg(F.count("*").alias("sessions"), F.max("events").alias("longest"), F.sum("cents").alias("cents"))
+
+
+_SESSIONS_SQL = "WITH e AS (SELECT user_id, round(value * 100) c, coalesce((ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) >= INTERVAL 30 MINUTE)::INT, 1) n, ts FROM events), s AS (SELECT *, sum(n) OVER (PARTITION BY user_id ORDER BY ts) k FROM e), g AS (SELECT user_id, k, count(*) c, sum(c) cents FROM s GROUP BY 1, 2) SELECT user_id, count(*)::BIGINT sessions, max(c)::BIGINT longest, sum(cents)::DOUBLE cents FROM g GROUP BY 1"
+
+
+def _scaling(spark, d):
+    """Speedup and efficiency of the published strong-scaling runs."""
+    from .telemetry import scaling_table
+
+    runs = spark.createDataFrame([(240, 233.0), (480, 146.0), (960, 102.0)], "cores int, seconds double")
+    return scaling_table(runs).select("cores", *(stable_round(c, 4).alias(c) for c in ("step", "speedup", "efficiency")))
+
+
+_SCALING_SQL = f"WITH r AS (SELECT * FROM (VALUES (240, 233::DOUBLE), (480, 146::DOUBLE), (960, 102::DOUBLE)) t(cores, s)) SELECT cores, {_R('lag(s) OVER (ORDER BY cores) / s', 4)} step, {_R('first(s) OVER (ORDER BY cores) / s', 4)} speedup, {_R('first(s) OVER (ORDER BY cores) * 240 / s / cores', 4)} efficiency FROM r"
+
+
 def _profile(spark, d):
     """Seconds and share of each phase of a run, and its passes."""
     a = workloads.customer_brandtype(spark, d)
@@ -533,6 +613,14 @@ _BOTH: dict[str, tuple[Query, str | None]] = {
     "bench_bigram_counts": _bigram_counts("benchmark", "item_id", "bench"),
     "tfidf_bigram": (_transformed, _TFIDF_SQL),
     "stream_gram_events": (_stream_gram, _STREAM_SQL),
+    "as_of_views": (_as_of, _AS_OF_SQL),
+    "interval_price_bands": (_price_bands, _BANDS_OF_PRICE_SQL),
+    "top_columns_per_letter": (_top_per_letter, _TOP_SQL),
+    "smoothed_hours": (_smoothed, _SMOOTH_SQL),
+    "score_shift_bigram": (_score_shift, _SHIFT_SQL),
+    "set_difference_selection": (_dropped, _DROPPED_SQL),
+    "session_rows": (_sessions, _SESSIONS_SQL),
+    "scaling_published": (_scaling, _SCALING_SQL),
     "profile_steps": (_profile, None),
 }
 
