@@ -500,7 +500,7 @@ def _smoothed(spark, d):
     return h.select("hour", "cents", stable_round(F.avg("cents").over(Window.orderBy("hour").rowsBetween(-1, 1)), 2).alias("smooth"))
 
 
-_SMOOTH_SQL = f"WITH h AS (SELECT hour(ts)::BIGINT AS hh, sum(round(value * 100))::DOUBLE cents FROM events GROUP BY 1) SELECT hh AS "hour", cents, {_R('avg(cents) OVER (ORDER BY hh ROWS BETWEEN 1 PRECEDING AND 1 FOLLOWING)', 2)} smooth FROM h"
+_SMOOTH_SQL = f"WITH h AS (SELECT hour(ts)::BIGINT AS hh, sum(round(value * 100))::DOUBLE cents FROM events GROUP BY 1) SELECT hh AS hour, cents, {_R('avg(cents) OVER (ORDER BY hh ROWS BETWEEN 1 PRECEDING AND 1 FOLLOWING)', 2)} smooth FROM h"
 
 
 def _score_shift(spark, d):
