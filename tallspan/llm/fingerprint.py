@@ -19,6 +19,8 @@ ignored.
 
 from __future__ import annotations
 
+import json
+
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -101,7 +103,8 @@ def with_successor(docs: DataFrame, columns: list[str], range_rows: int = RANGE_
         return docs.select("*", *(F.col(c).alias(f"next_{c}") for c in columns))
     w = Window.partitionBy("_range").orderBy(F.col("doc_id").asc_nulls_first(), "text")
     rows = docs.withColumn("_range", F.expr(sql)).select("*", F.lead(F.struct(*columns)).over(w).alias("_next"))
-    table = spark.createDataFrame([(r, to, head) for r, (to, head) in follows.items()], "_range int, _to int, _head long")
+    told = json.dumps([{"_range": r, "_head": head} for r, (_, head) in follows.items()])
+    table = spark.range(1).select(F.inline(F.from_json(F.lit(told), "array<struct<_range:int,_head:bigint>>")))
     known = [h for _, h in follows.values() if h is not None]
     first = docs.where(F.col("doc_id").isin(known) | (F.col("doc_id").isNull() if len(known) < len(follows) else F.lit(False)))
     first = first.groupBy(F.col("doc_id").alias("_id")).agg(F.min_by(F.struct(*columns), "text").alias("_first"))
