@@ -65,26 +65,43 @@ class TermTrie:
         self.most = max(map(distance_limit, terms), default=0)
 
     def near(self, word: str) -> list[tuple[int, str]]:
-        """(edits, term) of all terms within their limits."""
-        if not self.most:
+        """(edits, term) of all terms within their limits.
+
+        A state holds the automaton's edits for the word's places within the limit around the depth only.
+        """
+        k, n, found = self.most, len(word), []
+        if not k:
             return []
-        n, most, found = len(word), self.most, []
-        stack = [(self.root, tuple(range(n + 1)), None, "")]
+        far, wide = k + 1, 2 * k + 1
+        # state[b] belongs to the place depth - k + b in the word
+        stack = [(self.root, 0, [b - k if b >= k else far for b in range(wide)], None, "")]
         while stack:
-            node, row, before, last = stack.pop()
+            node, depth, row, before, last = stack.pop()
             for c, child in node.items():
                 if c == "":
-                    if row[n] <= distance_limit(child):
-                        found.append((row[n], child))
+                    end = n - depth + k
+                    if 0 <= end < wide and row[end] <= distance_limit(child):
+                        found.append((row[end], child))
                     continue
-                new = [row[0] + 1]
-                for j in range(1, n + 1):
-                    x = row[j - 1] if word[j - 1] == c else 1 + min(row[j - 1], row[j], new[j - 1])
-                    if before is not None and j > 1 and word[j - 1] == last and word[j - 2] == c:
-                        x = min(x, before[j - 2] + 1)
-                    new.append(x)
-                if min(new) <= most:
-                    stack.append((child, tuple(new), row, c))
+                new, live = [far] * wide, False
+                for b in range(wide):
+                    j = depth + 1 - k + b
+                    if j < 0 or j > n:
+                        continue
+                    x = (row[b + 1] if b + 1 < wide else far) + 1
+                    if b and new[b - 1] + 1 < x:
+                        x = new[b - 1] + 1
+                    if j:
+                        y = row[b] + (word[j - 1] != c)
+                        if y < x:
+                            x = y
+                        if before is not None and j > 1 and word[j - 1] == last and word[j - 2] == c and before[b] + 1 < x:
+                            x = before[b] + 1
+                    if x <= k:
+                        new[b] = x
+                        live = True
+                if live:
+                    stack.append((child, depth + 1, new, row, c))
         return sorted(found)
 
 
@@ -96,8 +113,11 @@ class Lexicon:
         self.sizes = sorted({len(x) for x in nodes if not x.endswith("\0")})
         self.trie = TermTrie(terms)
         self.spans = (min((len(t) - distance_limit(t) for t in terms), default=99), max((len(t) + distance_limit(t) for t in terms), default=0))
-        # within its limit of edits, a misspelling keeps its term's beginning, end or (two edits) middle
-        self.heads, self.tails = {t[:2] for t in terms}, {t[-2:] for t in terms}
+        # within its limit of edits, a misspelling keeps its term's beginning, end or (two edits) middle; with its length
+        self.ends: set[tuple[str, int]] = set()
+        for t in terms:
+            for size in range(len(t) - distance_limit(t), len(t) + distance_limit(t) + 1):
+                self.ends |= {("<" + t[:2], size), (">" + t[-2:], size)}
         self.middles = {t[4:7] for t in terms if distance_limit(t) > 1}
 
     def node(self, word: str) -> str:
@@ -118,7 +138,8 @@ class Lexicon:
                 return "@" + node
             word = re.sub(r"[^\w]|[\d_]", "", read)
         if self.spans[0] <= len(word) <= self.spans[1] and word not in self.known_clean:
-            if word[:2] in self.heads or word[-2:] in self.tails or any(m in word for m in self.middles):
+            n = len(word)
+            if ("<" + word[:2], n) in self.ends or (">" + word[-2:], n) in self.ends or any(m in word for m in self.middles):
                 for _, term in self.trie.near(word):
                     return "~" + term
         return ""
