@@ -40,7 +40,7 @@ SHINGLE, PERCENT = 5, 85
 #: Names of a sketch, those of them that are list keys, and the least estimate that is verified.
 SKETCH, KEYS, LEAST_ESTIMATE = 24, 8, 0.4
 #: Rounds of pivots before the rest is compared in full, and members of a list in a block.
-ROUNDS, BLOCK = 3, 1024
+ROUNDS, BLOCK = 3, 512
 #: Values of a slice of a matrix product.
 COLUMNS = 2048
 #: Share of sketch values that a possible pair has in common, at least: ten deviations below what a link has.
@@ -255,10 +255,11 @@ def near_groups(docs: DataFrame) -> DataFrame:
     """doc_id, n_shingles, component_id of every row."""
     own = written(sketches(docs), "sketches")
     classes = written(own.where("doc_id is not null and n > 0").groupBy("n", "s1", "s2").agg(F.min("doc_id").alias("id"), F.any_value("sketch").alias("sketch")), "classes")
-    entries = classes.select("id", "n", "sketch", F.explode(F.slice("sketch", 1, KEYS)).alias("key"))
+    entries = classes.select("id", F.explode(F.slice("sketch", 1, KEYS)).alias("key"))
     # a written side leaves both sides of a join as plain exchanges, whose long keys are split while it runs
     shared = written(entries.groupBy("key").count().where("count > 1").select("key"), "keys")
-    lists = written(entries.join(shared, "key"), "lists")
+    meeting = written(entries.join(shared, "key"), "meeting")
+    lists = written(meeting.join(classes.select("id", "n", "sketch"), "id").select("key", "id", "n", "sketch"), "lists")
     sets = written(full_sets(docs.join(lists.select(F.col("id").alias("doc_id")).distinct(), "doc_id", "left_semi").dropDuplicates(["doc_id"])), "sets")
     labels = classes.select("id", F.col("id").alias("label")).limit(0)
     found = []
