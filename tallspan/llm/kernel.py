@@ -8,6 +8,7 @@ Python runs.
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
 
 import numpy as np
@@ -28,8 +29,18 @@ ALNUM_WORD = (((_BYTE >= 48) & (_BYTE <= 57)) | ((_BYTE >= 97) & (_BYTE <= 122))
 SPACED_WORD = ~((_BYTE == 32) | ((_BYTE >= 9) & (_BYTE <= 13)))
 
 
+def release() -> None:
+    """Gives memory that earlier tasks of this worker have freed back to the system: workers live on, and the allocator keeps it."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # no such call on this platform
+        pass
+
+
 def text_slabs(batches, text_col: str = "text", slab_bytes: int = SLAB_BYTES) -> Iterator[tuple[pa.RecordBatch, np.ndarray, np.ndarray]]:
     """(rows, bytes, document offsets) of bounded size; a null text is empty."""
+    release()
     for batch in batches:
         if not batch.num_rows:
             continue

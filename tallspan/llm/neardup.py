@@ -33,7 +33,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..storage import written
-from .kernel import LOWER, SPACED_WORD, mix, text_slabs, windows, words
+from .kernel import LOWER, SPACED_WORD, mix, release, text_slabs, windows, words
 
 #: Words of a shingle; links have 100 * intersection >= PERCENT * union.
 SHINGLE, PERCENT = 5, 85
@@ -98,6 +98,7 @@ def verified(pairs: DataFrame, sets: DataFrame, percent: int = PERCENT) -> DataF
     """Those pairs (a, b) whose full sets are similar enough."""
 
     def run(batches):
+        release()
         for rows in batches:
             keep = []
             for x, y in zip(rows.column("x").to_pylist(), rows.column("y").to_pylist()):
@@ -132,6 +133,7 @@ def components(links: DataFrame) -> DataFrame:
 
 def _lists(batches, *by: str):
     """Tables of rows with equal values in `by`, of batches that are sorted by it."""
+    release()
     rest = None
     for b in batches:
         t = pa.Table.from_batches([b]) if rest is None else pa.concat_tables([rest, pa.Table.from_batches([b])])
