@@ -26,8 +26,13 @@ def shared_folder(spark: SparkSession) -> str:
     return f"{root.rstrip('/')}/{uuid.uuid4().hex}"
 
 
-def written(df: DataFrame, name: str = "step") -> DataFrame:
-    """The rows as a Parquet table in the shared folder, read again."""
+def written(df: DataFrame, name: str = "step", compact: bool = False) -> DataFrame:
+    """The rows as a Parquet table in the shared folder, read again.
+
+    compact: the rows are few beside the work that makes them, and are gathered into few files first.
+    """
+    if compact:
+        df = df.hint("rebalance")
     at = f"{shared_folder(df.sparkSession)}/{name}"
     df.write.parquet(at)
     return df.sparkSession.read.schema(df.schema).parquet(at)
