@@ -249,7 +249,7 @@ def _compared(now: DataFrame, sets: DataFrame) -> DataFrame:
     by = ["key", "i", "j"]
     rows = rows.select(*by, "block", "id", "n", "label", "sketch").repartition(*by).sortWithinPartitions(*by)
     chosen = rows.mapInArrow(_possible, "key long, i int, j int, block int, id long, label long, keys array<long>")
-    full = written(chosen, "possible").join(sets, "id").select(*by, "block", "id", "label", "keys", "names").repartition(*by).sortWithinPartitions(*by)
+    full = written(chosen, "possible", compact=True).join(sets, "id").select(*by, "block", "id", "label", "keys", "names").repartition(*by).sortWithinPartitions(*by)
     return full.mapInArrow(_forest, "a long, b long")
 
 
@@ -271,13 +271,13 @@ def near_groups(docs: DataFrame) -> DataFrame:
         pivots = now.groupBy("key").agg(pick.alias("p"), F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo < hi").select("key", "p")
         pivots = written(pivots, "pivots")
         pairs = now.join(pivots, "key").where("id <> p.id and label <> p.label").where(_plausible("n", "p.n", "sketch", "p.sketch")).select(F.col("id").alias("a"), F.col("p.id").alias("b")).distinct()
-        links = written(verified(pairs, sets), "links")
+        links = written(verified(pairs, sets), "links", compact=True)
         if links.isEmpty():
             break
         found.append(links)
         labels = written(_relabelled(labels, links), "labels")
     now = lists.join(labels, "id", "left").select("key", "id", "n", "sketch", F.coalesce("label", "id").alias("label"))
-    links = written(_compared(now, sets), "links")
+    links = written(_compared(now, sets), "links", compact=True)
     for more in found:
         links = links.union(more)
     groups = components(links)
