@@ -1,20 +1,25 @@
 """Masked pseudo-likelihood scores by a bidirectional window network.
 
-Every word is predicted from the two words on either side of it, with itself masked. A
-word is an id (its global name folded to a table); ids fall into classes of about equal
-mass, so the chance of a word is its class's, from the network, times its share of the
-class, from counts. The network (an embedding for each of the four places, one hidden
-layer, a softmax over classes) is trained in NumPy with Adagrad.
+Every word is predicted from the two words on either side of it, with itself masked. The
+words of the whole corpus are counted in a table, by their 64-bit names. They fall into
+classes of about equal mass, so the chance of a word is its class's, from the network,
+times its own count's share of the class. The network (an embedding for each of the four
+places, one hidden layer, a softmax over classes) is trained in NumPy with Adagrad.
+
+Classes follow the fourth root and embeddings the square root of the counted vocabulary. The
+most frequent words, as many as a broadcast may hold, are known to every task with their
+class, embedding and share. Rarer ones have a class and an embedding by hash (so have the
+less frequent of the broadcast ones an embedding), but their counts are their own: scoring
+joins them from the table.
 
 Counts and training cover the whole corpus and are distributed: each task counts, then
 trains on its own documents from the common weights, and what tasks have learned is
 averaged by words, in as many rounds as there are parts of the corpus, each document in
-one of them. Both sums are reduced in chunks, so no task and not the driver sees more
-than tables of fixed size.
+one of them. Both sums are reduced in chunks.
 
 Defined results: a document without words scores 0 in sum and null in mean; a null text
-has no words; places beyond a document's ends are a word of their own; an empty table
-gives no rows; repeated rows are scored each.
+has no words; places beyond a document's ends are a word of their own; a word that was not
+counted has a count of 0; an empty table gives no rows; repeated rows are scored each.
 """
 
 from __future__ import annotations
@@ -24,44 +29,109 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..storage import written
 from .kernel import LOWER, SPACED_WORD, text_slabs, words
 
-#: Bits of a word id, classes, width of embeddings, words on either side.
-ID_BITS, CLASSES, WIDTH, SIDE = 14, 64, 16, 2
+#: Least embeddings and classes, width of embeddings, words on either side.
+LEAST_IDS, LEAST_CLASSES, WIDTH, SIDE = 1 << 14, 64, 16, 2
+#: Most frequent words that every task knows; the others' counts are joined.
+HEAD = 1 << 20
+#: Buckets of the lookup of those words, in bits of the name.
+BUCKET_BITS = 20
+#: Entries of a task's counts that are summed before they are sent.
+COUNTED = 1 << 21
 #: Words of a training step, step size, rounds over parts of the corpus.
 STEP, RATE, ROUNDS = 4096, 0.15, 2
 #: Numbers of a chunk of a reduction.
 CHUNK = 1 << 14
-#: The id of places beyond a document.
-OUTSIDE = 1 << ID_BITS
 
 
-def contexts(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Word ids, their contexts (one row for each place) and the documents' offsets."""
+class Vocabulary:
+    """Classes, embedding rows and log-shares: of the most frequent words their own, of the others by hash."""
+
+    def __init__(self, names: np.ndarray, n: np.ndarray, distinct: int, total: int):
+        self.total = total
+        self.ids = max(LEAST_IDS, 1 << int(np.ceil(np.log2(16 * np.sqrt(max(distinct, 1))))))
+        self.classes = max(LEAST_CLASSES, 8 * int(np.ceil(distinct**0.25 / 4)))
+        order = np.lexsort((names, -n))
+        smooth = n[order] + 1
+        mass = total + distinct + 1
+        below = np.cumsum(smooth) - smooth / 2
+        of, row = np.empty(len(n), np.int32), np.empty(len(n), np.int32)
+        of[order] = np.minimum(below / mass * self.classes, self.classes - 1)
+        self.own = self.ids // 2
+        row[order] = np.arange(len(n))
+        by_name = np.argsort(names)
+        self.names, self.of, self.row = (x[by_name] for x in (names, of, row))
+        self.smooth = smooth[np.argsort(order)][by_name]
+        self.start = np.searchsorted(self.names >> np.uint64(64 - BUCKET_BITS), np.arange((1 << BUCKET_BITS) + 1, dtype=np.uint64)).astype(np.int32)
+        #: The first class of words that are not among these.
+        self.first = min(int(smooth.sum() / mass * self.classes), self.classes - 1)
+        self.weigh(np.zeros(self.classes))
+
+    def weigh(self, others: np.ndarray) -> None:
+        """Log-masses of the classes, given what the other words bring to each, and log-shares."""
+        mass = np.bincount(self.of, weights=self.smooth, minlength=self.classes) + others
+        mass[self.first :] += 1  # a word that was not counted
+        self.log_mass = np.log(np.maximum(mass, 1))
+        self.share = (np.log(self.smooth) - self.log_mass[self.of]).astype(np.float32)
+
+    def __getstate__(self):
+        return {k: v for k, v in self.__dict__.items() if k != "smooth"}  # tasks need the shares only
+
+    def find(self, names: np.ndarray) -> np.ndarray:
+        """Places of names among the most frequent words; -1 for others."""
+        bucket = (names >> np.uint64(64 - BUCKET_BITS)).astype(np.int64)
+        at, end = self.start[bucket], self.start[bucket + 1]
+        out = np.full(len(names), -1, np.int32)
+        todo = np.flatnonzero(at < end)
+        while len(todo):
+            hit = self.names[at[todo]] == names[todo]
+            out[todo[hit]] = at[todo[hit]]
+            todo = todo[~hit]
+            at[todo] += 1
+            todo = todo[at[todo] < end[todo]]
+        return out
+
+    def look(self, names: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Places among the most frequent words, embedding rows and classes."""
+        found = self.find(names)
+        low = (names & np.uint64(0xFFFFFFFF)).astype(np.int64)
+        ids = (self.own + (low * (self.ids - self.own) >> 32)).astype(np.int32)
+        of = (self.first + (low * (self.classes - self.first) >> 32)).astype(np.int32)
+        known = np.flatnonzero(found >= 0)
+        row = self.row[found[known]]
+        ids[known[row < self.own]] = row[row < self.own]
+        of[known] = self.of[found[known]]
+        return found, ids, of
+
+
+def contexts(data: np.ndarray, offsets: np.ndarray, vocabulary: Vocabulary) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Names, places among the most frequent words, classes, contexts (one row of embedding rows for each place) and the documents' offsets."""
     _, _, names, of_doc = words(LOWER[data], offsets, SPACED_WORD)
-    ids = (names >> np.uint64(64 - ID_BITS)).astype(np.uint16)
+    found, ids, of = vocabulary.look(names)
     n = len(ids)
     doc = np.repeat(np.arange(len(of_doc) - 1), np.diff(of_doc))
-    around = np.full((2 * SIDE, n), OUTSIDE, np.uint16)
+    around = np.full((2 * SIDE, n), vocabulary.ids, np.int32)
     for j in range(1, SIDE + 1):
         same = doc[j:] == doc[:-j] if n > j else np.zeros(0, bool)
         around[SIDE - j, j:][same] = ids[:-j][same]
         around[SIDE + j - 1, :-j][same] = ids[j:][same]
-    return ids, around, of_doc
+    return names, found, of, around, of_doc
 
 
 class Network:
     """The weights, as one flat vector for reductions."""
 
-    SHAPES = [(2 * SIDE, OUTSIDE + 1, WIDTH), (WIDTH,), (WIDTH, CLASSES), (CLASSES,)]
-
-    def __init__(self, flat: np.ndarray | None = None):
+    def __init__(self, ids: int, classes: int, flat: np.ndarray | None = None):
+        # the last embedding is that of places beyond a document
+        self.shapes = [(2 * SIDE, ids + 1, WIDTH), (WIDTH,), (WIDTH, classes), (classes,)]
         if flat is None:
             r = np.random.default_rng(7)
-            flat = np.concatenate([(r.standard_normal(int(np.prod(s))) * (0.1 if len(s) > 1 else 0)).astype(np.float32) for s in self.SHAPES])
+            flat = np.concatenate([(r.standard_normal(int(np.prod(s))) * (0.1 if len(s) > 1 else 0)).astype(np.float32) for s in self.shapes])
         self.flat = flat
         at, self.parts = 0, []
-        for s in self.SHAPES:
+        for s in self.shapes:
             size = int(np.prod(s))
             self.parts.append(flat[at : at + size].reshape(s))
             at += size
@@ -83,9 +153,9 @@ class Network:
 
 
 class Trainer:
-    def __init__(self, flat: np.ndarray):
-        self.net = Network(flat.copy())
-        self.sums = [np.full(s if len(s) < 3 else s[:2], 1e-2, np.float32) for s in Network.SHAPES]
+    def __init__(self, ids: int, classes: int, flat: np.ndarray):
+        self.net = Network(ids, classes, flat.copy())
+        self.sums = [np.full(s if len(s) < 3 else s[:2], 1e-2, np.float32) for s in self.net.shapes]
         self.words = 0
 
     def step(self, around: np.ndarray, target: np.ndarray) -> None:
@@ -116,7 +186,7 @@ def _reduced(parts: DataFrame) -> dict[int, np.ndarray]:
         total, chunk = None, 0
         for b in batches:
             for c, v in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
-                x = np.frombuffer(v, np.float64 if c < 0 else np.float32).astype(np.float64)
+                x = np.frombuffer(v, np.float32).astype(np.float64)
                 total, chunk = x if total is None else total + x, c
         yield pa.record_batch([pa.array([chunk], pa.int32()), pa.array([total.tobytes()], pa.binary())], names=["chunk", "total"])
 
@@ -132,55 +202,78 @@ def _chunks(vector: np.ndarray) -> pa.RecordBatch:
     return pa.record_batch([pa.array(range(0, len(vector), CHUNK), pa.int32()), pa.array([vector[a : a + CHUNK].tobytes() for a in range(0, len(vector), CHUNK)], pa.binary())], names=["chunk", "part"])
 
 
-def counts(docs: DataFrame) -> np.ndarray:
-    """How often each word id stands in all documents."""
+def counts(docs: DataFrame) -> DataFrame:
+    """name and n: how often each word stands in all documents."""
+
+    def summed(held):
+        names, n = (np.concatenate(x) for x in zip(*held))
+        order = np.argsort(names)
+        names, n = names[order], n[order]
+        first = np.flatnonzero(np.concatenate(([True], names[1:] != names[:-1])))
+        return pa.record_batch([pa.array(names[first].view(np.int64)), pa.array(np.add.reduceat(n, first))], names=["name", "n"])
 
     def run(batches):
-        total = np.zeros(OUTSIDE, np.int64)
+        held, size = [], 0
         for _, data, offsets in text_slabs(batches):
-            total += np.bincount(contexts(data, offsets)[0], minlength=OUTSIDE)
-        # float64 keeps whole numbers whole; chunk numbers below 0 mark it
-        yield pa.record_batch([pa.array([-1 - a for a in range(0, OUTSIDE, CHUNK)], pa.int32()), pa.array([total[a : a + CHUNK].astype(np.float64).tobytes() for a in range(0, OUTSIDE, CHUNK)], pa.binary())], names=["chunk", "part"])
-
-    got = _reduced(docs.select("text").mapInArrow(run, "chunk int, part binary"))
-    out = np.zeros(OUTSIDE)
-    for c, v in got.items():
-        out[-1 - c : -1 - c + len(v)] = v
-    return out
-
-
-def classes(count: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """The class of each id, by mass in order of counts, and the log-share of each id in its class (plus one smoothing)."""
-    order = np.argsort(-count, kind="stable")
-    smooth = count[order] + 1
-    below = np.cumsum(smooth) - smooth / 2
-    of = np.empty(len(count), np.int32)
-    of[order] = np.minimum((below / smooth.sum() * CLASSES).astype(np.int32), CLASSES - 1)
-    mass = np.bincount(of, weights=count + 1, minlength=CLASSES)
-    return of, np.log((count + 1) / mass[of])
-
-
-def train(docs: DataFrame, class_of: np.ndarray, rounds: int = ROUNDS) -> np.ndarray:
+            names = words(LOWER[data], offsets, SPACED_WORD)[2]
+            if len(names):
+                held.append(np.unique(names, return_counts=True))
+                size += len(held[-1][0])
+            if size > COUNTED:
+                yield summed(held)
+                held, size = [], 0
+        if held:
+            yield summed(held)
+
+    return written(docs.select("text").mapInArrow(run, "name long, n long").groupBy("name").agg(F.sum("n").alias("n")), "vocabulary", compact=True)
+
+
+def classes(count: DataFrame) -> tuple[Vocabulary, DataFrame | None]:
+    """The vocabulary, and name and log-count (plus one smoothing) of the words that it does not hold, if any."""
+    size = F.floor(F.log2("n") * 16).cast("int")
+    sizes = {r.size: (r.words, r.total) for r in count.groupBy(size.alias("size")).agg(F.count("*").alias("words"), F.sum("n").alias("total")).collect()}
+    distinct, total = sum(w for w, _ in sizes.values()), sum(t for _, t in sizes.values())
+    held, least = 0, max(sizes, default=0) + 1
+    for s in sorted(sizes, reverse=True):
+        if held + sizes[s][0] > HEAD:
+            break
+        held, least = held + sizes[s][0], s
+    head = count.where(size >= least).select("name", "n").toArrow()
+    of = Vocabulary(head.column("name").to_numpy().view(np.uint64), head.column("n").to_numpy(), distinct, total)
+    if held == distinct:
+        return of, None
+    rest = count.where(size < least)
+    class_of = F.lit(of.first) + F.shiftright(F.col("name").bitwiseAND(F.lit(0xFFFFFFFF)) * (of.classes - of.first), 32)
+    others = np.zeros(of.classes)
+    for r in rest.groupBy(class_of.cast("int").alias("c")).agg(F.sum(F.col("n") + 1).alias("mass")).collect():
+        others[r.c] = r.mass
+    of.weigh(others)
+    return of, rest.select("name", F.log(F.col("n") + F.lit(1.0)).alias("log_n"))
+
+
+def train(docs: DataFrame, of: Vocabulary, rounds: int = ROUNDS) -> np.ndarray:
     """Weights after one pass over all documents, in rounds of averaging."""
     sc = docs.sparkSession.sparkContext
-    flat = Network().flat
+    flat = Network(of.ids, of.classes).flat
+    # a task reads as many words as it sends weights, at least, unless cores would idle
+    tasks = max(sc.defaultParallelism, of.total // (rounds * len(flat)))
     for turn in range(rounds):
-        shared = sc.broadcast((flat, class_of))
+        shared = sc.broadcast((flat, of))
 
         def run(batches):
-            start, of = shared.value
-            trainer = Trainer(start)
+            start, vocabulary = shared.value
+            trainer = Trainer(vocabulary.ids, vocabulary.classes, start)
             rng = np.random.default_rng(turn)
             for _, data, offsets in text_slabs(batches):
-                ids, around, _ = contexts(data, offsets)
-                order = rng.permutation(len(ids))
+                _, _, target, around, _ = contexts(data, offsets, vocabulary)
+                order = rng.permutation(len(target))
                 for a in range(0, len(order), STEP):
                     pick = order[a : a + STEP]
-                    trainer.step(around[:, pick], of[ids[pick]])
+                    trainer.step(around[:, pick], target[pick])
             weight = np.float32(trainer.words)
             yield _chunks(np.concatenate(((trainer.net.flat - start) * weight, [weight])).astype(np.float32))
 
-        part = docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(rounds)) == turn).select("text")
+        part = docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(rounds)) == turn).select("text").coalesce(tasks)
         got = _reduced(part.mapInArrow(run, "chunk int, part binary"))
         total = np.concatenate([got[c] for c in sorted(got)]) if got else np.zeros(len(flat) + 1)
         if total[-1] > 0:
@@ -189,31 +282,42 @@ def train(docs: DataFrame, class_of: np.ndarray, rounds: int = ROUNDS) -> np.nda
     return flat
 
 
-def scored(docs: DataFrame, flat: np.ndarray, class_of: np.ndarray, share: np.ndarray) -> DataFrame:
+def scored(docs: DataFrame, flat: np.ndarray, of: Vocabulary, share: DataFrame | None) -> DataFrame:
     """Summed log-probabilities of each document's words, each from both sides."""
-    shared = docs.sparkSession.sparkContext.broadcast((flat, class_of, share.astype(np.float32)))
+    shared = docs.sparkSession.sparkContext.broadcast((flat, of))
 
     def run(batches):
-        flat, of, part = shared.value
-        net = Network(flat)
+        weights, vocabulary = shared.value
+        net = Network(vocabulary.ids, vocabulary.classes, weights)
         for rows, data, offsets in text_slabs(batches, slab_bytes=1 << 20):
-            ids, around, of_doc = contexts(data, offsets)
-            score = np.zeros(len(ids) + 1)
-            for a in range(0, len(ids), STEP):
-                own = ids[a : a + STEP]
+            names, found, target, around, of_doc = contexts(data, offsets, vocabulary)
+            rare = found < 0
+            # a rare word's log-count is joined
+            score = np.concatenate(([0.0], -vocabulary.log_mass[target]))
+            score[1:][~rare] = vocabulary.share[found[~rare]]
+            for a in range(0, len(target), STEP):
+                own = target[a : a + STEP]
                 _, chance = net.forward(around[:, a : a + STEP])
-                score[a + 1 : a + 1 + len(own)] = np.log(np.maximum(chance[np.arange(len(own)), of[own]], 1e-30)) + part[own]
+                score[a + 1 : a + 1 + len(own)] += np.log(np.maximum(chance[np.arange(len(own)), own], 1e-30))
             total = np.cumsum(score)
-            yield pa.record_batch([rows.column("doc_id"), pa.array(np.diff(of_doc), pa.int64()), pa.array(total[of_doc[1:]] - total[of_doc[:-1]])], names=["doc_id", "n_words", "log_likelihood"])
+            lists = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(rare)))[of_doc].astype(np.int32)), pa.array(names[rare].view(np.int64)))
+            yield pa.record_batch([rows.column("doc_id"), pa.array(np.diff(of_doc), pa.int64()), pa.array(total[of_doc[1:]] - total[of_doc[:-1]]), lists], names=["doc_id", "n_words", "log_likelihood", "rare"])
 
-    return docs.mapInArrow(run, "doc_id long, n_words long, log_likelihood double").withColumn("mean_log", F.when(F.col("n_words") > 0, F.col("log_likelihood") / F.col("n_words")))
+    out = docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n_words long, log_likelihood double, rare array<long>")
+    if share is not None:
+        each = out.withColumn("_row", F.monotonically_increasing_id()).withColumn("name", F.explode_outer("rare")).drop("rare")
+        # rows without a rare word spread over names of their own
+        each = each.withColumn("_rare", F.col("name").isNotNull()).withColumn("name", F.coalesce("name", F.xxhash64("_row")))
+        log_n = F.sum(F.when(F.col("_rare"), F.col("log_n")))
+        out = each.join(share, "name", "left").groupBy("_row").agg(F.first("doc_id").alias("doc_id"), F.first("n_words").alias("n_words"), (F.first("log_likelihood") + F.coalesce(log_n, F.lit(0.0))).alias("log_likelihood"))
+    return out.select("doc_id", "n_words", "log_likelihood", F.when(F.col("n_words") > 0, F.col("log_likelihood") / F.col("n_words")).alias("mean_log"))
 
 
 def pseudo_likelihood(docs: DataFrame) -> DataFrame:
     """doc_id, n_words, log_likelihood and its mean of every row, by a network trained on docs."""
     plain = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    class_of, share = classes(counts(plain))
-    return scored(plain, train(plain, class_of), class_of, share)
+    of, share = classes(counts(plain))
+    return scored(plain, train(plain, of), of, share)
 
 
 def op3_lmscore(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -399,6 +399,43 @@ def test_pseudo_likelihood(spark, docs, empty):
     assert lmscore.pseudo_likelihood(empty).count() == 0
 
 
+@pytest.mark.parametrize("head", [1 << 18, 20, 0])
+def test_words_have_their_own_counts(spark, monkeypatch, head):
+    monkeypatch.setattr(lmscore, "HEAD", head)
+    r = random.Random(6)
+    vocab = [f"w{k}" for k in range(30_000)]  # more words than the least number of embeddings
+    texts = [" ".join(vocab[a : a + 300]) for a in range(0, 30_000, 300)] + [" ".join(vocab[k] for k in r.choices(range(200), k=400)) for _ in range(20)]
+    want = Counter(w for t in texts for w in t.split())
+    train = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)
+    count = lmscore.counts(train)
+    raw = [w.encode() for w in vocab]
+    names = kernel.words(np.frombuffer(b"".join(raw), np.uint8), np.concatenate(([0], np.cumsum([len(x) for x in raw]))), kernel.SPACED_WORD)[2]
+    assert {x.name: x.n for x in count.collect()} == {n: want[w] for w, n in zip(vocab, names.view(np.int64).tolist())}
+    of, share = lmscore.classes(count)
+    assert (share is None) == (head > 30_000)
+    class_of = of.look(names)[2]
+    # the shares of a class's words, and of one that was not counted, add up to 1
+    mass = np.bincount(class_of, weights=[want[w] + 1 for w in vocab], minlength=of.classes)
+    mass[of.first :] += 1
+    assert np.allclose(np.log(mass[class_of]), of.log_mass[class_of])
+    flat = lmscore.Network(of.ids, of.classes).flat
+    # words without neighbours: in one class, scores differ by the counts alone
+    alone = spark.createDataFrame([*enumerate(vocab), (30_000, "unseen"), (0, "w0")], "doc_id long, text string").repartition(4)
+    got = lmscore.scored(alone, flat, of, share).collect()
+    assert len(got) == 30_002 and sum(x.doc_id == 0 for x in got) == 2
+    by = defaultdict(set)
+    for x in got:
+        if x.doc_id < 30_000:
+            by[class_of[x.doc_id]].add(round(x.log_likelihood - np.log(want[vocab[x.doc_id]] + 1), 4))
+    assert all(max(v) - min(v) < 3e-4 for v in by.values())
+
+
+def test_vocabulary_sets_the_model_size():
+    sizes = [lmscore.Vocabulary(np.zeros(0, np.uint64), np.zeros(0, np.int64), n, 10 * n) for n in (10**3, 10**6, 10**7, 10**9)]
+    assert [v.ids for v in sizes] == [1 << 14, 1 << 14, 1 << 16, 1 << 19]
+    assert [v.classes for v in sizes] == [64, 64, 120, 360]
+
+
 def test_edit_counts(spark, docs):
     c = editcounts.Counter(editcounts.tokenizer_path())
     r = random.Random(1)
