@@ -13,6 +13,9 @@ from tallspan.llm import decontaminate, neardup, packing, substrings
 from tallspan.llm import toxicity as toxic
 from tallspan.storage import written
 
+#: Near copies have this percent of their five-word shingles in common, or more.
+NEAR_PERCENT = 80
+
 
 def toxicity(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Without the documents that score as toxic; the lexicon is learned from the tables in sf_dir."""
@@ -21,7 +24,7 @@ def toxicity(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near copies."""
-    return neardup.without_copies(docs)
+    return neardup.without_copies(docs, NEAR_PERCENT)
 
 
 def repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

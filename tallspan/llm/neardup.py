@@ -16,9 +16,10 @@ hold, of which a block returns a spanning forest. A pair is compared in the list
 its common keys. Groups are the connected components of the verified links, by min-label
 rounds with pointer jumping, all on tables.
 
-A link of similarity 0.85 is missed if its sketches share none of their 8 least names or
-too few of all: a chance of about 3e-7 for sets over 24 names; smaller sets are compared
-whole.
+The least similarity of a link is an argument; the number of keys and the least number of
+sketch names in common follow from it. A link of just that similarity is missed if its
+sketches share none of their keys, or too few names: a chance of at most 3e-7 each for
+sets over 24 names; smaller sets are compared whole.
 
 Defined results: a null text, or one without words, has an empty set and stays alone;
 texts under five words are one shingle; a row without id has no group and stays; rows that
@@ -27,6 +28,8 @@ repeat an id share their group's fate; an empty table gives no rows.
 
 from __future__ import annotations
 
+import math
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -35,20 +38,40 @@ from pyspark.sql import functions as F
 from ..storage import written
 from .kernel import LOWER, SPACED_WORD, mix, release, text_slabs, windows, words
 
-#: Words of a shingle; links have 100 * intersection >= PERCENT * union.
+#: Words of a shingle; links have 100 * intersection >= percent * union, by default this percent.
 SHINGLE, PERCENT = 5, 85
-#: Names of a sketch, those of them that are list keys, and the least estimate that is verified.
-SKETCH, KEYS, LEAST_ESTIMATE = 24, 8, 0.4
+#: Names of a sketch, and the chance that keys, or names in common, miss a link.
+SKETCH, MISS = 24, 3e-7
 #: Rounds of pivots before the rest is compared in full, and members of a list in a block.
 ROUNDS, BLOCK = 3, 512
 #: Values of a slice of a matrix product.
 COLUMNS = 2048
-#: Share of sketch values that a possible pair has in common, at least: ten deviations below what a link has.
-LEAST_SHARED = 0.5
 #: Bytes of a stored name: 48 bits leave no two names of two sets equal by chance.
 NAME_BYTES = 6
 
 
+class Rule:
+    """What links of a percent or more have in common in their sketches, but for the chance MISS.
+
+    Each of the k least names of two sets' union is in both sets with the chance of their
+    similarity, and is then among the k least of either.
+    """
+
+    def __init__(self, percent: int):
+        if not 0 < percent <= 100:
+            raise ValueError("percent must be above 0 and at most 100")
+        self.percent, like = percent, percent / 100
+        #: Least names that are list keys.
+        self.keys = min(SKETCH, max(1, math.ceil(math.log(MISS) / math.log(1 - like) - 1e-9))) if like < 1 else 1
+        below, self.shared = 0.0, 0
+        while self.shared < SKETCH:
+            below += math.comb(SKETCH, self.shared) * like**self.shared * (1 - like) ** (SKETCH - self.shared)
+            if below > MISS:
+                break
+            #: Names of SKETCH that a possible pair has in common, at least.
+            self.shared += 1
+
+
 def shingle_sets(data: np.ndarray, offsets: np.ndarray, k: int = SHINGLE) -> list[np.ndarray]:
     """The ordered distinct shingle names of each document of a slab."""
     _, _, names, of_doc = words(LOWER[data], offsets, SPACED_WORD)
@@ -111,10 +134,10 @@ def verified(pairs: DataFrame, sets: DataFrame, percent: int = PERCENT) -> DataF
     return joined.select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
 
 
-def _plausible(n1: str, n2: str, s1: str, s2: str) -> str:
+def _plausible(rule: Rule, n1: str, n2: str, s1: str, s2: str) -> str:
     """Sizes that allow a link, and an estimate from the sketch of the union."""
     union = f"slice(array_sort(array_union({s1}, {s2})), 1, {SKETCH})"
-    return f"100 * least({n1}, {n2}) >= {PERCENT} * greatest({n1}, {n2}) and size(array_intersect(array_intersect({s1}, {s2}), {union})) >= {LEAST_ESTIMATE}D * size({union})"
+    return f"100 * least({n1}, {n2}) >= {rule.percent} * greatest({n1}, {n2}) and {SKETCH} * size(array_intersect(array_intersect({s1}, {s2}), {union})) >= {rule.shared} * size({union})"
 
 
 def components(links: DataFrame) -> DataFrame:
@@ -190,7 +213,7 @@ def _pairs_of(t: pa.Table, keys: list[list[int]]):
         yield a, b, use
 
 
-def _possible(batches):
+def _possible(batches, rule: Rule):
     """Members of blocks that have a possible partner."""
     for t in _lists(batches, "key", "i", "j"):
         label = t.column("label").to_numpy()
@@ -198,12 +221,12 @@ def _possible(batches):
             continue
         sketch = t.column("sketch").combine_chunks()
         sizes = np.diff(sketch.offsets.to_numpy())
-        keys = [x[:KEYS] for x in sketch.to_pylist()]
+        keys = [x[: rule.keys] for x in sketch.to_pylist()]
         common, n = _common(sketch.flatten().to_numpy(), sizes), t.column("n").to_numpy()
         found = np.zeros(t.num_rows, bool)
         for a, b, use in _pairs_of(t, keys):
-            use &= common[a:b] >= LEAST_SHARED * np.minimum(sizes[a:b, None], sizes[None, :])
-            use &= 100 * np.minimum(n[a:b, None], n[None, :]) >= PERCENT * np.maximum(n[a:b, None], n[None, :])
+            use &= SKETCH * common[a:b] >= rule.shared * np.minimum(sizes[a:b, None], sizes[None, :])
+            use &= 100 * np.minimum(n[a:b, None], n[None, :]) >= rule.percent * np.maximum(n[a:b, None], n[None, :])
             found |= use.any(axis=0)
             found[a:b] |= use.any(axis=1)
         if found.any():
@@ -211,7 +234,7 @@ def _possible(batches):
             yield from kept.set_column(kept.schema.get_field_index("sketch"), "keys", pa.array([k for k, f in zip(keys, found) if f], pa.list_(pa.int64()))).select(["key", "i", "j", "block", "id", "label", "keys"]).combine_chunks().to_batches()
 
 
-def _forest(batches):
+def _forest(batches, rule: Rule):
     """Verified links of blocks, as few as join all that are linked."""
     for t in _lists(batches, "key", "i", "j"):
         if t.num_rows < 2:
@@ -230,7 +253,7 @@ def _forest(batches):
         links = []
         for a, b, use in _pairs_of(t, t.column("keys").to_pylist()):
             both = common[a:b]
-            use &= 100 * both >= PERCENT * (n[a:b, None] + n[None, :] - both)
+            use &= 100 * both >= rule.percent * (n[a:b, None] + n[None, :] - both)
             for x, y in zip(*(v.tolist() for v in np.nonzero(use))):
                 x, y = top(x + a), top(y)
                 if x != y:
@@ -241,23 +264,24 @@ def _forest(batches):
             yield pa.record_batch([pa.array(ids[[x for x, _ in links]], pa.int64()), pa.array(ids[[y for _, y in links]], pa.int64())], names=["a", "b"])
 
 
-def _compared(now: DataFrame, sets: DataFrame) -> DataFrame:
+def _compared(now: DataFrame, sets: DataFrame, rule: Rule) -> DataFrame:
     """Links between members of one list under different labels, all of them compared."""
     sizes = now.groupBy("key").agg(F.count("*").alias("members"), F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo < hi and members > 2").select("key", F.ceil(F.col("members") / BLOCK).cast("int").alias("blocks"))
     rows = now.join(written(sizes, "blocks"), "key").withColumn("block", F.expr("cast(pmod(xxhash64(id), blocks) as int)"))
     rows = rows.withColumn("other", F.explode(F.expr("sequence(0, blocks - 1)"))).withColumn("i", F.least("block", "other")).withColumn("j", F.greatest("block", "other"))
     by = ["key", "i", "j"]
     rows = rows.select(*by, "block", "id", "n", "label", "sketch").repartition(*by).sortWithinPartitions(*by)
-    chosen = rows.mapInArrow(_possible, "key long, i int, j int, block int, id long, label long, keys array<long>")
+    chosen = rows.mapInArrow(lambda batches: _possible(batches, rule), "key long, i int, j int, block int, id long, label long, keys array<long>")
     full = written(chosen, "possible", compact=True).join(sets, "id").select(*by, "block", "id", "label", "keys", "names").repartition(*by).sortWithinPartitions(*by)
-    return full.mapInArrow(_forest, "a long, b long")
+    return full.mapInArrow(lambda batches: _forest(batches, rule), "a long, b long")
 
 
-def near_groups(docs: DataFrame) -> DataFrame:
-    """doc_id, n_shingles, component_id of every row."""
+def near_groups(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
+    """doc_id, n_shingles, component_id of every row, by links of that percent or more."""
+    rule = Rule(percent)
     own = written(sketches(docs), "sketches")
     classes = written(own.where("doc_id is not null and n > 0").groupBy("n", "s1", "s2").agg(F.min("doc_id").alias("id"), F.any_value("sketch").alias("sketch")), "classes")
-    entries = classes.select("id", F.explode(F.slice("sketch", 1, KEYS)).alias("key"))
+    entries = classes.select("id", F.explode(F.slice("sketch", 1, rule.keys)).alias("key"))
     # a written side leaves both sides of a join as plain exchanges, whose long keys are split while it runs
     shared = written(entries.groupBy("key").count().where("count > 1").select("key"), "keys")
     meeting = written(entries.join(shared, "key"), "meeting")
@@ -270,14 +294,14 @@ def near_groups(docs: DataFrame) -> DataFrame:
         pick = F.min_by(F.struct("id", "n", "sketch", "label"), F.xxhash64("id", F.lit(turn)))
         pivots = now.groupBy("key").agg(pick.alias("p"), F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo < hi").select("key", "p")
         pivots = written(pivots, "pivots")
-        pairs = now.join(pivots, "key").where("id <> p.id and label <> p.label").where(_plausible("n", "p.n", "sketch", "p.sketch")).select(F.col("id").alias("a"), F.col("p.id").alias("b")).distinct()
-        links = written(verified(pairs, sets), "links", compact=True)
+        pairs = now.join(pivots, "key").where("id <> p.id and label <> p.label").where(_plausible(rule, "n", "p.n", "sketch", "p.sketch")).select(F.col("id").alias("a"), F.col("p.id").alias("b")).distinct()
+        links = written(verified(pairs, sets, percent), "links", compact=True)
         if links.isEmpty():
             break
         found.append(links)
         labels = written(_relabelled(labels, links), "labels")
     now = lists.join(labels, "id", "left").select("key", "id", "n", "sketch", F.coalesce("label", "id").alias("label"))
-    links = written(_compared(now, sets), "links", compact=True)
+    links = written(_compared(now, sets, rule), "links", compact=True)
     for more in found:
         links = links.union(more)
     groups = components(links)
@@ -292,9 +316,9 @@ def _relabelled(labels: DataFrame, links: DataFrame) -> DataFrame:
     return labels.union(ends).union(self_labels).groupBy("id").agg(F.min("label").alias("label"))
 
 
-def without_copies(docs: DataFrame) -> DataFrame:
+def without_copies(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     """docs with one document of each group, that of least id; rows without id stay."""
-    drop = near_groups(docs).where("doc_id is not null and doc_id <> component_id").select(F.col("doc_id").alias("_drop")).distinct()
+    drop = near_groups(docs, percent).where("doc_id is not null and doc_id <> component_id").select(F.col("doc_id").alias("_drop")).distinct()
     return docs.join(drop, docs.doc_id == F.col("_drop"), "left_anti")
 
 

@@ -1,6 +1,7 @@
 """Operators against brute-force versions, on rows with every odd case."""
 
 import hashlib
+import math
 import random
 import re
 import string
@@ -11,6 +12,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+import corpus_pipeline
 from tallspan.llm import decontaminate, editcounts, fingerprint, html, kernel, licenses, lmscore, neardup, packing, substrings, toxicity
 
 LOW = str.maketrans(string.ascii_uppercase, string.ascii_lowercase)
@@ -387,6 +389,37 @@ def test_pseudo_likelihood(spark, docs, empty):
         return w
 
     ordered = [chain(300) for _ in range(150)]
+def test_near_duplicates_by_percent(spark):
+    r = random.Random(11)
+    rows, want = [], {50: set(), 80: set(), 85: set()}
+    for i in range(0, 240, 2):
+        # b replaces the last words of a: 5-word shingles in common follow from the number of kept ones
+        kept, n = r.randint(60, 200), 200
+        a = [f"a{i}x{k}" for k in range(n)]
+        b = a[:kept] + [f"b{i}x{k}" for k in range(n - kept)]
+        rows += [(i, " ".join(a)), (i + 1, " ".join(b))]
+        both = max(0, kept - 4)
+        for p in want:
+            if 100 * both >= p * (2 * (n - 4) - both):
+                want[p].add(i + 1)
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    assert want[50] > want[80] > want[85]
+    for p, gone in want.items():
+        kept = {x.doc_id for x in neardup.without_copies(df, p).collect()}
+        assert kept == set(range(240)) - gone
+    stage = corpus_pipeline.near_duplicates(spark, df, "")
+    assert {x.doc_id for x in stage.collect()} == set(range(240)) - want[80]
+
+
+def test_near_duplicate_rule():
+    assert (neardup.Rule(85).keys, neardup.Rule(80).keys) == (8, 10)
+    for p in (50, 80, 85, 95):
+        rule = neardup.Rule(p)
+        chance = [sum(math.comb(24, k) * (p / 100) ** k * (1 - p / 100) ** (24 - k) for k in range(n)) for n in (rule.shared, rule.shared + 1)]
+        assert chance[0] <= 3e-7 < chance[1]
+        assert (1 - p / 100) ** rule.keys <= 3e-7 or rule.keys == 24
+
+
     shuffled = [random.Random(k).sample(w, len(w)) for k, w in enumerate(ordered[:20])]
     train = spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(ordered)], "doc_id long, text string").repartition(2)
     of, share = lmscore.classes(lmscore.counts(train))
