@@ -3,8 +3,8 @@
 The lexicon is learned from a bounded sample of labelled rows: trie nodes (word
 beginnings or whole words) that stand almost only in toxic documents enter it; near copies
 in the sample count once. Words of the documents are looked up in that trie. Words that it
-does not hold are run as Levenshtein automata against the trie of whole terms, which
-catches misspellings; symbols that stand for letters are read as those letters first. A
+does not hold are run as Levenshtein automata against the trie of all sampled words that
+nodes cover, and of the nodes as beginnings, which catches misspellings; symbols that stand for letters are read as those letters first. A
 hit between quotation marks within its context window is a quotation, not abuse. The
 chance that a document is toxic given each kind of hit is estimated on the same sample.
 
@@ -18,7 +18,7 @@ columns are ignored.
 from __future__ import annotations
 
 import re
-from collections import Counter, defaultdict
+from collections import Counter
 
 import numpy as np
 import pyarrow as pa
@@ -53,19 +53,27 @@ def distance_limit(term: str) -> int:
 
 
 class TermTrie:
-    """Terms as a trie that a word's Levenshtein automaton walks: insertions, deletions, substitutions and swaps of neighbours."""
+    """Terms as a trie that a word's Levenshtein automaton walks: insertions, deletions, substitutions and swaps of neighbours.
 
-    def __init__(self, terms):
+    Beginnings are terms that any beginning of the word may stand for.
+    """
+
+    def __init__(self, terms, beginnings=()):
         self.root: dict = {}
         for t in filter(distance_limit, terms):
             node = self.root
             for c in t:
                 node = node.setdefault(c, {})
             node[""] = t
-        self.most = max(map(distance_limit, terms), default=0)
+        for t in filter(distance_limit, beginnings):
+            node = self.root
+            for c in t:
+                node = node.setdefault(c, {})
+            node["*"] = t
+        self.most = max(map(distance_limit, [*terms, *beginnings]), default=0)
 
     def near(self, word: str) -> list[tuple[int, str]]:
-        """(edits, term) of all terms within their limits.
+        """(edits, term) of all terms within their limits, then of beginnings, which are marked *.
 
         A state holds the automaton's edits for the word's places within the limit around the depth only.
         """
@@ -83,6 +91,10 @@ class TermTrie:
                     if 0 <= end < wide and row[end] <= distance_limit(child):
                         found.append((row[end], child))
                     continue
+                if c == "*":
+                    if (least := min(row)) <= distance_limit(child):
+                        found.append((least, child + "*"))
+                    continue
                 new, live = [far] * wide, False
                 for b in range(wide):
                     j = depth + 1 - k + b
@@ -102,7 +114,12 @@ class TermTrie:
                         live = True
                 if live:
                     stack.append((child, depth + 1, new, row, c))
-        return sorted(found)
+        return sorted(found, key=lambda x: (x[1].endswith("*"), x))
+
+
+def _any_of(pieces: set[str]) -> re.Pattern:
+    """Matches where any of the pieces stands; nowhere if there are none."""
+    return re.compile("|".join(map(re.escape, sorted(pieces))) or r"(?!)")
 
 
 class Lexicon:
@@ -111,14 +128,21 @@ class Lexicon:
     def __init__(self, nodes: set[str], terms: list[str], odds: dict, known_clean: set[str], base: float):
         self.nodes, self.odds, self.known_clean, self.base = nodes, odds, known_clean, base
         self.sizes = sorted({len(x) for x in nodes if not x.endswith("\0")})
-        self.trie = TermTrie(terms)
+        beginnings = [x for x in nodes if not x.endswith("\0") and distance_limit(x)]
+        self.trie = TermTrie(terms, beginnings)
+        # what a term's misspelling is counted under, and a beginning's
+        self.under = {t: self.node(t).rstrip("\0") for t in terms} | {x + "*": x + "*" for x in beginnings}
         self.spans = (min((len(t) - distance_limit(t) for t in terms), default=99), max((len(t) + distance_limit(t) for t in terms), default=0))
-        # within its limit of edits, a misspelling keeps its term's beginning, end or (two edits) middle; with its length
+        # pieces of a term with a letter between them: an edit spoils one of them at most, a swap too, so one more piece than edits leaves one whole
         self.ends: set[tuple[str, int]] = set()
-        for t in terms:
+        for t in filter(distance_limit, terms):
             for size in range(len(t) - distance_limit(t), len(t) + distance_limit(t) + 1):
                 self.ends |= {("<" + t[:2], size), (">" + t[-2:], size)}
-        self.middles = {t[4:7] for t in terms if distance_limit(t) > 1}
+        self.middles = _any_of({t[3:6] for t in terms if distance_limit(t) > 1})
+        # a beginning's last piece has no fixed place
+        self.least = min((len(x) - distance_limit(x) for x in beginnings), default=99)
+        self.starts = {x[:2] for x in beginnings}
+        self.later = _any_of({x[3:] for x in beginnings if distance_limit(x) == 1} | {y for x in beginnings if distance_limit(x) > 1 for y in (x[3:6], x[7:])})
 
     def node(self, word: str) -> str:
         """The lexicon's node of a word, or ''."""
@@ -127,7 +151,7 @@ class Lexicon:
         return next((word[:k] for k in self.sizes if word[:k] in self.nodes and len(word) >= k), "")
 
     def kind(self, token: str) -> str:
-        """'' for none, '=' and the node it has, '@' and the node that its symbols spell, or '~' and the term that it misspells."""
+        """'' for none, '=' and the node it has, '@' and the node that its symbols spell, or '~' and the node of the term that it misspells, with * if its beginning does."""
         word = _EDGE.sub("", token)
         if node := self.node(word):
             return "=" + node
@@ -137,13 +161,18 @@ class Lexicon:
             if any(c.isalpha() for c in token) and read != word and read.isalpha() and (node := self.node(read)):
                 return "@" + node
             word = re.sub(r"[^\w]|[\d_]", "", read)
-        if self.spans[0] <= len(word) <= self.spans[1] and word not in self.known_clean:
-            n = len(word)
-            if ("<" + word[:2], n) in self.ends or (">" + word[-2:], n) in self.ends or any(m in word for m in self.middles):
-                for _, term in self.trie.near(word):
-                    return "~" + term
+        if word not in self.known_clean and self.possible(word):
+            for _, term in self.trie.near(word):
+                return "~" + self.under[term]
         return ""
 
+    def possible(self, word: str) -> bool:
+        """False only for words that misspell no term and begin with no misspelt beginning."""
+        n = len(word)
+        if self.spans[0] <= n <= self.spans[1] and (("<" + word[:2], n) in self.ends or (">" + word[-2:], n) in self.ends or self.middles.search(word)):
+            return True
+        return n >= self.least and (word[:2] in self.starts or self.later.search(word) is not None)
+
     def chance(self, kind: str, quoted: bool) -> float:
         p = self.odds.get(kind if kind[0] == "~" else kind[1:], 0.0) - 0.02 * (kind[0] == "@")
         return min(p, self.odds["quoted"]) if quoted else p
@@ -231,15 +260,9 @@ def learn(samples: list[tuple[np.ndarray, int]], tokens: list[str]) -> Lexicon:
     labels = np.array([samples[i][1] for i in kept], np.int64)
     owner, word = np.repeat(np.arange(len(kept)), [len(x) for x in own]), np.concatenate(own) if own else np.zeros(0, np.int64)
     picked = _nodes(names, owner, word, labels)
-    # whole terms for the automata: words that make up most of what a node covers
-    frequency = np.bincount(word, minlength=len(names)).tolist()
-    under: dict[str, Counter] = defaultdict(Counter)
-    for w, n in zip(names, frequency):
-        for k in [k for k in NODE_SIZES if w[:k] in picked and len(w) >= k]:
-            under[w[:k]][w] += n
-        if w + "\0" in picked:
-            under[w + "\0"][w] += n
-    terms = sorted({w for c in under.values() for w, n in c.most_common(1) if n >= 0.5 * sum(c.values()) and distance_limit(w)})
+    # for the automata: all words that a node covers
+    covering = Lexicon(picked, [], {}, set(), 0.0)
+    terms = sorted(w for w in names if distance_limit(w) and covering.node(w))
     lexicon = Lexicon(picked, terms, {"quoted": 0.5}, set(), 0.0)
     kinds = [lexicon.kind(t) for t in tokens]
     special = np.array([bool(k) for k in kinds], bool) if kinds else np.zeros(0, bool)
@@ -262,7 +285,7 @@ def learn(samples: list[tuple[np.ndarray, int]], tokens: list[str]) -> Lexicon:
             toxic_rows.update({kinds[ids[j]] for j in found})
         else:  # clean rows whose misspelling is new: as often will other rows bring new ones
             clean_rows.update({kinds[ids[j]] for j in found if rows_with[int(ids[j])] == 1})
-    odds = {x: (toxic_rows[x] + 1) / (toxic_rows[x] + clean_rows[x] + 1.2) for x in [*picked, *("~" + t for t in terms)]}
+    odds = {x: (toxic_rows[x] + 1) / (toxic_rows[x] + clean_rows[x] + 1.2) for x in [*picked, *("~" + x.rstrip("\0") for x in picked), *("~" + x + "*" for x in picked if not x.endswith("\0"))]}
     clean_words = {_EDGE.sub("", tokens[t]) for t in rows_with if kinds[t][0] == "~"}
     return Lexicon(picked, terms, odds | {"quoted": quoted[0] / sum(quoted)}, clean_words, none[0] / max(1, sum(none)))
 

@@ -202,6 +202,39 @@ def test_automaton_equals_distance():
                 d[i, j] = min(d[i - 1, j] + 1, d[i, j - 1] + 1, d[i - 1, j - 1] + (a[i - 1] != b[j - 1]))
                 if i > 1 and j > 1 and a[i - 1] == b[j - 2] and a[i - 2] == b[j - 1]:
                     d[i, j] = min(d[i, j], d[i - 2, j - 2] + 1)
+def test_misspellings_within_learned_beginnings():
+    r = random.Random(4)
+    vocab = ["".join(r.choice("aeioulnrst") for _ in range(r.randint(2, 7))) for _ in range(500)]
+    tokens, samples = {}, []
+    for i in range(900):
+        w = [r.choice(vocab) for _ in range(30)]
+        if i % 5 == 0:
+            w[r.randrange(30)] = r.choice(["zurkling", "zurkheim", "zurkert", "vilefool"])
+        samples.append((np.array([tokens.setdefault(x, len(tokens)) for x in w], np.int32), int(i % 5 == 0)))
+    lex = toxicity.learn(samples, list(tokens))
+    s = toxicity.Scorer(lex)
+    for w in ("zrukling", "zukrheim", "zrukert", "vielfool"):
+        assert lex.kind(w)[0] == "~" and s.score(f"arn loste {w} runit")[0] >= toxicity.TOXIC
+    assert toxicity.Lexicon({"zurkle"}, [], {}, set(), 0.0).kind("zrukleton") == "~zurkle*"
+
+
+def test_prefilter_passes_all_that_the_automaton_finds():
+    r = random.Random(9)
+    terms, nodes = ["badmonger", "vilefool", "zurkl", "quarrelsomely"], {"flumdi", "grobletas", "badmonger\0", "vilefool\0", "zurkl\0", "quarrelsomely\0"}
+    lex = toxicity.Lexicon(nodes, terms, {}, set(), 0.0)
+    assert lex.kind("xadmonegr") == "~badmonger"
+
+    def edited(w):
+        k, kind = r.randrange(len(w)), r.randrange(4)
+        put = r.choice("abcxyz")
+        return [w[:k] + w[k + 1 :], w[:k] + put + w[k:], w[:k] + put + w[k + 1 :], w[:k] + w[k : k + 2][::-1] + w[k + 2 :]][kind]
+
+    for _ in range(20_000):
+        w = edited(r.choice([*terms, "flumdi", "grobletas", "flumdinek", "grobletasse"]))
+        w = edited(w) if r.random() < 0.6 else w
+        assert not lex.trie.near(w) or lex.possible(w), w
+
+
         return d[len(a), len(b)]
 
     r = random.Random(8)
