@@ -20,6 +20,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, LongType, StructField, StructType
 
 from .kernel import ALNUM_WORD, LOWER, text_slabs, words
 
@@ -253,20 +254,39 @@ def _scanner(spark: SparkSession, tests: dict):
     return scan
 
 
-def decontaminated(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataFrame:
+def _united(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
+    """Spans in order, those that overlap or touch as one."""
+    out: list[tuple[int, int]] = []
+    for a, b in sorted(spans):
+        if out and a <= out[-1][1]:
+            out[-1] = (out[-1][0], max(b, out[-1][1]))
+        else:
+            out.append((a, b))
+    return out
+
+
+def decontaminated(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, block_bytes: int = BLOCK_BYTES) -> DataFrame:
     """docs with the words of every removal span, and what stands between them, cut from the texts; all columns and rows stay.
 
+    Every block of the benchmark is looked for in the text as it came, and the spans of all are cut at once.
     A text without hits is unchanged; n_chars follows where there is such a column.
     """
     spark = docs.sparkSession
-    text_at = docs.columns.index("text")
+    text_at, columns = docs.columns.index("text"), len(docs.columns)
+    earlier = StructField("_spans", ArrayType(ArrayType(LongType())))
 
-    def cutter(tests):
+    def scanner(tests, last):
         shared = spark.sparkContext.broadcast(tests)
 
-        def cut(batches):
+        def scan(batches):
             for rows, data, offsets in text_slabs(batches):
                 _, spans, _, (starts, ends, of_doc) = scan_slab(shared.value, data, offsets)
+                if rows.num_columns > columns:  # what earlier blocks found
+                    spans = [_united([*s, *map(tuple, e)]) for s, e in zip(spans, rows.column(columns).to_pylist())]
+                    rows = rows.select(rows.schema.names[:columns])
+                if not last:
+                    yield pa.record_batch([*rows.columns, pa.array([[list(x) for x in s] for s in spans], pa.list_(pa.list_(pa.int64())))], names=[*rows.schema.names, "_spans"])
+                    continue
                 if any(spans):
                     texts = rows.column(text_at).to_pylist()
                     for d, s in enumerate(spans):
@@ -280,10 +300,15 @@ def decontaminated(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW)
                     rows = rows.set_column(text_at, rows.schema.field(text_at), pa.array(texts, rows.schema.field(text_at).type))
                 yield rows
 
-        return cut
+        return scan
 
-    for block in benchmark_blocks(benchmark):
-        docs = docs.mapInArrow(cutter(test_windows(block, window)), docs.schema)
+    schema, waiting = docs.schema, None
+    for block in benchmark_blocks(benchmark, block_bytes):
+        if waiting is not None:
+            docs = docs.mapInArrow(scanner(waiting, False), StructType([*schema.fields, earlier]))
+        waiting = test_windows(block, window)
+    if waiting is not None:
+        docs = docs.mapInArrow(scanner(waiting, True), schema)
     return docs.withColumn("n_chars", F.length("text").cast("long")) if "n_chars" in docs.columns else docs
 
 

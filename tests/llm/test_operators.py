@@ -144,6 +144,22 @@ def test_decontamination(spark, docs, empty, block):
     assert all(not brute_hits(r.text, [x for x in real if len(ALNUM.findall(x[1])) >= 10])[1] for r in clean.collect())
 
 
+def test_decontamination_does_not_depend_on_blocks(spark, docs):
+    w = [f"w{k}" for k in range(60)]
+    texts = [" ".join(w), " ".join([*w[:5], *w[20:32], *w[5:10]]), None, "w1 w2"]
+    # the second passage overlaps the first, the third is whole only once the first is cut
+    items = [(1, " ".join(w[20:32])), (2, " ".join(w[28:40])), (3, " ".join(w[:10]))]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").withColumn("n_chars", F.length("text").cast("long"))
+    bench = spark.createDataFrame(items, "item_id long, text string").coalesce(1)
+    got = [{x.doc_id: x.text for x in decontaminate.decontaminated(df, bench, block_bytes=b).collect()} for b in (1 << 20, 1)]
+    cut = [" ".join([*w[10:20], *w[40:]]), " ".join(w[:10])]
+    assert [" ".join((got[0][i]).split()) for i in (0, 1)] == cut and got[0][2] is None and got[0][3] == "w1 w2"
+    assert got[0] == got[1]
+    bench = spark.createDataFrame([(i, r.text) for i, r in enumerate(docs.where("length(text) > 100").limit(20).collect())], "item_id long, text string")
+    some = [sorted((str(x.doc_id), str(x.text)) for x in decontaminate.decontaminated(docs, bench, block_bytes=b).collect()) for b in (1 << 24, 300)]
+    assert some[0] == some[1]
+
+
 def test_index_locates():
     r = np.random.default_rng(2)
     seq = np.append(r.integers(2, 6, 300), 0)
@@ -186,22 +202,6 @@ def test_toxicity_learns_and_separates(spark):
     assert toxicity.without_toxic(d, lex).count() == sum(1 for v in got.values() if v < 0.7)
 
 
-def test_toxicity_without_labels(spark, docs, empty):
-    none = spark.createDataFrame([], "doc_id long, toxic int")
-    lex = toxicity.learn(*toxicity.training_rows(docs, none))
-    assert {r.score for r in toxicity.scored(docs, lex).collect()} == {0.0}
-    assert toxicity.scored(docs, lex).count() == docs.count() and toxicity.scored(empty, lex).count() == 0
-    assert toxicity.without_toxic(docs, lex).columns == docs.columns
-
-
-def test_automaton_equals_distance():
-    def distance(a, b):
-        d = {(i, j): max(i, j) for i in range(len(a) + 1) for j in range(len(b) + 1) if not i or not j}
-        for i in range(1, len(a) + 1):
-            for j in range(1, len(b) + 1):
-                d[i, j] = min(d[i - 1, j] + 1, d[i, j - 1] + 1, d[i - 1, j - 1] + (a[i - 1] != b[j - 1]))
-                if i > 1 and j > 1 and a[i - 1] == b[j - 2] and a[i - 2] == b[j - 1]:
-                    d[i, j] = min(d[i, j], d[i - 2, j - 2] + 1)
 def test_misspellings_within_learned_beginnings():
     r = random.Random(4)
     vocab = ["".join(r.choice("aeioulnrst") for _ in range(r.randint(2, 7))) for _ in range(500)]
@@ -235,6 +235,22 @@ def test_prefilter_passes_all_that_the_automaton_finds():
         assert not lex.trie.near(w) or lex.possible(w), w
 
 
+def test_toxicity_without_labels(spark, docs, empty):
+    none = spark.createDataFrame([], "doc_id long, toxic int")
+    lex = toxicity.learn(*toxicity.training_rows(docs, none))
+    assert {r.score for r in toxicity.scored(docs, lex).collect()} == {0.0}
+    assert toxicity.scored(docs, lex).count() == docs.count() and toxicity.scored(empty, lex).count() == 0
+    assert toxicity.without_toxic(docs, lex).columns == docs.columns
+
+
+def test_automaton_equals_distance():
+    def distance(a, b):
+        d = {(i, j): max(i, j) for i in range(len(a) + 1) for j in range(len(b) + 1) if not i or not j}
+        for i in range(1, len(a) + 1):
+            for j in range(1, len(b) + 1):
+                d[i, j] = min(d[i - 1, j] + 1, d[i, j - 1] + 1, d[i - 1, j - 1] + (a[i - 1] != b[j - 1]))
+                if i > 1 and j > 1 and a[i - 1] == b[j - 2] and a[i - 2] == b[j - 1]:
+                    d[i, j] = min(d[i, j], d[i - 2, j - 2] + 1)
         return d[len(a), len(b)]
 
     r = random.Random(8)
@@ -373,6 +389,37 @@ def test_near_duplicates(docs, empty, monkeypatch, rounds, block):
     assert kept.columns == docs.columns and {r.doc_id for r in kept.collect()} == {*want.values(), None}
 
 
+def test_near_duplicates_by_percent(spark):
+    r = random.Random(11)
+    rows, want = [], {50: set(), 80: set(), 85: set()}
+    for i in range(0, 240, 2):
+        # b replaces the last words of a: 5-word shingles in common follow from the number of kept ones
+        kept, n = r.randint(60, 200), 200
+        a = [f"a{i}x{k}" for k in range(n)]
+        b = a[:kept] + [f"b{i}x{k}" for k in range(n - kept)]
+        rows += [(i, " ".join(a)), (i + 1, " ".join(b))]
+        both = max(0, kept - 4)
+        for p in want:
+            if 100 * both >= p * (2 * (n - 4) - both):
+                want[p].add(i + 1)
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    assert want[50] > want[80] > want[85]
+    for p, gone in want.items():
+        kept = {x.doc_id for x in neardup.without_copies(df, p).collect()}
+        assert kept == set(range(240)) - gone
+    stage = corpus_pipeline.near_duplicates(spark, df, "")
+    assert {x.doc_id for x in stage.collect()} == set(range(240)) - want[80]
+
+
+def test_near_duplicate_rule():
+    assert (neardup.Rule(85).keys, neardup.Rule(80).keys) == (8, 10)
+    for p in (50, 80, 85, 95):
+        rule = neardup.Rule(p)
+        chance = [sum(math.comb(24, k) * (p / 100) ** k * (1 - p / 100) ** (24 - k) for k in range(n)) for n in (rule.shared, rule.shared + 1)]
+        assert chance[0] <= 3e-7 < chance[1]
+        assert (1 - p / 100) ** rule.keys <= 3e-7 or rule.keys == 24
+
+
 # licences
 
 
@@ -422,37 +469,6 @@ def test_pseudo_likelihood(spark, docs, empty):
         return w
 
     ordered = [chain(300) for _ in range(150)]
-def test_near_duplicates_by_percent(spark):
-    r = random.Random(11)
-    rows, want = [], {50: set(), 80: set(), 85: set()}
-    for i in range(0, 240, 2):
-        # b replaces the last words of a: 5-word shingles in common follow from the number of kept ones
-        kept, n = r.randint(60, 200), 200
-        a = [f"a{i}x{k}" for k in range(n)]
-        b = a[:kept] + [f"b{i}x{k}" for k in range(n - kept)]
-        rows += [(i, " ".join(a)), (i + 1, " ".join(b))]
-        both = max(0, kept - 4)
-        for p in want:
-            if 100 * both >= p * (2 * (n - 4) - both):
-                want[p].add(i + 1)
-    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
-    assert want[50] > want[80] > want[85]
-    for p, gone in want.items():
-        kept = {x.doc_id for x in neardup.without_copies(df, p).collect()}
-        assert kept == set(range(240)) - gone
-    stage = corpus_pipeline.near_duplicates(spark, df, "")
-    assert {x.doc_id for x in stage.collect()} == set(range(240)) - want[80]
-
-
-def test_near_duplicate_rule():
-    assert (neardup.Rule(85).keys, neardup.Rule(80).keys) == (8, 10)
-    for p in (50, 80, 85, 95):
-        rule = neardup.Rule(p)
-        chance = [sum(math.comb(24, k) * (p / 100) ** k * (1 - p / 100) ** (24 - k) for k in range(n)) for n in (rule.shared, rule.shared + 1)]
-        assert chance[0] <= 3e-7 < chance[1]
-        assert (1 - p / 100) ** rule.keys <= 3e-7 or rule.keys == 24
-
-
     shuffled = [random.Random(k).sample(w, len(w)) for k, w in enumerate(ordered[:20])]
     train = spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(ordered)], "doc_id long, text string").repartition(2)
     of, share = lmscore.classes(lmscore.counts(train))
