@@ -29,10 +29,14 @@ def balance_report(rows: DataFrame, parts: int) -> DataFrame:
 
 def moved_share(a: MatrixHandle, parts: int) -> float:
     """Share of the nonzeros that an equal split by rows would put in another part than the split by nonzeros."""
-    rows = a.rows().select("row_id", "idx")
-    equal = rows.withColumn("equal", F.floor(F.percent_rank().over(Window.orderBy("row_id")) * parts).cast("long")) if a.stats().m <= 1_000_000 else rows.withColumn("equal", F.col("row_id") % parts)
+    # rows before each, over blocks of row ids as in placed()
+    rows = a.rows().select("row_id", "idx", (F.col("row_id") / 4096).cast("long").alias("_k"))
+    blocks = rows.groupBy("_k").agg(F.count("*").alias("_s"))
+    before = blocks.select("_k", (F.sum("_s").over(Window.orderBy("_k")) - F.col("_s")).alias("_rows"))
+    inside = F.row_number().over(Window.partitionBy("_k").orderBy("row_id")) - 1
+    equal = rows.withColumn("_at", inside).join(before, "_k").withColumn("equal", F.floor((F.col("_rows") + F.col("_at")) * parts / F.lit(a.stats().m))).select("row_id", "idx", "equal")
     both = placed(equal, parts)
-    r = both.agg(F.sum(F.when(F.least(F.col("equal"), F.lit(parts - 1)) != F.col("part"), F.col("nnz")).otherwise(0)).alias("moved"), F.sum("nnz").alias("all")).first()
+    r = both.agg(F.sum(F.when(F.col("equal") != F.col("part"), F.col("nnz")).otherwise(0)).alias("moved"), F.sum("nnz").alias("all")).first()
     return float(r.moved) / float(r["all"])
 
 

@@ -5,6 +5,7 @@ from pyspark.sql import functions as F
 
 from tallspan.functions.register import register
 from tallspan.functions.rng import gaussian_block, uniform
+from tallspan.matrix import MatrixHandle
 from tallspan.operators.layout import balance_by_nnz, balance_report, moved_share, read_column_chunk, skew_of, store_column_chunks
 from tallspan.plans import workloads
 from tallspan.sources import tables
@@ -44,6 +45,19 @@ def test_balance(spark, sf):
     assert b.rows().count() == a.stats().m and skew_of(b.rows()) < 1.5
 
 
+def test_moved_share_is_of_contiguous_ranges(spark, sf, monkeypatch):
+    a = workloads.document_bigram(spark, sf)
+    rows = sorted((r.row_id, len(r.idx)) for r in a.rows().collect())
+    m, total, seen, moved = len(rows), sum(n for _, n in rows), 0, 0
+    for k, (_, n) in enumerate(rows):
+        moved += n * (k * 4 // m != seen * 4 // total)
+        seen += n
+    assert moved_share(a, 4) == moved / total
+    # a matrix of many equal rows: both splits are the same, however many rows there are
+    even = MatrixHandle(spark.range(1_000_008).select(F.col("id").alias("row_id"), F.lit(0).cast("long").alias("col_id"), F.lit(1.0).alias("value")), None, 1)
+    assert moved_share(even, 4) == 0
+
+
 def test_stream_equals_batch(spark, sf, tmp_path):
     events = tables.load_table(spark, sf, "events")
     # a late marker row closes all windows
