@@ -94,7 +94,7 @@ def _strategies(spark, d):
     a = workloads.part_supplier(spark, d)
     b = rademacher_block(a.n, 4)
     base = products.gram_product(a, b, "block")
-    rows = [(s, float(np.abs(products.gram_product(a, b, s, cache_bytes=1 << 12) - base).max())) for s in ("gram", "chunked", "tree", "rowwise_mapreduce", "relational") if s != "rowwise_mapreduce" or a.stats().m <= 5000]
+    rows = [(s, float(np.abs(products.gram_product(a, b, s, cache_bytes=1 << 12) - base).max())) for s in ("gram", "chunked", "tree", "rowwise_mapreduce", "relational")]
     return spark.createDataFrame(rows, "strategy string, largest double")
 
 

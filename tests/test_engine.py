@@ -197,3 +197,11 @@ def test_dense_reference(a, counts):
     s, v = baselines.dense_reference(a, 2)
     assert measures.subspace_gap(v, svd.exact_svd(a, 2).V) < 1e-6
     assert dense(a)[1].sum() == counts.sum()
+
+def test_every_strategy_on_more_than_5000_rows(spark, monkeypatch):
+    from tallspan.plans import catalogue
+
+    m = spark.range(6000).select(F.col("id").alias("row_id"), (F.col("id") % 3).alias("col_id"), F.lit(2.0).alias("value"))
+    monkeypatch.setattr(workloads, "part_supplier", lambda *_: MatrixHandle(m, None, 3))
+    got = {r.strategy: r.largest for r in catalogue._strategies(spark, "").collect()}
+    assert got == dict.fromkeys(("gram", "chunked", "tree", "rowwise_mapreduce", "relational"), 0.0)
