@@ -157,11 +157,16 @@ def low_rank_pair(result: SvdResult) -> tuple[DataFrame, np.ndarray]:
     return right_product(result.matrix, result.V), result.V.T
 
 
-def reconstruct(result: SvdResult, rows: list[int], cols: list[int]) -> DataFrame:
-    """Selected cells (row_id, col_id, value) of the approximation."""
-    if len(rows) * 8 > config.BROADCAST_BYTES:
+def reconstruct(result: SvdResult, rows: list[int] | None = None, cols: list[int] | None = None) -> DataFrame:
+    """Cells (row_id, col_id, value) of the approximation: of the given rows and columns, of all where none are given."""
+    if cols is None:
+        cols = list(range(result.matrix.n))
+    if rows is None:
+        picked = result.matrix
+    elif len(rows) * 8 > config.BROADCAST_BYTES:
         raise ValueError("too many rows to select by a list")
-    picked = MatrixHandle(result.matrix.coords.where(F.col("row_id").isin(rows)), None, result.matrix.n)
+    else:
+        picked = MatrixHandle(result.matrix.coords.where(F.col("row_id").isin(rows)), None, result.matrix.n)
     left = right_product(picked, result.V)
     value = lambda j: sum((F.col(f"g{t}") * float(result.V[j, t]) for t in range(result.V.shape[1])), F.lit(0.0))
     return left.select("row_id", F.explode(F.array(*(F.struct(F.lit(j).cast("long").alias("col_id"), value(j).alias("value")) for j in cols))).alias("c")).select("row_id", "c.*")

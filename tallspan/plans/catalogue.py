@@ -236,10 +236,10 @@ def _frame_basis(spark, d):
 
 
 def _reconstructed(spark, d):
-    """Cells of the rank-5 approximation beside the matrix's own, for a few rows and columns: a spot check."""
+    """Cells of the rank-5 approximation beside the matrix's own, of all rows and the 5 columns of largest scores."""
     a = workloads.document_bigram(spark, d)
     r = svd.exact_svd(a, 5)
-    cells = svd.reconstruct(r, list(range(20)), select.top_columns(leverage.leverage(r.V), 5))
+    cells = svd.reconstruct(r, None, select.top_columns(leverage.leverage(r.V), 5))
     return cells.join(a.coords.select("row_id", "col_id", F.col("value").alias("own")), ["row_id", "col_id"], "left").select("row_id", "col_id", "value", F.coalesce("own", F.lit(0.0)).alias("own"))
 
 

@@ -198,6 +198,16 @@ def test_dense_reference(a, counts):
     assert measures.subspace_gap(v, svd.exact_svd(a, 2).V) < 1e-6
     assert dense(a)[1].sum() == counts.sum()
 
+
+def test_reconstruct_all_cells(a, counts):
+    r = svd.exact_svd(a, 3)
+    u, s, v = np.linalg.svd(counts, full_matrices=False)
+    want = (u[:, :3] * s[:3]) @ v[:3]
+    got = {(x.row_id, x.col_id): x.value for x in svd.reconstruct(r).collect()}
+    assert set(got) == {(i, j) for i in range(counts.shape[0]) if counts[i].any() for j in range(counts.shape[1])}
+    assert all(abs(x - want[k]) < 1e-8 for k, x in got.items())
+
+
 def test_every_strategy_on_more_than_5000_rows(spark, monkeypatch):
     from tallspan.plans import catalogue
 
