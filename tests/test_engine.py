@@ -215,3 +215,8 @@ def test_every_strategy_on_more_than_5000_rows(spark, monkeypatch):
     monkeypatch.setattr(workloads, "part_supplier", lambda *_: MatrixHandle(m, None, 3))
     got = {r.strategy: r.largest for r in catalogue._strategies(spark, "").collect()}
     assert got == dict.fromkeys(("gram", "chunked", "tree", "rowwise_mapreduce", "relational"), 0.0)
+
+
+def test_right_product_knows_its_strategies(a):
+    with pytest.raises(ValueError):
+        products.right_product(a, np.ones((12, 2)), "chunked")
