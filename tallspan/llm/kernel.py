@@ -38,6 +38,14 @@ def release() -> None:
         pass
 
 
+def unused(df, name: str) -> str:
+    """A column name that df does not have, in any case of letters."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def text_slabs(batches, text_col: str = "text", slab_bytes: int = SLAB_BYTES) -> Iterator[tuple[pa.RecordBatch, np.ndarray, np.ndarray]]:
     """(rows, bytes, document offsets) of bounded size; a null text is empty."""
     release()

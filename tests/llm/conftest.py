@@ -24,7 +24,7 @@ def make_docs():
     out += ["Released under the MIT License. CC BY-NC 4.0", "GNU  General-Public License and gnu general public license", "İstanbul É漢字 🙂 mit License", "Ünï apache licenſe"]
     out += [out[3], out[3], out[70]]
     rows = [(i * 3 - 30, t, None if i % 7 == 0 else "en", "hot" if i % 3 else None, len(t or ""), "k", i, 0.5, "w") for i, t in enumerate(out)]
-    rows += [rows[5], rows[5], (None, out[4], None, None, None, None, None, None, None)]
+    rows += [rows[5], rows[5], (rows[1][0], out[61], *rows[1][2:]), (rows[61][0], out[75], *rows[61][2:]), (None, out[4], None, None, None, None, None, None, None)]
     return rows
 
 

@@ -373,13 +373,12 @@ def brute_groups(rows):
     return {i: find(i) for i in ids}
 
 
-@pytest.mark.parametrize("rounds, block", [(3, 1024), (0, 8)])
-def test_near_duplicates(docs, empty, monkeypatch, rounds, block):
-    monkeypatch.setattr(neardup, "ROUNDS", rounds)
-    monkeypatch.setattr(neardup, "BLOCK", block)
-    if rounds == 0:  # all links come from comparing lists in full
-        monkeypatch.setattr(neardup, "ROUNDS", 1)
-        monkeypatch.setattr(neardup, "_relabelled", lambda labels, links: labels)
+@pytest.mark.parametrize("by_blocks", [False, True])
+def test_near_duplicates(docs, empty, monkeypatch, by_blocks):
+    if by_blocks:  # links of lists of more than two come from comparing them in full
+        monkeypatch.setattr(neardup, "BLOCK", 8)
+        monkeypatch.setattr(neardup, "WORTH", 0)
+        monkeypatch.setattr(neardup, "_relabelled", lambda labels, links, pivots: labels)
     got = neardup.near_groups(docs).collect()
     want = brute_groups(rows_of(docs))
     assert len(got) == docs.count()
@@ -389,6 +388,49 @@ def test_near_duplicates(docs, empty, monkeypatch, rounds, block):
     assert kept.columns == docs.columns and {r.doc_id for r in kept.collect()} == {*want.values(), None}
 
 
+def test_near_duplicates_of_ids_with_several_texts(spark):
+    a, b = (" ".join(f"{x}{k}" for k in range(60)) for x in "ab")
+    rows = [(1, a), (1, b), (3, b + " more"), (5, a + " more"), (5, a + " more"), (7, "quite other words than any of these"), (None, a)]
+    got = neardup.near_groups(spark.createDataFrame(rows, "doc_id long, text string").repartition(3)).collect()
+    assert sorted((r.doc_id or 0, r.component_id or 0) for r in got) == [(0, 0), (1, 1), (1, 1), (3, 1), (5, 1), (5, 1), (7, 7)]
+
+
+def test_lists_of_a_common_passage_stay_short(spark):
+    """Texts that share one passage meet under rarer names: what is made grows with the texts, not with their pairs."""
+    r = random.Random(12)
+    shared = [f"s{k}" for k in range(20)]
+    texts = [" ".join(shared + [f"t{i}x{k}" for k in range(60)]) for i in range(300)]
+    # and near copies of one text, with edits of their own
+    base = [f"b{k}" for k in range(200)]
+    for i in range(300):
+        w = base.copy()
+        for j in range(r.randrange(6)):
+            w[r.randrange(200)] = f"e{i}x{j}"
+        texts.append(" ".join(w))
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4)
+    got = {x.doc_id: x.component_id for x in neardup.near_groups(df).collect()}
+    assert got == brute_groups(list(enumerate(texts)))
+    own = neardup.sketches(df)
+    keyed = neardup._keyed(own.withColumnRenamed("doc_id", "id"), neardup.Rule(85))
+    assert keyed.where("id < 300").count() < 10 and keyed.where("id >= 300 and size(keys) between 1 and 15").count() > 250
+
+
+def test_recall_of_sketches():
+    """Of pairs at just the least similarity none of 20,000 has too few names in common (the stated chance is 3e-7)."""
+    rng = np.random.default_rng(5)
+    for percent, n, both in ((85, 185, 170), (80, 180, 160)):
+        rule, missed = neardup.Rule(percent), 0
+        assert 100 * both == percent * (2 * n - both) or 100 * both >= percent * (2 * n - both)
+        for _ in range(20_000):
+            u = np.sort(rng.choice(1 << 40, 2 * n - both, replace=False))
+            only = rng.permutation(len(u))[: 2 * (n - both)]
+            in_x, in_y = np.ones(len(u), bool), np.ones(len(u), bool)
+            in_x[only[: n - both]], in_y[only[n - both :]] = False, False
+            x, y = u[in_x][:24], u[in_y][:24]
+            missed += len(np.intersect1d(x, y, assume_unique=True)) < rule.shared
+        assert missed == 0
+
+
 def test_near_duplicates_by_percent(spark):
     r = random.Random(11)
     rows, want = [], {50: set(), 80: set(), 85: set()}
@@ -411,13 +453,19 @@ def test_near_duplicates_by_percent(spark):
     assert {x.doc_id for x in stage.collect()} == set(range(240)) - want[80]
 
 
-def test_near_duplicate_rule():
-    assert (neardup.Rule(85).keys, neardup.Rule(80).keys) == (8, 10)
+def test_near_duplicate_rule(spark):
+    assert (neardup.Rule(85).shared, neardup.Rule(80).shared, neardup.Rule(100).shared, neardup.Rule(1).shared) == (10, 8, 24, 1)
     for p in (50, 80, 85, 95):
         rule = neardup.Rule(p)
         chance = [sum(math.comb(24, k) * (p / 100) ** k * (1 - p / 100) ** (24 - k) for k in range(n)) for n in (rule.shared, rule.shared + 1)]
         assert chance[0] <= 3e-7 < chance[1]
-        assert (1 - p / 100) ** rule.keys <= 3e-7 or rule.keys == 24
+        # keys: two sketches with that many names in common have one among their rarest of so many
+        sizes = spark.range(1, 200).selectExpr("id n", f"{rule.keys} k", f"{rule.band} b").collect()
+        band = {r.n: r.b for r in sizes}
+        for r in sizes:
+            partners = [m for m in range(1, 200) if 100 * min(m, r.n) >= p * max(m, r.n)]
+            least = min((rule.shared if max(m, r.n) >= 24 else math.ceil(p * max(m, r.n) / 100)) for m in partners)
+            assert r.k >= min(24, r.n) - least + 1 and all(abs(band[m] - r.b) <= 1 for m in partners)
 
 
 # licences
