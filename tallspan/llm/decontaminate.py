@@ -9,7 +9,8 @@ removal spans.
 
 Defined results: a null text has no words; benchmark rows whose id or text is null
 are left out; equal item ids count once; a document without words or a benchmark
-without rows gives no hits; other columns of either table are ignored.
+without rows gives no hits; every row of documents is judged alone, whatever its id;
+an empty table gives no rows; other columns of either table are ignored.
 """
 
 from __future__ import annotations
@@ -20,9 +21,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.types import ArrayType, LongType, StructField, StructType
+from pyspark.sql.types import ArrayType, LongType, StringType, StructField, StructType
 
-from .kernel import ALNUM_WORD, LOWER, text_slabs, words
+from .kernel import ALNUM_WORD, LOWER, text_slabs, unused, window_starts, windows, words
 
 #: Words of a window.
 WINDOW = 10
@@ -30,7 +31,6 @@ WINDOW = 10
 BLOCK_BYTES = 16 << 20
 #: Every so many text positions keep their suffix-array entry.
 SAMPLE = 8
-SPANS = "doc_id long, n_words long, spans array<struct<start:long,stop:long>>, items array<string>"
 
 
 class WaveletMatrix:
@@ -124,27 +124,30 @@ class FMIndex:
 
 
 def test_windows(items: list[tuple[str, str]], window: int = WINDOW) -> dict:
-    """Vocabulary, distinct windows and the items of each, of one block of the benchmark."""
-    ids: list[str] = []
-    rows: list[np.ndarray] = []
-    for item, text in items:
-        data = LOWER[np.frombuffer(text.encode(), np.uint8)] if text else np.zeros(0, np.uint8)
-        _, _, names, _ = words(data, np.array([0, len(data)]), ALNUM_WORD)
-        if len(names):
-            ids.append(item)
-            rows.append(names)
-    vocabulary = np.unique(np.concatenate(rows)) if rows else np.zeros(0, np.uint64)
-    owners: dict[tuple[int, ...], set[int]] = {}
-    for i, names in enumerate(rows):
-        seq = (np.searchsorted(vocabulary, names) + 1).tolist()
-        for at in range(max(1, len(seq) - window + 1)):
-            owners.setdefault(tuple(seq[at : at + window]), set()).add(i)
-    matrix = np.zeros((len(owners), window), np.int64)
-    sizes = np.zeros(len(owners), np.int64)
-    for j, w in enumerate(owners):
-        matrix[j, window - len(w) :] = w
-        sizes[j] = len(w)
-    return {"vocabulary": vocabulary, "ids": ids, "patterns": matrix, "sizes": sizes, "owners": [sorted(x) for x in owners.values()]}
+    """The distinct windows of items as symbols of their own vocabulary, and the items of each."""
+    ids = [item for item, _ in items]
+    raw = [text.encode() for _, text in items]
+    data = LOWER[np.frombuffer(b"".join(raw), np.uint8)]
+    _, _, names, of_item = words(data, np.concatenate(([0], np.cumsum([len(x) for x in raw], dtype=np.int64))), ALNUM_WORD)
+    vocabulary = np.unique(names)
+    symbol = np.searchsorted(vocabulary, names) + 1
+    start = np.flatnonzero(window_starts(of_item, window)) if len(names) else np.zeros(0, np.int64)
+    key, size = windows(names, window)[start], np.full(len(start), window)
+    # an item of fewer words is one window
+    short = [(a, b) for a, b in zip(of_item[:-1].tolist(), of_item[1:].tolist()) if 0 < b - a < window]
+    start = np.concatenate((start, np.array([a for a, _ in short], np.int64)))
+    size = np.concatenate((size, np.array([b - a for a, b in short], np.int64)))
+    key = np.concatenate([key, *(windows(names[a:b], b - a) for a, b in short)])
+    item = np.searchsorted(of_item, start, side="right") - 1
+    order = np.lexsort((item, key))
+    first = np.flatnonzero(np.concatenate(([True], key[order][1:] != key[order][:-1]))) if len(order) else np.zeros(0, np.int64)
+    at, size = start[order[first]], size[order[first]]
+    matrix = np.zeros((len(first), window), np.int64)
+    for j in range(window):
+        own = size > j
+        matrix[own, window - 1 - j] = symbol[at[own] + size[own] - 1 - j]
+    owners = [sorted(set(x.tolist())) for x in np.split(item[order], first[1:])] if len(first) else []
+    return {"vocabulary": vocabulary, "ids": ids, "patterns": matrix, "sizes": size, "owners": owners}
 
 
 def scan_slab(tests: dict, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, list[list[tuple[int, int]]], list[list[str]], tuple]:
@@ -219,41 +222,6 @@ def benchmark_blocks(benchmark: DataFrame, block_bytes: int = BLOCK_BYTES) -> It
         yield block
 
 
-def contamination(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, block_bytes: int = BLOCK_BYTES) -> DataFrame:
-    """Removal spans (in words, end exclusive) and items of each document; one row for each row of docs."""
-    spark = docs.sparkSession
-    plain = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    found = None
-    blocks = 0
-    for block in benchmark_blocks(benchmark, block_bytes):
-        one = plain.mapInArrow(_scanner(spark, test_windows(block, window)), SPANS)
-        blocks += 1
-        found = one if found is None else found.unionByName(one)
-    if found is None:
-        return plain.mapInArrow(_scanner(spark, test_windows([], window)), SPANS)
-    return found if blocks == 1 else _merged(found, blocks)
-
-
-def _merged(found: DataFrame, blocks: int) -> DataFrame:
-    """Unites the blocks' results of a document; rows that repeat an id stay apart only by their number."""
-    both = found.groupBy("doc_id").agg(F.max("n_words").alias("n_words"), (F.count("*") / blocks).cast("int").alias("times"), F.array_sort(F.flatten(F.collect_list("spans"))).alias("s"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items"))
-    joined = F.expr(
-        "aggregate(s, cast(array() as array<struct<start:long,stop:long>>), (a, x) -> if(size(a) = 0 or element_at(a, -1).stop < x.start, concat(a, array(x)), concat(slice(a, 1, size(a) - 1), array(named_struct('start', element_at(a, -1).start, 'stop', greatest(element_at(a, -1).stop, x.stop))))))"
-    )
-    return both.select("doc_id", "n_words", joined.alias("spans"), "items", F.explode(F.expr("sequence(1, times)")).alias("_t")).drop("_t")
-
-
-def _scanner(spark: SparkSession, tests: dict):
-    shared = spark.sparkContext.broadcast(tests)
-
-    def scan(batches):
-        for rows, data, offsets in text_slabs(batches):
-            n, spans, items, _ = scan_slab(shared.value, data, offsets)
-            yield pa.record_batch([rows.column("doc_id"), pa.array(n, pa.int64()), pa.array([[{"start": a, "stop": b} for a, b in s] for s in spans], pa.list_(pa.struct([("start", pa.int64()), ("stop", pa.int64())]))), pa.array(items, pa.list_(pa.string()))], names=["doc_id", "n_words", "spans", "items"])
-
-    return scan
-
-
 def _united(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
     """Spans in order, those that overlap or touch as one."""
     out: list[tuple[int, int]] = []
@@ -265,30 +233,33 @@ def _united(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
     return out
 
 
-def decontaminated(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, block_bytes: int = BLOCK_BYTES) -> DataFrame:
-    """docs with the words of every removal span, and what stands between them, cut from the texts; all columns and rows stay.
+_SPAN = pa.struct([("start", pa.int64()), ("stop", pa.int64())])
+_FOUND = StructType([StructField("spans", ArrayType(StructType([StructField("start", LongType()), StructField("stop", LongType())]))), StructField("items", ArrayType(StringType())), StructField("n_words", LongType())])
 
-    Every block of the benchmark is looked for in the text as it came, and the spans of all are cut at once.
-    A text without hits is unchanged; n_chars follows where there is such a column.
+
+def found(docs: DataFrame, benchmark: DataFrame, window: int, block_bytes: int, name: str, cut: bool = False) -> DataFrame:
+    """docs and a column of that name: spans, items and n_words. With cut, the words of spans are cut from the texts.
+
+    A row goes through the blocks of the benchmark one after another and takes along what they
+    find; every block is looked for in the text as it came, so results do not depend on blocks.
     """
     spark = docs.sparkSession
-    text_at, columns = docs.columns.index("text"), len(docs.columns)
-    earlier = StructField("_spans", ArrayType(ArrayType(LongType())))
+    columns, text_at = docs.columns, docs.columns.index("text")
+    schema = StructType([*docs.schema.fields, StructField(name, _FOUND)])
 
-    def scanner(tests, last):
+    def scanner(tests, first, last):
         shared = spark.sparkContext.broadcast(tests)
 
         def scan(batches):
             for rows, data, offsets in text_slabs(batches):
-                _, spans, _, (starts, ends, of_doc) = scan_slab(shared.value, data, offsets)
-                if rows.num_columns > columns:  # what earlier blocks found
-                    spans = [_united([*s, *map(tuple, e)]) for s, e in zip(spans, rows.column(columns).to_pylist())]
-                    rows = rows.select(rows.schema.names[:columns])
-                if not last:
-                    yield pa.record_batch([*rows.columns, pa.array([[list(x) for x in s] for s in spans], pa.list_(pa.list_(pa.int64())))], names=[*rows.schema.names, "_spans"])
-                    continue
-                if any(spans):
-                    texts = rows.column(text_at).to_pylist()
+                n, spans, items, (starts, ends, of_doc) = scan_slab(shared.value, data, offsets)
+                if not first:  # what earlier blocks found
+                    before = rows.column(len(columns)).to_pylist()
+                    spans = [_united([*s, *((x["start"], x["stop"]) for x in e["spans"])]) for s, e in zip(spans, before)]
+                    items = [sorted({*i, *e["items"]}) for i, e in zip(items, before)]
+                own = list(rows.columns[: len(columns)])
+                if cut and last and any(spans):
+                    texts = own[text_at].to_pylist()
                     for d, s in enumerate(spans):
                         if s:
                             raw = data[offsets[d] : offsets[d + 1]].tobytes()
@@ -297,19 +268,36 @@ def decontaminated(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW,
                                 kept.append(raw[at : int(starts[of_doc[d] + a] - offsets[d])])
                                 at = int(ends[of_doc[d] + b - 1] - offsets[d])
                             texts[d] = b"".join([*kept, raw[at:]]).decode()
-                    rows = rows.set_column(text_at, rows.schema.field(text_at), pa.array(texts, rows.schema.field(text_at).type))
-                yield rows
+                    own[text_at] = pa.array(texts, own[text_at].type)
+                told = pa.StructArray.from_arrays([pa.array([[{"start": a, "stop": b} for a, b in s] for s in spans], pa.list_(_SPAN)), pa.array(items, pa.list_(pa.string())), pa.array(n, pa.int64())], names=["spans", "items", "n_words"])
+                yield pa.record_batch([*own, told], names=[*columns, name])
 
         return scan
 
-    schema, waiting = docs.schema, None
+    waiting, first = None, True
     for block in benchmark_blocks(benchmark, block_bytes):
         if waiting is not None:
-            docs = docs.mapInArrow(scanner(waiting, False), StructType([*schema.fields, earlier]))
+            docs, first = docs.mapInArrow(scanner(waiting, first, False), schema), False
         waiting = test_windows(block, window)
-    if waiting is not None:
-        docs = docs.mapInArrow(scanner(waiting, True), schema)
-    return docs.withColumn("n_chars", F.length("text").cast("long")) if "n_chars" in docs.columns else docs
+    return docs.mapInArrow(scanner(waiting or test_windows([], window), first, True), schema)
+
+
+def contamination(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, block_bytes: int = BLOCK_BYTES) -> DataFrame:
+    """Removal spans (in words, end exclusive) and items of each document; one row for each row of docs."""
+    plain = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    return found(plain, benchmark, window, block_bytes, "found").select("doc_id", "found.n_words", "found.spans", "found.items")
+
+
+def decontaminated(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, block_bytes: int = BLOCK_BYTES) -> DataFrame:
+    """docs with the words of every removal span, and what stands between them, cut from the texts; all columns and rows stay.
+
+    A text without hits is unchanged; n_chars follows where there is such a column.
+    """
+    name = unused(docs, "found")
+    cut = found(docs, benchmark, window, block_bytes, name, cut=True)
+    if "n_chars" in docs.columns:
+        cut = cut.withColumn("n_chars", F.when(F.size(f"{name}.spans") > 0, F.length("text")).otherwise(F.col("n_chars")).cast(docs.schema["n_chars"].dataType))
+    return cut.select(*docs.columns)
 
 
 def op2_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -130,13 +130,12 @@ def test_decontamination(spark, docs, empty, block):
     items = [(1, texts[0][20:200]), (2, "MIT license"), (3, ""), (4, None), (5, texts[7]), (6, texts[0][20:200]), (None, "ha ha"), (7, "ha " * 12)]
     bench = spark.createDataFrame(items, "item_id long, text string").withColumn("spans", F.lit(1))
     real = [(i, t) for i, t in items if i is not None and t is not None]
-    got = decontaminate.contamination(docs.dropDuplicates(["doc_id"]), bench, block_bytes=block).collect()
-    want = {i: brute_hits(t, real) for i, t in rows_of(docs)}
-    assert len(got) == docs.dropDuplicates(["doc_id"]).count()
-    for r in got:
-        n, hit, found = want[r.doc_id]
-        assert (r.n_words, r["items"]) == (n, found)
-        assert {k for s in r.spans for k in range(s.start, s.stop)} == hit
+    got = decontaminate.contamination(docs, bench, block_bytes=block).collect()
+    want = Counter()
+    for i, t in rows_of(docs):
+        n, hit, found = brute_hits(t, real)
+        want[(i, n, tuple(sorted(hit)), tuple(found))] += 1
+    assert want == Counter((r.doc_id, r.n_words, tuple(sorted(k for s in r.spans for k in range(s.start, s.stop))), tuple(r["items"])) for r in got)
     assert decontaminate.contamination(empty, bench).count() == 0
     assert {r.n_words > 0 and len(r.spans) for r in decontaminate.contamination(docs, bench.limit(0)).collect()} <= {0, False}
     clean = decontaminate.decontaminated(docs, bench, window=10)
