@@ -1,14 +1,16 @@
 """Token counts that follow edits.
 
 A document is its pre-tokens, held as leaves of a segment tree that sums characters and
-tokens. An edit is found by its character offset through those sums. Matching restarts at
+tokens. A tokenizer's added tokens are cut out of the text before its pattern is matched,
+and are pre-tokens of their own. An edit is found by its character offset through those sums. Matching restarts at
 the last pre-token that the edit, or what the pattern looks ahead at, can reach, and ends
 at the first border behind the edit that was a border before; only the pre-tokens between
 are encoded again, and only the sums above them change.
 
 Defined results: a null or empty text has no tokens; null edits are none; an edit outside
 the text is moved to its nearest end; edits apply in their order, each on the result of
-the one before; an empty table gives no rows; rows that repeat an id are counted each.
+the one before; an empty table gives no rows; rows that repeat an id are counted each;
+texts of any length are held whole, one at a time; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -21,7 +23,7 @@ from pyspark.sql import functions as F
 from .kernel import text_slabs
 from .packing import Encoder, tokenizer_path
 
-#: Characters beyond its end that the pattern can look at before it settles a pre-token.
+#: Characters beyond its end that the pattern can look at before it settles a pre-token; an added token reaches further by its length.
 AHEAD = 3
 #: Pre-tokens whose counts a worker keeps.
 KEPT = 600_000
@@ -36,6 +38,16 @@ class Counter(dict):
         super().__init__()
         self.encoder = Encoder(path)
         self.pattern = regex.compile(_tokenizer_assets.PATTERN)
+        added = sorted(self.encoder.added, key=len, reverse=True)
+        self.added = regex.compile("(" + "|".join(map(regex.escape, added)) + ")") if added else None
+        self.ahead = AHEAD + max(map(len, added), default=0)
+
+    def pre_tokens(self, text: str) -> list[str]:
+        """The pre-tokens of a text, in order; together they are the text."""
+        if self.added is None or not self.added.search(text):
+            return self.pattern.findall(text)
+        parts = self.added.split(text)
+        return [t for k, x in enumerate(parts) for t in ([x] if k % 2 else self.pattern.findall(x))]
 
     def __missing__(self, token: str) -> int:
         n = len(self.encoder.ids(token)) // 4
@@ -50,7 +62,7 @@ class EditableText:
 
     def __init__(self, text: str, counter: Counter):
         self.counter = counter
-        self._build(counter.pattern.findall(text))
+        self._build(counter.pre_tokens(text))
         self.encoded = 0
 
     def _build(self, tokens: list[str]) -> None:
@@ -103,11 +115,11 @@ class EditableText:
         start = min(max(start, 0), n)
         stop = min(max(stop, start), n)
         if not n:
-            self._build(self.counter.pattern.findall(put))
+            self._build(self.counter.pre_tokens(put))
             self.encoded += len(self.leaves)
             return self.n_tokens
-        # pre-tokens that end AHEAD characters before the edit cannot change
-        first, at = self._leaf_at(min(max(0, start - AHEAD), n - 1))
+        # pre-tokens that end so far before the edit cannot change
+        first, at = self._leaf_at(min(max(0, start - self.counter.ahead), n - 1))
         last, old, old_ends = first, "", []
         more = 1
         while True:
@@ -122,11 +134,11 @@ class EditableText:
             borders = {e + moved for e in old_ends if at + e >= stop}
             fixed = max(0, start - at) + len(put)
             tokens, ends, met = [], 0, None
-            for m in self.counter.pattern.finditer(fresh + self._peek(last)):
-                if m.end() > len(fresh):
+            for t in self.counter.pre_tokens(fresh + self._peek(last)):
+                if ends + len(t) > len(fresh):
                     break
-                tokens.append(m[0])
-                ends = m.end()
+                tokens.append(t)
+                ends += len(t)
                 if ends >= fixed and ends in borders:
                     met = ends
                     break
@@ -144,10 +156,10 @@ class EditableText:
 
     def _peek(self, leaf: int) -> str:
         out = ""
-        while leaf < len(self.leaves) and len(out) < AHEAD:
+        while leaf < len(self.leaves) and len(out) < self.counter.ahead:
             out += "".join(self.leaves[leaf])
             leaf += 1
-        return out[:AHEAD]
+        return out[: self.counter.ahead]
 
 
 def edited_counts(docs: DataFrame, path: str | None = None) -> DataFrame:
