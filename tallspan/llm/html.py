@@ -1,13 +1,19 @@
 """Main text of web pages as the maximum-scoring subsequence of their tokens.
 
 A page is a sequence of words and tags. Words score by the elements around them, tags
-by their name; both weights are log-odds learned from labelled pages. One linear scan
-finds the contiguous region with the highest sum; within it, words whose own weight is
-negative (adverts, comments, menus inside an article) are left out.
+by their name; both weights are log-odds learned from labelled pages. An element's weight
+is the sum of those of its tag and of the parts of its class, id and role names, so that
+no single part decides it; a name that only states a layout (has-sidebar) says nothing.
+One linear scan finds the contiguous region with the highest sum; within it, words whose
+own weight is negative (adverts, comments, menus inside an article) are left out. Content
+counts by its words; a text of boilerplate, which may stand within an article at any
+length, counts as one tag does.
 
 Defined results: a null, empty or wordless page gives an empty text; scripts, styles,
 templates, comments and declarations are no tokens; a tag, comment or script that the
-page never closes reaches to its end; every row of pages gives one row.
+page never closes reaches to its end; of regions with one sum the first is taken; every
+row of pages gives one row, repeated rows too; an empty table gives no rows; pages of any
+length are read whole; other columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -33,15 +39,27 @@ INLINE = {"a", "abbr", "acronym", "b", "bdi", "bdo", "big", "cite", "code", "dat
 _SELF_CLOSING = {"p", "li", "dt", "dd", "tr", "td", "th", "option"}
 _TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:\"[^\"]*\"|'[^']*'|[^'\">])*+)(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*)([^>]*)(?:>|\Z)|[^<]+|<", re.S)
 _ATTR = re.compile(r"\b(?:class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.I)
-_HINT = re.compile(r"[A-Za-z]+")
+_PART = re.compile(r"[A-Z]?[a-z]+|[A-Z]+(?![a-z])")
 #: Weight of a word that no learned element surrounds.
 BARE = 0.3
-#: What a text of boilerplate costs at most: more content than that behind it is still reached.
-BRIDGE = 2.0
+#: Score of a text of boilerplate.
+BOILERPLATE = -2.0
+#: Parts of names that state how something is laid out, not what it is.
+STATES = {"has", "is", "with", "no", "without", "show", "hide", "enabled", "disabled", "active", "open", "closed", "supports", "js"}
+
+
+def _parts(names: str) -> set[str]:
+    """The parts of class, id and role names, but for names that state a layout."""
+    out: set[str] = set()
+    for name in names.split():
+        parts = {"." + x.lower() for x in _PART.findall(name)}
+        if not any(x[1:] in STATES for x in parts):
+            out |= parts
+    return out
 
 
 def tokens(page: str):
-    """('text', text, hints) and ('tag', name, block?) of a page; hints are the names around a text."""
+    """('text', text, elements) and ('tag', name, block?) of a page; elements are those around a text, each a set of its names."""
     stack: list[tuple[str, frozenset]] = []
     around: frozenset = frozenset()
     at, n = 0, len(page)
@@ -80,11 +98,13 @@ def tokens(page: str):
                     break
                 if stack[j][0] not in INLINE:
                     break
-        hints = {"article header" if name == "header" and "article" in around else name}
+        hints = {name}
         if extra:
             for g in _ATTR.findall(extra):
-                hints.update("." + h.lower() for h in _HINT.findall(g[0] or g[1] or g[2]))
-        around = around | hints
+                hints |= _parts(g[0] or g[1] or g[2])
+        if any(x[0] == "article" for x in stack):  # an article's own header
+            hints = {"article " + h if h in ("header", ".header") else h for h in hints}
+        around = around | {frozenset(hints)}
         stack.append((name, around))
 
 
@@ -98,10 +118,10 @@ class Weights:
     def word(self, around: frozenset) -> float:
         w = self._of.get(around)
         if w is None:
-            known = [self.hints[h] for h in around if h in self.hints]
-            low, high = min(known, default=0.0), max(known, default=0.0)
-            # the strongest sign of boilerplate goes before any sign of content
-            w = low if low <= -1.0 else BARE + high + low
+            own = [sum(self.hints.get(h, 0.0) for h in element) for element in around]
+            low, high = min(own, default=0.0), max(own, default=0.0)
+            # an element of boilerplate goes before any sign of content around it
+            w = low if low <= -1.0 else BARE + max(high, 0.0) + min(low, 0.0)
             self._of[around] = w = max(-3.0, min(3.0, w))
         return w
 
@@ -121,7 +141,7 @@ def learn(pages: list[tuple[str, set[str]]]) -> Weights:
             if kind == "text":
                 for w in value.split():
                     last = w in content
-                    (inside if last else outside).update(extra)
+                    (inside if last else outside).update(set().union(*extra))
             else:
                 (tag_in if last else tag_out)[value] += 1
     hints = {h: math.log((inside[h] + 0.5) / (outside[h] + 0.5)) for h in {*inside, *outside} - {"html", "body", "div", "span"}}
@@ -134,8 +154,8 @@ def extract(page: str, weights: Weights) -> str:
     items: list[tuple[float, float, str | None, bool]] = []  # score, weight a word, text, block break
     for kind, value, extra in tokens(page):
         if kind == "text":
-            w = weights.word(extra)
-            items.append((max(w * len(value.split()), -BRIDGE), w, value, False))
+            w, n = weights.word(extra), len(value.split())
+            items.append((w * n if w > 0 else BOILERPLATE, w, value, False))
         else:
             items.append((weights.tag(value), 0.0, None, extra))
     best, best_from, best_to, total, start = 0.0, 0, 0, 0.0, 0
@@ -190,7 +210,7 @@ def labelled_pages() -> list[tuple[str, set[str]]]:
     good = "content article post entry story text main body page".split()
     pages = []
     for k, n in enumerate([*good, "", ""]):
-        wrap = ("<article><header><h1>{C}</h1></header>", "</article>") if not n and k % 2 else ("<main><article>", "</article></main>") if not n else (f"<div id='{n}'>", "</div>")
+        wrap = ("<article><header><h1>{C}</h1></header><div class='header'><p>{C}</p></div>", "</article>") if not n and k % 2 else ("<main><article>", "</article></main>") if not n else (f"<div id='{n}'>", "</div>")
         around = outer[k :: 11]
         pages.append(_sample("<html><body>" + menu + "".join(around[::2]) + wrap[0] + body + "".join(outer[(k + 5) % 11 :: 23]) + body + wrap[1] + "".join(around[1::2]) + "</body></html>", content, other))
         pages.append(_sample("<html><body>" + menu + outer[k % len(outer)] + wrap[0] + body + wrap[1] + "<footer>{O}{O}</footer></body></html>", content, other))
