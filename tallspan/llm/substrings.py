@@ -35,7 +35,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StringType, StructField, StructType
 
-from .kernel import SPACED_WORD, mix, text_slabs, window_starts, windows, words
+from .kernel import SPACED_WORD, mix, text_slabs, unused, window_starts, windows, words
 
 #: Words of a window.
 WINDOW = 13
@@ -152,12 +152,12 @@ def _groups(docs: np.ndarray, names: np.ndarray) -> tuple[np.ndarray, np.ndarray
     return order, first, group, docs[order][first][group]
 
 
-def _key_entries(buckets: int):
+def _key_entries(buckets: int, doc_at: int):
     """Documents to entries: kind 0 asks whether a key is shared; kind 1 says that it is, for the row's document."""
 
     def run(batches):
         for rows, data, offsets in text_slabs(batches):
-            ids = rows.column(rows.schema.get_field_index("_doc")).to_numpy(zero_copy_only=False)
+            ids = rows.column(doc_at).to_numpy(zero_copy_only=False)
             _, _, names, of_doc = words(data, offsets, SPACED_WORD)
             at, keys = window_keys(names, of_doc)
             if not len(at):
@@ -192,19 +192,19 @@ def _shared_keys(table: pa.Table) -> tuple[np.ndarray, np.ndarray]:
     return np.concatenate((docs[told], d)), np.concatenate((names[told], n))
 
 
-def _window_entries(buckets: int):
+def _window_entries(buckets: int, doc_at: int):
     """Documents with shared keys to entries: kind 0 asks for the least id of a window; kind 1 says that the row's document is not it."""
 
     def run(batches):
         for rows, data, offsets in text_slabs(batches):
-            ids = rows.column(rows.schema.get_field_index("_doc")).to_numpy(zero_copy_only=False)
+            ids = rows.column(doc_at).to_numpy(zero_copy_only=False)
             _, _, names, of_doc = words(data, offsets, SPACED_WORD)
             at, keys = window_keys(names, of_doc)
             if not len(at):
                 continue
             row = np.searchsorted(of_doc, at, side="right") - 1
             key = _names48(keys)
-            parts = [np.frombuffer(x or b"", "<u8") for x in rows.column(rows.schema.get_field_index("_names")).to_pylist()]
+            parts = [np.frombuffer(x or b"", "<u8") for x in rows.column(rows.num_columns - 1).to_pylist()]
             told = np.concatenate(parts)
             told_row = np.repeat(np.arange(len(parts)), [len(x) for x in parts])
             salt = lambda r, k: mix(k + r.astype(U64) * U64(0xE7037ED1A0B428DB))
@@ -243,12 +243,12 @@ def _per_doc(entries: DataFrame, settle, parts: int) -> DataFrame:
     return entries.groupBy("bucket").applyInArrow(told, _TOLD).groupBy("part").applyInArrow(_by_doc, "_id long, _names binary")
 
 
-def _cutter(text_at: int, kept_as_is: bool):
+def _cutter(text_at: int, kept_as_is: bool, names: list[str]):
     def run(batches):
         for rows, data, offsets in text_slabs(batches):
-            told = rows.column(rows.schema.get_field_index("_names")).to_pylist()
-            _, _, names, of_doc = words(data, offsets, SPACED_WORD)
-            name = windows(names, WINDOW)
+            told = rows.column(rows.num_columns - 1).to_pylist()
+            _, _, word, of_doc = words(data, offsets, SPACED_WORD)
+            name = windows(word, WINDOW)
             column = rows.column(text_at)
             raw, n_removed, kept = data.tobytes(), [], []
             for i, own in enumerate(told):
@@ -267,38 +267,45 @@ def _cutter(text_at: int, kept_as_is: bool):
                 else:
                     kept.append(column[i].as_py())
                 n_removed.append(gone)
-            yield pa.record_batch([*(c for j, c in enumerate(rows.columns[:-1]) if j != text_at), pa.array(kept, pa.string()), pa.array(np.diff(of_doc), pa.int64()), pa.array(n_removed, pa.int64())], names=[*(x for j, x in enumerate(rows.schema.names[:-1]) if j != text_at), "_kept", "_n_words", "_n_removed"])
+            yield pa.record_batch([*(c for j, c in enumerate(rows.columns[:-1]) if j != text_at), pa.array(kept, pa.string()), pa.array(np.diff(of_doc), pa.int64()), pa.array(n_removed, pa.int64())], names=[*(x for j, x in enumerate(rows.schema.names[:-1]) if j != text_at), *names])
 
     return run
 
 
-def repeats_removed(docs: DataFrame, kept_as_is: bool = False) -> DataFrame:
-    """docs without its text, and `_kept` (the words that stay, joined by one space), `_n_words` and `_n_removed`.
+#: What repeats_removed returns: the words that stay, joined by one space, and counts of all and of the removed words.
+RESULT = ("_kept", "_n_words", "_n_removed")
+
+
+def repeats_removed(docs: DataFrame, kept_as_is: bool = False, result: tuple[str, str, str] = RESULT) -> DataFrame:
+    """docs without its text, and the words that stay and both counts under the names in result.
 
-    With kept_as_is a text that loses nothing stays as it was. Columns of these names in docs are replaced.
+    With kept_as_is a text that loses nothing stays as it was. The names must not be among docs' columns.
     """
     spark = docs.sparkSession
-    docs = docs.drop("_kept", "_n_words", "_n_removed", "_id", "_names", "_doc")
+    if clash := {c.lower() for c in docs.columns} & set(result):
+        raise ValueError(f"columns {sorted(clash)} are taken; give other names")
+    doc, own, told = (unused(docs, x) for x in ("_doc", "_id", "_names"))
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
     # a cast to the type it has would leave a trace in one of two plans of the documents, which then share no exchange
     typed = docs if dict(docs.dtypes)["text"] == "string" else docs.withColumn("text", F.col("text").cast("string"))
-    typed = typed.withColumn("_doc", F.col("doc_id").cast("long"))
-    known = typed.where("_doc is not null")
-    keys = _per_doc(known.select("_doc", "text").mapInArrow(_key_entries(parts), _SENT), _shared_keys, parts)
+    typed = typed.withColumn(doc, F.col("doc_id").cast("long"))
+    known = typed.where(F.col(doc).isNotNull())
+    doc_at, text_at = typed.columns.index(doc), typed.columns.index("text")
+    keys = _per_doc(known.select("text", doc).mapInArrow(_key_entries(parts, 1), _SENT), _shared_keys, parts).toDF(own, told)
     # all columns go along, so both joins read one exchange of the documents
-    marked = known.join(keys, known._doc == keys._id)
-    later = _per_doc(marked.mapInArrow(_window_entries(parts), _SENT), _later_windows, parts)
-    text_at = typed.columns.index("text")
-    joined = known.join(later, known._doc == later._id, "left").drop("_id").union(typed.where("_doc is null").withColumn("_names", F.lit(None).cast("binary")))
-    schema = StructType([*joined.drop("_names", "text").schema.fields, StructField("_kept", StringType()), StructField("_n_words", LongType()), StructField("_n_removed", LongType())])
-    return joined.mapInArrow(_cutter(text_at, kept_as_is), schema).drop("_doc")
+    marked = known.join(keys, F.col(doc) == F.col(own)).drop(own)
+    later = _per_doc(marked.mapInArrow(_window_entries(parts, doc_at), _SENT), _later_windows, parts).toDF(own, told)
+    joined = known.join(later, F.col(doc) == F.col(own), "left").drop(own).union(typed.where(F.col(doc).isNull()).withColumn(told, F.lit(None).cast("binary")))
+    schema = StructType([*joined.drop(told, "text").schema.fields, StructField(result[0], StringType()), StructField(result[1], LongType()), StructField(result[2], LongType())])
+    return joined.mapInArrow(_cutter(text_at, kept_as_is, list(result)), schema).drop(doc)
 
 
 def without_repeats(docs: DataFrame) -> DataFrame:
     """docs with repeated passages cut from the texts; documents of which nothing is left go. n_chars follows the text."""
-    cut = repeats_removed(docs, kept_as_is=True).where("_n_removed = 0 or _kept <> ''").withColumn("text", F.col("_kept"))
+    kept, n, removed = result = tuple(unused(docs, x) for x in RESULT)
+    cut = repeats_removed(docs, kept_as_is=True, result=result).where((F.col(removed) == 0) | (F.col(kept) != "")).withColumn("text", F.col(kept))
     if "n_chars" in docs.columns:
-        cut = cut.withColumn("n_chars", F.when(F.col("_n_removed") > 0, F.length("text")).otherwise(F.col("n_chars")).cast(docs.schema["n_chars"].dataType))
+        cut = cut.withColumn("n_chars", F.when(F.col(removed) > 0, F.length("text")).otherwise(F.col("n_chars")).cast(docs.schema["n_chars"].dataType))
     return cut.select(*docs.columns)
 
 

@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import DoubleType, StructField, StructType
 
-from .kernel import mix, text_slabs, windows
+from .kernel import mix, text_slabs, unused, windows
 
 #: Labelled rows that the lexicon is learned from, at most: those of least hash.
 TRAIN_ROWS = 8_000
@@ -335,8 +335,8 @@ class Scorer:
         return max(self.lexicon.base, 1 - clean), sorted(set(kinds))
 
 
-def scored(docs: DataFrame, lexicon: Lexicon, keep: bool = False) -> DataFrame:
-    """doc_id and score of every row; with keep all columns and `_score`."""
+def scored(docs: DataFrame, lexicon: Lexicon, keep: str = "") -> DataFrame:
+    """doc_id, score and hits of every row; with keep all columns and the score under that name."""
     shared = docs.sparkSession.sparkContext.broadcast(lexicon)
 
     def run(batches):
@@ -345,12 +345,12 @@ def scored(docs: DataFrame, lexicon: Lexicon, keep: bool = False) -> DataFrame:
             texts = rows.column(rows.schema.get_field_index("text")).cast(pa.string()).fill_null("").to_pylist()
             found = [scorer.score(t) for t in texts]
             if keep:
-                yield pa.record_batch([*rows.columns, pa.array([s for s, _ in found])], names=[*rows.schema.names, "_score"])
+                yield pa.record_batch([*rows.columns, pa.array([s for s, _ in found])], names=[*rows.schema.names, keep])
             else:
                 yield pa.record_batch([rows.column("doc_id"), pa.array([s for s, _ in found]), pa.array([",".join(k) for _, k in found])], names=["doc_id", "score", "hits"])
 
     if keep:
-        return docs.mapInArrow(run, StructType([*docs.schema.fields, StructField("_score", DoubleType())]))
+        return docs.mapInArrow(run, StructType([*docs.schema.fields, StructField(keep, DoubleType())]))
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, score double, hits string")
 
 
@@ -361,7 +361,8 @@ def fitted(spark: SparkSession, sf_dir: str) -> Lexicon:
 
 def without_toxic(docs: DataFrame, lexicon: Lexicon, limit: float = TOXIC) -> DataFrame:
     """docs without the rows that score the limit or more."""
-    return scored(docs, lexicon, keep=True).where(F.col("_score") < limit).drop("_score")
+    name = unused(docs, "score")
+    return scored(docs, lexicon, name).where(F.col(name) < limit).drop(name)
 
 
 def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:

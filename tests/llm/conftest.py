@@ -3,7 +3,9 @@ import random
 import pytest
 
 #: Rows with every odd case: nulls, empty texts, repeated rows, long texts, ties, passages, copies.
-SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, kept string, label long, score double, words string"
+#: The last columns have the names that the operators use for their own.
+OWN = ["_doc", "_id", "_names", "_kept", "_n_words", "_n_removed", "_score", "_drop", "gone", "found", "id", "row", "key", "names", "ids", "spans"]
+SCHEMA = ", ".join(["doc_id long, text string, lang string, source string, n_chars int, kept string, label long, score double, words string", *(f"{c} string" for c in OWN)])
 
 
 def make_docs():
@@ -25,7 +27,7 @@ def make_docs():
     out += [out[3], out[3], out[70]]
     rows = [(i * 3 - 30, t, None if i % 7 == 0 else "en", "hot" if i % 3 else None, len(t or ""), "k", i, 0.5, "w") for i, t in enumerate(out)]
     rows += [rows[5], rows[5], (rows[1][0], out[61], *rows[1][2:]), (rows[61][0], out[75], *rows[61][2:]), (None, out[4], None, None, None, None, None, None, None)]
-    return rows
+    return [(*r, *(f"{c} {r[0]}" for c in OWN)) for r in rows]
 
 
 @pytest.fixture(scope="session")

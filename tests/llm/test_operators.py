@@ -326,9 +326,11 @@ def brute_removed(rows):
 
 
 def test_substrings(docs, empty):
-    got = substrings.repeats_removed(docs)
+    with pytest.raises(ValueError):
+        substrings.repeats_removed(docs)
+    got = substrings.repeats_removed(docs.drop(*substrings.RESULT))
     assert Counter((r.doc_id, r._n_words, r._n_removed, r._kept) for r in got.collect()) == brute_removed(rows_of(docs))
-    assert substrings.repeats_removed(empty).count() == 0
+    assert substrings.repeats_removed(empty.drop(*substrings.RESULT)).count() == 0
     kept = substrings.without_repeats(docs)
     assert kept.columns == docs.columns
     assert {r.doc_id for r in kept.collect()} == {i for i, n, g, k in brute_removed(rows_of(docs)) if not g or k}
@@ -503,6 +505,24 @@ def test_pages(spark):
     assert html.main_text(df.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("open_, close, title", [
+    ("<article class='has-sidebar share-enabled'>", "</article>", "<h1>A title here</h1>"),
+    ("<div class='main-sidebar-content'>", "</div>", "<h1>A title here</h1>"),
+    ("<article class='post'>", "</article>", "<div class='post-header'><h1>A title here</h1></div>"),
+    ("<main><div class='entryContent'>", "</div></main>", "<h2>A title here</h2>"),
+    ("<section class='is-open no-comments article-body'>", "</section>", "<h1>A title here</h1>"),
+    ("<div id='story-text'>", "</div>", "<h1>A title here</h1>"),
+])
+def test_pages_of_other_layouts(open_, close, title):
+    """Layouts that are in no labelled page."""
+    w = html.learn(html.labelled_pages())
+    body = "".join(f"<p>Sentence {k} of a text that goes on for some words more.</p>" for k in range(4))
+    want = " ".join(["A title here", *(f"Sentence {k} of a text that goes on for some words more." for k in range(4))])
+    for aside in ("<aside>more to read</aside>", "<div class='site-sidebar'>more to read</div>", "<div id='commentList'><p>I disagree with all of it</p></div>", "<div class='top-banner ad'>" + "buy now " * 50 + "</div>"):
+        page = f"<html><body><div class='site-header'>Our site</div><nav><a href=/>Home</a></nav>{open_}{title}{body[:len(body) // 4 * 2]}{aside}{body[len(body) // 4 * 2:]}{close}{aside}<div class='page-footer'>us</div></body></html>"
+        assert html.extract(page, w) == want, aside
+
+
 # language model and counts
 
 
@@ -566,9 +586,12 @@ def test_vocabulary_sets_the_model_size():
 
 
 def test_edit_counts(spark, docs):
+    from tokenizers import Tokenizer
+
     c = editcounts.Counter(editcounts.tokenizer_path())
     r = random.Random(1)
-    alphabet = ["a", " ", "\n", "'", "'s", "re", "1", "é", "  ", "!", "漢"]
+    alphabet = ["a", " ", "\n", "'", "'s", "re", "1", "é", "  ", "!", "漢", "<|endof", "text|>", "<|endoftext|>"]
+    whole = Tokenizer.from_file(editcounts.tokenizer_path())
     for _ in range(600):
         text = "".join(r.choice(alphabet) for _ in range(r.randint(0, 40)))
         e = editcounts.EditableText(text, c)
@@ -576,9 +599,24 @@ def test_edit_counts(spark, docs):
             a = r.randint(0, len(text))
             b, put = min(len(text), a + r.choice([0, 0, 1, 2, 30])), "".join(r.choice(alphabet) for _ in range(r.randint(0, 6)))
             text = text[:a] + put + text[b:]
-            assert e.edit(a, b, put) == sum(c[x] for x in c.pattern.findall(text)) and e.text() == text
+            assert e.edit(a, b, put) == len(whole.encode(text, add_special_tokens=False).ids) and e.text() == text
+    texts = ["a <|endoftext|> b", "<|endoftext|><|endoftext|>", "<|endoftext", ""]
+    added = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").withColumn("edits", F.expr("array(named_struct('start', 14, 'stop', 14, 'put', '|> '))"))
+    for x in editcounts.edited_counts(added).collect():
+        t = texts[x.doc_id]
+        assert (x.n_tokens, x.n_tokens_edited) == tuple(len(whole.encode(y, add_special_tokens=False).ids) for y in (t, t[:14] + "|> " + t[14:]))
     edits = F.array(F.struct(F.lit(5).alias("start"), F.lit(2).alias("stop"), F.lit("x").alias("put")), F.lit(None))
     got = editcounts.edited_counts(docs.withColumn("edits", edits)).collect()
     assert len(got) == docs.count()
     long = [x for x in got if x.n_pre_tokens > 5000]
     assert long and all(x.n_encoded < 20 for x in long)
+
+
+def test_stages_keep_columns_of_any_name(spark, docs, sf):
+    """Columns that have the names of the operators' own come out as they went in."""
+    own = [c for c in docs.columns if c not in ("text", "n_chars")]
+    before = Counter(docs.select(own).collect())
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        got = stage(spark, docs, sf)
+        assert got.schema == docs.schema, name
+        assert not Counter(got.select(own).collect()) - before, name
