@@ -43,7 +43,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..storage import written
+from ..storage import discard, written
 from .kernel import LOWER, SPACED_WORD, mix, release, text_slabs, unused, windows, words
 
 #: Words of a shingle; links have 100 * intersection >= percent * union, by default this percent.
@@ -172,12 +172,14 @@ def components(links: DataFrame) -> DataFrame:
     labels = written(both.groupBy(F.col("a").alias("id")).agg(F.least(F.min("b"), F.first("a")).alias("label")), "labels")
     while True:
         near = both.join(labels, both.b == labels.id).groupBy(F.col("a").alias("id")).agg(F.min("label").alias("near"))
-        lower = labels.join(near, "id").select("id", "label", F.least("label", "near").alias("low"))
+        lower = labels.join(near, "id").select("id", F.col("label").alias("was"), F.least("label", "near").alias("low"))
         jump = labels.select(F.col("id").alias("low"), F.col("label").alias("jump"))
-        new = written(lower.join(jump, "low", "left").select("id", F.least("low", "jump").alias("label"), F.least("low", "jump").alias("_l"), F.col("label").alias("was")).select("id", F.col("_l").alias("label"), (F.col("_l") < F.col("was")).alias("moved")), "labels")
-        labels = new.select("id", "label")
+        new = written(lower.join(jump, "low", "left").withColumn("label", F.least("low", "jump")).select("id", "label", (F.col("label") < F.col("was")).alias("moved")), "labels")
+        discard(labels)
+        labels = new
         if new.where("moved").isEmpty():
-            return labels
+            discard(both)
+            return labels.select("id", "label")
 
 
 def _lists(batches, *by: str):
@@ -354,7 +356,7 @@ def near_groups(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     rule = Rule(percent)
     own = written(sketches(docs).withColumn("row", F.monotonically_increasing_id()), "sketches")
     classes = written(own.where("doc_id is not null and n > 0").groupBy("n", "s1", "s2").agg(F.min("row").alias("id"), F.min("doc_id").alias("least"), F.any_value("sketch").alias("sketch")), "classes")
-    keyed = written(_keyed(classes, rule), "keyed")
+    keyed = written(_keyed(classes, rule), "keyed")  # what the links come from is deleted once they are written
     entries = keyed.select("id", "score", F.explode("keys").alias("key"))
     shared = written(entries.groupBy("key").count().where("count > 1").select("key"), "keys")
     meeting = written(entries.join(shared, "key"), "meeting")
@@ -370,12 +372,14 @@ def near_groups(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
         pivots = written(pivots, "pivots")  # a list of two is settled by its first
         pairs = now.join(pivots, "key").where("id <> p.id and label <> p.label").where(_plausible(rule, "n", "p.n", "sketch", "p.sketch")).select(F.col("id").alias("a"), F.col("p.id").alias("b")).distinct()
         new = written(verified(pairs, sets, percent), "links", compact=True)
-        labels = written(_relabelled(labels, new, pivots.select(F.col("p.id").alias("id"), F.col("p.label").alias("label"))), "labels")
-        links = links.union(new)
-        if new.count() * WORTH < pivots.count() or new.isEmpty():
+        before, labels = labels, written(_relabelled(labels, new, pivots.select(F.col("p.id").alias("id"), F.col("p.label").alias("label"))), "labels")
+        links, found, lists_open = links.union(new), new.count(), pivots.count()
+        discard(before, pivots)
+        if not found or found * WORTH < lists_open:
             break
     now = lists.join(labels, "id", "left").select("key", "id", "n", "sketch", F.coalesce("label", "id").alias("label"))
     links = links.union(written(_compared(now, keyed, sets, rule), "links", compact=True))
+    discard(keyed, shared, meeting, lists, sets)
     groups = classes.select("id", "least", "n", "s1", "s2").join(components(links), "id", "left").withColumn("label", F.coalesce("label", "id"))
     groups = written(groups, "groups")
     least = groups.groupBy("label").agg(F.min("least").alias("component_id"))
