@@ -4,10 +4,12 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-#: Bytes of a dense side operand that may be sent to every executor.
-BROADCAST_BYTES = 1 << 30
-#: Bytes of an explicit n x n Gram matrix that the driver may hold.
-GRAM_BYTES = 512 << 20
+#: Bytes of dense operand and output that one Python worker may hold: each has its own copy.
+WORKER_BYTES = 256 << 20
+#: Bytes of a table of keys or ids that may be sent to every executor.
+BROADCAST_BYTES = 64 << 20
+#: Bytes of an explicit n x n Gram matrix that the driver may hold, and that a task may hold at once.
+GRAM_BYTES, GRAM_TASK_BYTES = 512 << 20, 64 << 20
 #: Longest row for which the explicit Gram matrix is formed.
 GRAM_ROW_NNZ = 4096
 #: Bytes of a column chunk's two operands, as a share of a core's cache.

@@ -5,14 +5,18 @@ from __future__ import annotations
 from dataclasses import asdict, dataclass, field
 
 import numpy as np
-from pyspark.sql import DataFrame, SparkSession, Window
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from . import config
+from .storage import written
+
 COORDS = T.StructType([T.StructField("row_id", T.LongType()), T.StructField("col_id", T.LongType()), T.StructField("value", T.DoubleType())])
 ROWS = T.StructType([T.StructField("row_id", T.LongType()), T.StructField("idx", T.ArrayType(T.IntegerType())), T.StructField("val", T.ArrayType(T.DoubleType()))])
-#: Keys up to which a dictionary is numbered in one ordered window.
-ONE_WINDOW = 1_000_000
+#: Keys up to which a dictionary is numbered on the driver; more are numbered by ranges.
+DRIVER_KEYS = 1_000_000
 
 
 @dataclass(frozen=True)
@@ -38,14 +42,19 @@ class MatrixStats:
 
 @dataclass
 class MatrixHandle:
-    """A matrix with its packed rows, column dictionary and number of columns; passes counts full reads of it."""
+    """A matrix with its packed rows, column dictionary and number of columns; passes counts full reads of it.
+
+    row_keys (row_id, repeats allowed) are all rows of the source; those without a nonzero are rows too.
+    """
 
     coords: DataFrame
     columns: DataFrame | None
     n: int
     passes: int = 0
+    row_keys: DataFrame | None = field(default=None, repr=False)
     _rows: DataFrame | None = field(default=None, repr=False)
     _stats: MatrixStats | None = field(default=None, repr=False)
+    _chunks: tuple[int, DataFrame] | None = field(default=None, repr=False)
 
     @property
     def spark(self) -> SparkSession:
@@ -61,7 +70,8 @@ class MatrixHandle:
         if self._stats is None:
             per_row = self.coords.groupBy("row_id").agg(F.count("*").alias("k"), F.sum(F.col("value") * F.col("value")).alias("s"))
             r = per_row.agg(F.count("*").alias("m"), F.sum("k").alias("nnz"), F.sum("s").alias("s"), F.max("k").alias("x")).first()
-            self._stats = MatrixStats(int(r.m), self.n, int(r.nnz or 0), float(r.s or 0.0), int(r.x or 0))
+            m = r.m if self.row_keys is None else self.row_keys.select(F.count_distinct("row_id")).first()[0]
+            self._stats = MatrixStats(int(m), self.n, int(r.nnz or 0), float(r.s or 0.0), int(r.x or 0))
         return self._stats
 
     def persist(self) -> MatrixHandle:
@@ -75,9 +85,15 @@ class MatrixHandle:
 
 
 def coordinates(df: DataFrame) -> DataFrame:
-    """(row_id, col_id, value): repeats are summed, nulls and zeros dropped."""
+    """(row_id, col_id, value): repeats are summed, nulls and zeros dropped; a value that is not finite fails the job."""
     typed = df.select(F.col("row_id").cast("long").alias("row_id"), F.col("col_id").cast("long").alias("col_id"), F.col("value").cast("double").alias("value"))
-    return typed.dropna().groupBy("row_id", "col_id").agg(F.sum("value").alias("value")).where("value <> 0")
+    known = typed.where("row_id is not null and col_id is not null and value is not null")
+    return known.groupBy("row_id", "col_id").agg(finite(F.sum("value")).alias("value")).where("value <> 0")
+
+
+def finite(value: Column) -> Column:
+    """The value; NaN and infinities raise."""
+    return F.when(F.isnan(value) | (F.abs(value) == float("inf")), F.raise_error(F.lit("a value of the matrix is not finite")).cast("double")).otherwise(value)
 
 
 def assert_finite(coords: DataFrame) -> None:
@@ -92,25 +108,31 @@ def pack_rows(coords: DataFrame) -> DataFrame:
     return coords.groupBy("row_id").agg(cells.alias("c")).select("row_id", F.col("c.i").alias("idx"), F.col("c.value").alias("val"))
 
 
-def numbered(keys: DataFrame, *by: str) -> DataFrame:
-    """Distinct keys with col_id from 0 in their order: one window for few keys, range partitions and offsets for many."""
-    distinct = keys.select(*by).distinct()
-    if distinct.count() <= ONE_WINDOW:
-        return distinct.withColumn("col_id", F.row_number().over(Window.orderBy(*by)).cast("long") - 1)
-    parts = distinct.repartitionByRange(*by).withColumn("_p", F.spark_partition_id()).persist()
+def numbered(keys: DataFrame, *by: str) -> tuple[DataFrame, int]:
+    """Distinct keys with col_id from 0 in their order, and how many: few on the driver, many by written range partitions and offsets."""
+    distinct = written(keys.select(*by).distinct(), "keys", compact=True)
+    n = distinct.count()
+    if n <= DRIVER_KEYS:
+        table = distinct.toArrow().sort_by([(c, "ascending") for c in by])
+        return keys.sparkSession.createDataFrame(table.append_column("col_id", pa.array(np.arange(n)))), n
+    # partition numbers are part of the written table: a task that runs again cannot change them
+    parts = written(distinct.repartitionByRange(*by).withColumn("_p", F.spark_partition_id()), "ranges")
     sizes = sorted((r["_p"], r["count"]) for r in parts.groupBy("_p").count().collect())
     offsets, at = [], 0
-    for p, n in sizes:
+    for p, k in sizes:
         offsets.append((p, at))
-        at += n
+        at += k
     known = keys.sparkSession.createDataFrame(offsets, "_p int, _at long")
     local = F.row_number().over(Window.partitionBy("_p").orderBy(*by)).cast("long") - 1
-    return parts.withColumn("_k", local).join(F.broadcast(known), "_p").withColumn("col_id", F.col("_k") + F.col("_at")).drop("_p", "_k", "_at")
+    return parts.withColumn("_k", local).join(F.broadcast(known), "_p").withColumn("col_id", F.col("_k") + F.col("_at")).drop("_p", "_k", "_at"), n
 
 
 def transpose(a: MatrixHandle, m: int) -> MatrixHandle:
     """Rows as columns; only for so few rows that a block over them fits."""
-    return MatrixHandle(a.coords.select(F.col("col_id").alias("row_id"), F.col("row_id").alias("col_id"), "value"), None, m)
+    if m > config.WORKER_BYTES // 16:
+        raise ValueError(f"a block over {m} rows does not fit")
+    columns = a.spark.range(a.n).select(F.col("id").alias("row_id"))
+    return MatrixHandle(a.coords.select(F.col("col_id").alias("row_id"), F.col("row_id").alias("col_id"), "value"), None, m, row_keys=columns)
 
 
 def dense(a: MatrixHandle) -> tuple[np.ndarray, np.ndarray]:

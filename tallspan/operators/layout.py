@@ -32,9 +32,9 @@ def moved_share(a: MatrixHandle, parts: int) -> float:
     # rows before each, over blocks of row ids as in placed()
     rows = a.rows().select("row_id", "idx", (F.col("row_id") / 4096).cast("long").alias("_k"))
     blocks = rows.groupBy("_k").agg(F.count("*").alias("_s"))
-    before = blocks.select("_k", (F.sum("_s").over(Window.orderBy("_k")) - F.col("_s")).alias("_rows"))
+    before = blocks.select("_k", (F.sum("_s").over(Window.orderBy("_k")) - F.col("_s")).alias("_rows"), F.sum("_s").over(Window.partitionBy()).alias("_all"))
     inside = F.row_number().over(Window.partitionBy("_k").orderBy("row_id")) - 1
-    equal = rows.withColumn("_at", inside).join(before, "_k").withColumn("equal", F.floor((F.col("_rows") + F.col("_at")) * parts / F.lit(a.stats().m))).select("row_id", "idx", "equal")
+    equal = rows.withColumn("_at", inside).join(before, "_k").withColumn("equal", F.floor((F.col("_rows") + F.col("_at")) * parts / F.col("_all"))).select("row_id", "idx", "equal")
     both = placed(equal, parts)
     r = both.agg(F.sum(F.when(F.col("equal") != F.col("part"), F.col("nnz")).otherwise(0)).alias("moved"), F.sum("nnz").alias("all")).first()
     return float(r.moved) / float(r["all"])
@@ -57,10 +57,14 @@ def skew_of(rows: DataFrame) -> float:
 
 
 def store_column_chunks(a: MatrixHandle, path: str, chunk_columns: int) -> None:
-    """The matrix by column chunks, so a round over one chunk reads only its folder."""
-    chunked = a.coords.withColumn("chunk_id", (F.col("col_id") / chunk_columns).cast("int"))
-    chunked.repartitionByRange("chunk_id", "row_id").sortWithinPartitions("chunk_id", "row_id", "col_id").write.mode("overwrite").partitionBy("chunk_id").parquet(path)
+    """Packed rows by column chunk (idx counts from the chunk's first column), so a round over one chunk reads only its folder."""
+    chunk, at = (F.col("col_id") / chunk_columns).cast("int"), (F.col("col_id") % chunk_columns).cast("int")
+    cells = F.array_sort(F.collect_list(F.struct(at.alias("i"), "value")))
+    packed = a.coords.withColumn("chunk_id", chunk).groupBy("chunk_id", "row_id").agg(cells.alias("c")).select("chunk_id", "row_id", F.col("c.i").alias("idx"), F.col("c.value").alias("val"))
+    packed.repartitionByRange("chunk_id", "row_id").sortWithinPartitions("chunk_id", "row_id").write.mode("overwrite").partitionBy("chunk_id").parquet(path)
 
 
-def read_column_chunk(spark, path: str, chunk: int) -> DataFrame:
-    return spark.read.parquet(path).where(F.col("chunk_id") == chunk).select("row_id", "col_id", "value")
+def read_column_chunk(spark, path: str, chunk: int, chunk_columns: int) -> DataFrame:
+    """The cells of one chunk."""
+    rows = spark.read.parquet(path).where(F.col("chunk_id") == chunk)
+    return rows.select("row_id", F.explode(F.arrays_zip("idx", "val")).alias("c")).select("row_id", (F.col("c.idx").cast("long") + chunk * chunk_columns).alias("col_id"), F.col("c.val").alias("value"))

@@ -7,6 +7,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..storage import written
+
 
 def signed(q: np.ndarray, r: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     s = np.where(np.diag(r) < 0, -1.0, 1.0)
@@ -53,8 +55,8 @@ def cholesky_qr(frame: DataFrame, times: int = 2) -> tuple[DataFrame, np.ndarray
     return frame, total
 
 
-def tall_skinny_qr(frame: DataFrame) -> tuple[DataFrame, np.ndarray]:
-    """R from the triangular factors of the partitions; Q by solving with it."""
+def tall_skinny_qr(frame: DataFrame, rcond: float = 1e-12) -> tuple[DataFrame, np.ndarray, int]:
+    """R from the triangular factors of the partitions, Q by solving with it, and the rank found; directions that the block lacks are zero columns of Q."""
     names = _names(frame)
     w = len(names)
 
@@ -67,4 +69,19 @@ def tall_skinny_qr(frame: DataFrame) -> tuple[DataFrame, np.ndarray]:
     parts = [np.frombuffer(x.r, float).reshape(-1, w) for x in frame.select(*names).mapInArrow(local, "r binary").collect()]
     r = np.linalg.qr(np.vstack([np.zeros((0, w)), *parts]), mode="r")
     r *= np.where(np.diag(r) < 0, -1.0, 1.0)[:, None]
-    return _times(frame, np.linalg.inv(r)), r
+    d = np.abs(np.diag(r))
+    weak = d <= rcond * max(d.max(initial=0.0), 1e-300)
+    solve = r.copy()
+    solve[weak] = 0.0
+    solve[weak, weak] = 1.0
+    solve = np.linalg.inv(solve)
+    solve[:, weak] = 0.0
+    return _times(frame, solve), r, int((~weak).sum())
+
+
+def orthonormal_frame(frame: DataFrame) -> tuple[DataFrame, np.ndarray, int]:
+    """Q, R and the rank found of a block on tables, however its directions are graded: solving with R once loses
+    orthogonality as the block is ill-conditioned, a second time restores it. The first Q is a written table."""
+    q, first, _ = tall_skinny_qr(frame)
+    q, second, rank = tall_skinny_qr(written(q, "basis"))
+    return q, second @ first, rank

@@ -28,19 +28,22 @@ def sample_columns(p: np.ndarray, c: int, seed: int = 42) -> list[tuple[int, flo
 
 
 def sample_frame(scores: DataFrame, c: int, seed: int = 42) -> DataFrame:
-    """The same draws on tables, for score tables that stay distributed: prefix sums over ranges of col_id, then a range join of c rows."""
+    """The same draws on tables, for score tables that stay distributed: a draw is found in the sums of blocks of columns, then within its block."""
     from pyspark.sql import Window
 
-    from ..functions.rng import uniform_column
-
-    w = Window.partitionBy("_b").orderBy("col_id")
-    block = scores.withColumn("_b", (F.col("col_id") / config.CHUNK_COLUMNS).cast("long")).withColumn("_in", F.sum("probability").over(w))
-    sums = block.groupBy("_b").agg(F.sum("probability").alias("_s"))
-    before = sums.withColumn("_before", F.sum("_s").over(Window.orderBy("_b")) - F.col("_s")).select("_b", "_before")
-    cum = block.join(F.broadcast(before), "_b").select("col_id", (F.col("_before") + F.col("_in") - F.col("probability")).alias("lo"), (F.col("_before") + F.col("_in")).alias("hi"))
-    draws = scores.sparkSession.range(c).select(F.col("id").alias("trial"), uniform_column(seed, "id", F.lit(0), "d").alias("u"))
-    total = scores.agg(F.sum("probability").alias("t"))
-    return F.broadcast(draws.crossJoin(total)).join(cum, F.expr("u * t >= lo and u * t < hi")).select("trial", "u", "col_id")
+    block = scores.withColumn("_b", (F.col("col_id") / config.CHUNK_COLUMNS).cast("long"))
+    sums = sorted((r["_b"], r["_s"]) for r in block.groupBy("_b").agg(F.sum("probability").alias("_s")).collect())  # a number for each CHUNK_COLUMNS columns
+    above = np.cumsum([s for _, s in sums])
+    draws = []
+    for i in range(c):
+        u = uniform(seed, i, 0, "d")
+        k = min(int(np.searchsorted(above, u * above[-1], side="right")), len(sums) - 1)
+        draws.append((i, u, sums[k][0], float(u * above[-1] - (above[k - 1] if k else 0.0))))
+    within = F.sum("probability").over(Window.partitionBy("_b").orderBy("col_id"))
+    cum = block.join(F.broadcast(scores.sparkSession.createDataFrame(sorted({(b,) for _, _, b, _ in draws}), "_b long")), "_b", "left_semi").withColumn("hi", within).withColumn("lo", F.col("hi") - F.col("probability"))
+    last = F.max("hi").over(Window.partitionBy("_b"))  # rounding may leave a draw just above its block's sum
+    found = F.broadcast(scores.sparkSession.createDataFrame(draws, "trial long, u double, _b long, _x double"))
+    return found.join(cum.withColumn("_last", last).where("probability > 0"), "_b").where("(_x >= lo and _x < hi) or (hi = _last and _x >= hi)").select("trial", "u", "col_id").groupBy("trial").agg(F.first("u").alias("u"), F.min("col_id").alias("col_id"))
 
 
 def distinct_columns(draws: list[tuple[int, float, int]]) -> dict[int, int]:

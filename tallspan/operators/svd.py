@@ -14,8 +14,8 @@ from ..functions.rng import gaussian_block, gaussian_column
 from ..matrix import MatrixHandle
 from ..plans.cost import plan_gram
 from ..plans.telemetry import PhaseLog
-from ..storage import written
-from .orthonormal import cholesky_qr, thin_qr
+from ..storage import discard, written
+from .orthonormal import orthonormal_frame, thin_qr
 from .products import gram_matrix, gram_product, relational_product, right_product, right_product_gram, right_product_r
 
 #: Ratio of singular values under which the Gram form loses them.
@@ -40,9 +40,11 @@ class SvdResult:
         return self.Q if self.V is None else self.V
 
     def left(self) -> DataFrame:
-        """(row_id, u0 ..), lazily: rows of A V over sigma."""
+        """(row_id, u0 ..), lazily: rows of A V over sigma; with a centre, of the rows without a nonzero too."""
         v = self.V / np.where(self.sigma > 0, self.sigma, 1.0)
         frame = right_product(self.matrix, v)
+        if self.center is not None and self.matrix.row_keys is not None:
+            frame = self.matrix.row_keys.distinct().join(frame, "row_id", "left").fillna(0.0)
         shift = self.center @ v if self.center is not None else np.zeros(v.shape[1])
         return frame.select("row_id", *((F.col(f"g{t}") - float(shift[t])).alias(f"u{t}") for t in range(v.shape[1])))
 
@@ -56,7 +58,9 @@ def randomized_svd(a: MatrixHandle, options: SvdOptions, want_sigma: bool = True
     stats = a.stats()
     options.check(stats.m, a.n)
     log, before = PhaseLog(), a.passes
-    block = gaussian_block(a.n, options.width, options.seed) if start is None else start
+    block = gaussian_block(a.n, options.width, options.seed) if start is None else np.asarray(start, dtype=float)
+    if block.shape != (a.n, options.width):
+        raise ValueError(f"the start block is {block.shape}, not {(a.n, options.width)}")
     strategy = plan_gram(stats, options.width, options.q).strategy if options.strategy == "auto" else options.strategy
     gram = None
     if strategy == "gram":
@@ -97,7 +101,9 @@ def randomized_basis_frame(a: MatrixHandle, options: SvdOptions) -> DataFrame:
     ids = a.columns.select("col_id") if a.columns is not None else a.spark.range(a.n).select(F.col("id").alias("col_id"))
     block = ids.select("col_id", *(gaussian_column(options.seed, "col_id", F.lit(t)).alias(f"f{t}") for t in range(options.width)))
     for _ in range(options.q):
-        block = written(cholesky_qr(written(relational_product(a, block), "product"))[0], "basis")
+        product = written(relational_product(a, block), "product")
+        block = written(orthonormal_frame(product)[0], "basis")
+        discard(product)
     return block.select("col_id", *(f"f{t}" for t in range(options.rank if options.truncate == "before" else options.width)))
 
 

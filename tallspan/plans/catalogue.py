@@ -43,7 +43,7 @@ def _stats(name: str) -> tuple[Query, str]:
         s = workloads.MATRICES[name](spark, d).stats()
         return spark.createDataFrame([(s.m, s.n, s.nnz, s.sum_sq, s.max_row_nnz)], "m long, n long, nnz long, sum_sq double, max_row_nnz long").withColumn("sum_sq", stable_round("sum_sq", 2))
 
-    sql = sqlgen.with_(sqlgen.matrix(name), f"SELECT count(DISTINCT i)::BIGINT m, count(DISTINCT j)::BIGINT n, count(*)::BIGINT nnz, {_R('sum(v * v)', 2)} sum_sq, (SELECT max(c) FROM (SELECT count(*) c FROM a GROUP BY i))::BIGINT max_row_nnz FROM a")
+    sql = sqlgen.with_(sqlgen.matrix(name), f"SELECT ({workloads.ROWS[name]})::BIGINT m, count(DISTINCT j)::BIGINT n, count(*)::BIGINT nnz, {_R('sum(v * v)', 2)} sum_sq, (SELECT max(c) FROM (SELECT count(*) c FROM a GROUP BY i))::BIGINT max_row_nnz FROM a")
     return run, sql
 
 
@@ -126,6 +126,18 @@ def _covariance(spark, d):
 _COV_SQL = " UNION ALL ".join(f"SELECT '{x}' a, '{y}' b, {_R(f'covar_pop({x}, {y})', 2)} cov FROM lineitem" for x in workloads.LINE_COLUMNS for y in workloads.LINE_COLUMNS)
 
 
+def _moments(spark, d):
+    """Mean and variance of each column, over all documents: what centring takes from the matrix."""
+    a = workloads.document_bigram(spark, d)
+    mu, m = svd.column_means(a), a.stats().m
+    var = leverage.norm_scores(a) / m - mu * mu
+    rows = [(j, float(mu[j]), float(var[j])) for j in range(a.n)]
+    return spark.createDataFrame(rows, "col_id long, mean double, var double").join(_keyed(a), "col_id").select("col", stable_round("mean").alias("mean"), stable_round("var", 4).alias("var"))
+
+
+_MOMENTS_SQL = sqlgen.with_([*sqlgen.matrix("bigram"), f"m AS (SELECT ({workloads.ROWS['bigram']})::DOUBLE m)"], f"SELECT k1 || '|' || k2 col, {_R('sum(v) / any_value(m)')} mean, {_R('sum(v * v) / any_value(m) - (sum(v) / any_value(m)) * (sum(v) / any_value(m))', 4)} var FROM a JOIN d USING (j), m GROUP BY 1")
+
+
 # decompositions and scores
 
 
@@ -577,6 +589,7 @@ _BOTH: dict[str, tuple[Query, str | None]] = {
     "row_norms_embedding": (_row_norms, f"SELECT vec_id, {_R('list_sum(list_transform(embedding, lambda x: x::DOUBLE * x::DOUBLE))', 4)} sq_norm FROM embeddings"),
     "pca_means_lineitem": (_means, _MEANS_SQL),
     "pca_cov_lineitem": (_covariance, _COV_SQL),
+    "pca_moments_bigram": (_moments, _MOMENTS_SQL),
     "pca_explained": (_explained, None),
     "pca_library_check": (_library_pca, None),
     "leverage_frame_bigram": (_frame_basis, _leverage("bigram", W, Q)[1]),

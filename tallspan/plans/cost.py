@@ -9,6 +9,10 @@ from .. import config
 from ..matrix import MatrixStats
 
 
+#: Rounds of column chunks that are worth their jobs.
+MOST_ROUNDS = 64
+
+
 @dataclass(frozen=True)
 class GramPlan:
     strategy: str
@@ -62,15 +66,20 @@ def tree_fan_in(partitions: int, depth: int = 2) -> list[int]:
     return out
 
 
-def plan_gram(stats: MatrixStats, width: int, q: int = 1, broadcast_bytes: int = config.BROADCAST_BYTES, cache_bytes: int = config.CACHE_BYTES) -> GramPlan:
-    """First that fits: the explicit Gram matrix, a broadcast block, column chunks, tables."""
+def plan_gram(stats: MatrixStats, width: int, q: int = 1, worker_bytes: int = config.WORKER_BYTES, cache_bytes: int = config.CACHE_BYTES) -> GramPlan:
+    """First that fits: the explicit Gram matrix, a broadcast block, column chunks, tables.
+
+    A task of the Gram matrix sends 8 n n bytes: within GRAM_TASK_BYTES that is less than the
+    128 MB of rows it reads. A worker of the block strategy holds the block and as large an output.
+    """
     n, work = stats.n, flops(stats, width, q)
-    if 8 * n * n <= config.GRAM_BYTES and stats.max_row_nnz <= config.GRAM_ROW_NNZ and q >= 2:
+    if 8 * n * n <= config.GRAM_TASK_BYTES and stats.max_row_nnz <= config.GRAM_ROW_NNZ and q >= 2:
         return GramPlan("gram", "n is small and the matrix is used more than once", float(stats.nnz) * stats.max_row_nnz, 8 * n * n, 1)
-    if 8 * n * width <= broadcast_bytes:
-        return GramPlan("block", "the block fits every executor", work, 8 * n * width, q)
-    if rounds(n, chunk_for(cache_bytes, width)) <= 8:
-        return GramPlan("chunked", "few column chunks", work, 16 * width * chunk_for(cache_bytes, width), q * rounds(n, chunk_for(cache_bytes, width)))
+    if 16 * n * width <= worker_bytes:
+        return GramPlan("block", "block and output fit every worker", work, 8 * n * width, q)
+    # a round reads its own chunk only, once for A B and once for the output
+    if rounds(n, chunk_for(cache_bytes, width)) <= MOST_ROUNDS:
+        return GramPlan("chunked", "few column chunks", work, 16 * width * chunk_for(cache_bytes, width), 2 * q)
     return GramPlan("relational", "the block stays a table", work, 0, 2 * q)
 
 

@@ -82,4 +82,14 @@ CELLS = {
     "orderpart": "SELECT l_orderkey::BIGINT i, l_partkey::BIGINT k1, 0 k2, sum(l_quantity)::DOUBLE v FROM lineitem GROUP BY 1, 2",
     "partsupp": "SELECT l_partkey::BIGINT i, l_suppkey::BIGINT k1, 0 k2, sum(l_quantity)::DOUBLE v FROM lineitem GROUP BY 1, 2",
 }
+#: How many rows each has, those without a nonzero too.
+ROWS = {
+    "bigram": "SELECT count(DISTINCT doc_id) FROM documents",
+    "conv": "SELECT count(DISTINCT conv_id) FROM conversations",
+    "bench": "SELECT count(DISTINCT item_id) FROM benchmark",
+    "events": "SELECT count(DISTINCT user_id) FROM events",
+    "brandtype": "SELECT count(DISTINCT o_custkey) FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN part ON l_partkey = p_partkey",
+    "orderpart": "SELECT count(DISTINCT l_orderkey) FROM lineitem",
+    "partsupp": "SELECT count(DISTINCT l_partkey) FROM lineitem",
+}
 MATRICES = {"bigram": document_bigram, "events": events_hour, "brandtype": customer_brandtype, "orderpart": order_part, "partsupp": part_supplier, "conv": conversation_bigram, "bench": benchmark_bigram}

@@ -8,7 +8,8 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..matrix import MatrixHandle, MatrixStats, coordinates, numbered
+from ..matrix import MatrixHandle, MatrixStats, coordinates, finite, numbered
+from ..storage import written
 
 #: Dictionary rows up to which it is broadcast to number a matrix's columns.
 BROADCAST_KEYS = 1_000_000
@@ -25,13 +26,18 @@ def cells(df: DataFrame, row: str, keys: list[str], value: str | None = None) ->
 
 
 def from_table(df: DataFrame, row: str, keys: list[str], value: str | None = None) -> MatrixHandle:
-    """A matrix whose columns are the distinct keys, in their order."""
-    summed = cells(df, row, keys, value)
-    dictionary = numbered(summed, *keys).persist()
-    n = dictionary.count()
+    """A matrix whose columns are the distinct keys, in their order; every row_id of df is a row.
+
+    The cells are written once: the dictionary, the measures and all passes read that table.
+    """
+    v = F.count("*").cast("double") if value is None else finite(F.sum(F.col(value).cast("double")))
+    picked = df.select(F.col(row).cast("long").alias("row_id"), *keys, *([value] if value and value not in keys else [])).where("row_id is not null")
+    every = written(picked.groupBy("row_id", *keys).agg(v.alias("value")), "cells")
+    summed = every.dropna(subset=keys).where("value <> 0")
+    dictionary, n = numbered(summed, *keys)
     side = F.broadcast(dictionary) if n <= BROADCAST_KEYS else dictionary
     coords = summed.join(side, keys).select("row_id", F.col("col_id").cast("long").alias("col_id"), "value")
-    return MatrixHandle(coords, dictionary, n)
+    return MatrixHandle(coords, dictionary, n, row_keys=every.select("row_id"))
 
 
 def from_ids(df: DataFrame, row: str, col: str, value: str, n: int) -> MatrixHandle:
@@ -64,7 +70,9 @@ def bigrams(df: DataFrame, row: str, text: str) -> DataFrame:
 
 
 def from_text(df: DataFrame, row: str, text: str) -> MatrixHandle:
-    return from_table(bigrams(df, row, text), "row_id", ["key1", "key2"])
+    out = from_table(bigrams(df, row, text), "row_id", ["key1", "key2"])
+    out.row_keys = df.select(F.col(row).cast("long").alias("row_id"))  # a text without letters is a row
+    return out
 
 
 def html_tags(df: DataFrame, row: str, html: str) -> DataFrame:
@@ -72,7 +80,9 @@ def html_tags(df: DataFrame, row: str, html: str) -> DataFrame:
 
 
 def from_html(df: DataFrame, row: str, html: str) -> MatrixHandle:
-    return from_table(html_tags(df, row, html), "row_id", ["key1"])
+    out = from_table(html_tags(df, row, html), "row_id", ["key1"])
+    out.row_keys = df.select(F.col(row).cast("long").alias("row_id"))
+    return out
 
 
 def json_property(df: DataFrame, column: str, path: str) -> DataFrame:
@@ -85,7 +95,7 @@ def read_coordinate_text(spark: SparkSession, path: str) -> MatrixHandle:
     head = body.orderBy("at").limit(1).first()
     entry = lambda j: F.try_element_at("f", F.lit(j + 1))
     rows = body.where(F.col("at") != head["at"]).select((entry(0).cast("long") - 1).alias("row_id"), (entry(1).cast("long") - 1).alias("col_id"), F.coalesce(entry(2).cast("double"), F.lit(1.0)).alias("value"))
-    return MatrixHandle(coordinates(rows), None, int(head.f[1]))
+    return MatrixHandle(coordinates(rows), None, int(head.f[1]), row_keys=spark.range(int(head.f[0])).select(F.col("id").alias("row_id")))
 
 
 def read_coordinates(spark: SparkSession, path: str, kind: str, n: int) -> MatrixHandle:
@@ -103,7 +113,7 @@ def store_blocks(a: MatrixHandle, path: str) -> None:
 
 def read_blocks(spark: SparkSession, path: str) -> MatrixHandle:
     rows = spark.read.parquet(path)
-    stats = read_stats(spark, path + "_stats")
+    stats = read_stats(spark, path + "_stats")  # these count rows without a nonzero too
     coords = rows.select("row_id", F.explode(F.arrays_zip("idx", "val")).alias("c")).select("row_id", F.col("c.idx").cast("long").alias("col_id"), F.col("c.val").alias("value"))
     out = MatrixHandle(coords, None, stats.n)
     out._rows, out._stats = rows, stats

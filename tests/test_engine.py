@@ -10,13 +10,15 @@ from tallspan.config import SvdOptions
 from tallspan.functions.rng import gaussian_block, gaussian_column, rademacher_block, uniform
 from tallspan.matrix import MatrixHandle, assert_finite, coordinates, dense, factor_frame
 from tallspan.operators import baselines, cx, leverage, measures, products, regions, select, svd
-from tallspan.operators.orthonormal import cholesky_qr, tall_skinny_qr, thin_qr
+from tallspan.operators.orthonormal import cholesky_qr, orthonormal_frame, tall_skinny_qr, thin_qr
 from tallspan.plans import cost, telemetry, workloads
+from tallspan.sources import tables
 
 
 def handle(spark, m):
     rows = [(i, j, float(m[i, j])) for i in range(m.shape[0]) for j in range(m.shape[1]) if m[i, j]]
-    return MatrixHandle(coordinates(spark.createDataFrame(rows or [(0, 0, 0.0)], "row_id long, col_id long, value double")), None, m.shape[1])
+    every = spark.range(m.shape[0]).select(F.col("id").alias("row_id"))
+    return MatrixHandle(coordinates(spark.createDataFrame(rows or [(0, 0, 0.0)], "row_id long, col_id long, value double")), None, m.shape[1], row_keys=every)
 
 
 @pytest.fixture(scope="module")
@@ -66,14 +68,88 @@ def test_pca_centres_without_forming(a, counts):
     centred = counts - counts.mean(axis=0)
     s = np.linalg.svd(centred, compute_uv=False)
     exact = svd.pca(a, 3, "exact")
-    assert np.allclose(exact.sigma, s[:3], rtol=1e-6) or a.stats().m != 60
+    assert np.allclose(exact.sigma, s[:3], rtol=1e-6)
     b = gaussian_block(12, 2)
-    if a.stats().m == 60:
-        assert np.allclose(products.gram_product(a, b, "block", center=svd.column_means(a)), centred.T @ centred @ b)
+    assert np.allclose(products.gram_product(a, b, "block", center=svd.column_means(a)), centred.T @ centred @ b)
     shares = svd.explained_variance(a, svd.pca(a, 12, "exact"))
     assert abs(shares.sum() - 1) < 1e-9 and svd.rank_for_energy(shares, 0.5) <= 12
 
 
+def test_rows_without_a_nonzero_are_rows(spark):
+    m = np.array([[4.0, 1, 0], [0, 0, 0], [3, 0, 2], [0, 0, 0], [0, 5, 1]])
+    a, centred = handle(spark, m), m - m.mean(axis=0)
+    s = np.linalg.svd(centred, compute_uv=False)
+    assert a.stats().m == 5 and np.allclose(svd.column_means(a), m.mean(axis=0))
+    r = svd.pca(a, 2, "exact")
+    assert np.allclose(r.sigma, s[:2]) and np.allclose(svd.pca(a, 2, oversample=1, q=30).sigma, s[:2])
+    u = np.array([x[1:] for x in sorted(r.left().collect())])
+    assert u.shape == (5, 2) and np.allclose(np.abs(u), np.abs(np.linalg.svd(centred, full_matrices=False)[0][:, :2]))
+    texts = spark.createDataFrame([(0, "ab ab cd"), (1, ""), (2, None), (3, "ab")], "doc_id long, text string")
+    assert tables.from_text(texts, "doc_id", "text").stats().m == 4
+    zeros = spark.createDataFrame([(0, "a", 1.0), (0, "a", -1.0), (1, None, 2.0), (2, "b", 3.0)], "r long, k string, v double")
+    t = tables.from_table(zeros, "r", ["k"], "v")
+    assert (t.stats().m, t.n, t.stats().nnz) == (3, 1, 1)
+
+
+@pytest.mark.parametrize("bad", [float("nan"), float("inf"), float("-inf")])
+def test_values_that_are_not_finite(spark, bad):
+    df = spark.createDataFrame([(0, 0, 1.0), (1, 1, bad)], "row_id long, col_id long, value double")
+    with pytest.raises(Exception, match="not finite"):
+        svd.exact_svd(MatrixHandle(coordinates(df), None, 2), 1)
+    with pytest.raises(Exception, match="not finite"):
+        tables.from_table(df, "row_id", ["col_id"], "value")
+
+
+def test_graded_directions(spark):
+    block = np.linalg.qr(gaussian_block(50, 6))[0] * 10.0 ** -np.arange(6) @ np.linalg.qr(gaussian_block(6, 6, 3))[0]
+    q, r, rank = orthonormal_frame(factor_frame(spark, block))
+    got = np.array([x[1:] for x in sorted(q.collect())])
+    assert rank == 6 and np.abs(got.T @ got - np.eye(6)).max() < 1e-12 and np.allclose(got @ r, block, atol=1e-12)
+    m = np.linalg.qr(gaussian_block(30, 12, 5))[0] * 10.0 ** -np.arange(12) @ np.linalg.qr(gaussian_block(12, 12, 4))[0]
+    a = handle(spark, m)
+    frame = svd.randomized_basis_frame(a, SvdOptions(4, 2, 2))
+    basis = np.array([x[1:] for x in sorted(frame.collect())])
+    assert measures.subspace_gap(basis, svd.randomized_svd(a, SvdOptions(4, 2, 2, strategy="block"), want_sigma=False).Q) < 1e-6
+    lost = np.ones((9, 2))
+    assert orthonormal_frame(factor_frame(spark, lost))[2] == 1 == thin_qr(lost)[2]
+
+
+@pytest.mark.parametrize("cache", [16 * 5 * 4, 16 * 5 * 5, 1 << 20])
+def test_chunk_rounds_hold_one_chunk(a, counts, monkeypatch, cache):
+    """As many rounds as chunks; no operand that is sent is over half the budget, and A Q comes the same way."""
+    sent, b, sc = [], rademacher_block(12, 5), a.spark.sparkContext
+    send = sc.broadcast
+    monkeypatch.setattr(sc, "broadcast", lambda x: sent.append(x.nbytes) or send(x))
+    assert np.array_equal(products.gram_product(a, b, "chunked", cache_bytes=cache), counts.T @ (counts @ b))
+    width = products.chunk_width(12, 5, cache)
+    assert len(sent) == cost.rounds(12, width) and max(sent) <= cache // 2
+    got = np.array([r[1:] for r in sorted(products.right_product(a, b, "chunked", cache).collect())])
+    assert np.array_equal(got, counts[(counts != 0).any(axis=1)] @ b)
+
+
+def test_gram_by_pairs_and_dense(spark, monkeypatch):
+    m = np.random.default_rng(8).poisson(0.05, (80, 40)).astype(float)
+    m[:3] = np.arange(40)
+    for limit in (1 << 20, 8 * 40 * 7):  # one pass, or several over rows of A'A
+        monkeypatch.setattr(products.config, "GRAM_TASK_BYTES", limit)
+        assert np.array_equal(products.gram_matrix(handle(spark, m)), m.T @ m)
+    row, cols = np.nonzero(m)
+    total = np.zeros((10, 40))
+    products._pair_sums(total, row, cols, m[row, cols], 80, 20, 30, limit=64)
+    assert np.array_equal(total, (m.T @ m)[20:30])
+
+
+def test_dictionaries_over_ranges(spark, monkeypatch):
+    from tallspan import matrix
+
+    monkeypatch.setattr(matrix, "DRIVER_KEYS", 10)
+    keys = [(f"k{i % 37:02d}", i % 3) for i in range(500)]
+    df = spark.createDataFrame([(i, k, j, 1.0) for i, (k, j) in enumerate(keys)], "r long, a string, b int, v double").repartition(6)
+    t = tables.from_table(df, "r", ["a", "b"], "v")
+    assert {(x.a, x.b): x.col_id for x in t.columns.collect()} == {k: i for i, k in enumerate(sorted(set(keys)))}
+    assert t.stats().nnz == 500
+
+
 def test_scores_and_draws(a):
     r = svd.exact_svd(a, 4)
     lev = leverage.leverage(r.V)
@@ -129,6 +205,8 @@ def test_arguments(a, spark):
         cx.cx_decompose(a, 2, 0)
     with pytest.raises(ValueError):
         assert_finite(spark.createDataFrame([(0, 0, float("nan"))], "row_id long, col_id long, value double"))
+    with pytest.raises(ValueError):
+        svd.randomized_svd(a, SvdOptions(3, 2), start=np.ones((11, 5)))
     assert coordinates(spark.createDataFrame([(0, 0, 1.0), (0, 0, 2.0), (1, 0, None)], "row_id long, col_id long, value double")).collect()[0].value == 3.0
 
 
@@ -137,7 +215,7 @@ def test_orthonormal(spark):
     q, r, rank = thin_qr(b)
     assert rank == 4 and np.allclose(q @ r, b) and (np.diag(r) > 0).all()
     for way in (cholesky_qr, tall_skinny_qr):
-        f, r2 = way(factor_frame(spark, b))
+        f, r2 = way(factor_frame(spark, b))[:2]
         got = np.array([x[1:] for x in sorted(f.collect())])
         assert np.allclose(got, q, atol=1e-9) and np.allclose(r2, r, atol=1e-9)
     assert thin_qr(np.ones((5, 2)))[2] == 1
@@ -219,4 +297,17 @@ def test_every_strategy_on_more_than_5000_rows(spark, monkeypatch):
 
 def test_right_product_knows_its_strategies(a):
     with pytest.raises(ValueError):
-        products.right_product(a, np.ones((12, 2)), "chunked")
+        products.right_product(a, np.ones((12, 2)), "other")
+
+
+def test_options_of_the_iteration(a, counts):
+    """A start block, orthonormalisation every few iterations, and a stop once the basis holds still."""
+    start = gaussian_block(12, 6, 9)
+    far = svd.randomized_svd(a, SvdOptions(3, 3, 40, strategy="block"), start=start)
+    want = np.linalg.svd(counts, compute_uv=False)[:3]
+    assert np.allclose(far.sigma, want, rtol=1e-4)
+    every = svd.randomized_svd(a, SvdOptions(3, 3, 6, strategy="block"))
+    rare = svd.randomized_svd(a, SvdOptions(3, 3, 6, orth_every=3, strategy="block"))
+    assert measures.subspace_gap(every.V, rare.V) < 1e-5
+    early = svd.randomized_svd(a, SvdOptions(3, 3, 200, tol=1e-9, strategy="block"))
+    assert early.passes < 150 and np.allclose(early.sigma, want, rtol=1e-3)

@@ -28,7 +28,7 @@ def test_stores(spark, sf, tmp_path):
     b = tables.read_blocks(spark, str(tmp_path / "blocks"))
     assert b.stats() == a.stats() and b.coords.agg(F.sum("value")).first()[0] == a.coords.agg(F.sum("value")).first()[0]
     store_column_chunks(a, str(tmp_path / "chunks"), 4)
-    one = read_column_chunk(spark, str(tmp_path / "chunks"), 1)
+    one = read_column_chunk(spark, str(tmp_path / "chunks"), 1, 4)
     assert {r.col_id for r in one.select("col_id").distinct().collect()} == {4, 5, 6, 7}
     block = gaussian_block(5, 2)
     tables.checkpoint_block(spark, block, str(tmp_path / "b"), 3)
