@@ -117,6 +117,16 @@ class TermTrie:
         return sorted(found, key=lambda x: (x[1].endswith("*"), x))
 
 
+def deletions(word: str, limit: int) -> set[str]:
+    """What is left of a word after so many letters are taken out, or fewer: two words within the limit have one in common."""
+    out = {word}
+    last = out
+    for _ in range(limit):
+        last = {w[:i] + w[i + 1 :] for w in last for i in range(len(w))}
+        out = out | last
+    return out
+
+
 def _any_of(pieces: set[str]) -> re.Pattern:
     """Matches where any of the pieces stands; nowhere if there are none."""
     return re.compile("|".join(map(re.escape, sorted(pieces))) or r"(?!)")
@@ -143,6 +153,9 @@ class Lexicon:
         self.least = min((len(x) - distance_limit(x) for x in beginnings), default=99)
         self.starts = {x[:2] for x in beginnings}
         self.later = _any_of({x[3:] for x in beginnings if distance_limit(x) == 1} | {y for x in beginnings if distance_limit(x) > 1 for y in (x[3:6], x[7:])})
+        # by limit: lengths that a misspelling (a beginning of one) can have, and what deletions leave of the terms (beginnings)
+        near = lambda of: [(k, {n for t in of if distance_limit(t) == k for n in range(len(t) - k, len(t) + k + 1)}, {d for t in of if distance_limit(t) == k for d in deletions(t, k)}) for k in {*map(distance_limit, of)} - {0}]
+        self.near_terms, self.near_starts = near(terms), near(beginnings)
 
     def node(self, word: str) -> str:
         """The lexicon's node of a word, or ''."""
@@ -170,8 +183,11 @@ class Lexicon:
         """False only for words that misspell no term and begin with no misspelt beginning."""
         n = len(word)
         if self.spans[0] <= n <= self.spans[1] and (("<" + word[:2], n) in self.ends or (">" + word[-2:], n) in self.ends or self.middles.search(word)):
-            return True
-        return n >= self.least and (word[:2] in self.starts or self.later.search(word) is not None)
+            if any(n in sizes and not left.isdisjoint(deletions(word, k)) for k, sizes, left in self.near_terms):
+                return True
+        if n >= self.least and (word[:2] in self.starts or self.later.search(word) is not None):
+            return any(m <= n and not left.isdisjoint(deletions(word[:m], k)) for k, sizes, left in self.near_starts for m in sizes)
+        return False
 
     def chance(self, kind: str, quoted: bool) -> float:
         p = self.odds.get(kind if kind[0] == "~" else kind[1:], 0.0) - 0.02 * (kind[0] == "@")
