@@ -2,28 +2,34 @@
 
 Every word is predicted from the two words on either side of it, with itself masked. The
 words of the whole corpus are counted in a table, by their 64-bit names. They fall into
-classes of about equal mass, so the chance of a word is its class's, from the network,
-times its own count's share of the class. The network (an embedding for each of the four
-places, one hidden layer, a softmax over classes) is trained in NumPy with Adagrad.
-
-Classes follow the fourth root and embeddings the square root of the counted vocabulary. The
-most frequent words, as many as a broadcast may hold, are known to every task with their
-class, embedding and share. Rarer ones have a class and an embedding by hash (so have the
-less frequent of the broadcast ones an embedding), but their counts are their own: scoring
-joins them from the table.
-
-Counts and training cover the whole corpus and are distributed: each task counts, then
-trains on its own documents from the common weights, and what tasks have learned is
-averaged by words, in as many rounds as there are parts of the corpus, each document in
-one of them. Both sums are reduced in chunks.
+cells of about equal mass, and cells into classes. The chance of a word is its class's,
+times its cell's within the class, both softmaxes of the network, times its own count's
+share of the cell; a word as frequent as a cell has one for itself. The network (an
+embedding for each of the four places, one hidden layer, a softmax over classes and one
+over the cells of each class, which start from the counts) is trained in NumPy with Adagrad.
+
+Classes, and cells of a class, follow the fourth root and embeddings the square root of the
+counted vocabulary. The most frequent words, as many as a broadcast may hold, are known to
+every task with their cell, embedding and share. Rarer ones have a cell and an embedding by
+hash (so have the less frequent of the broadcast ones an embedding), but their counts are
+their own: scoring joins them from the table.
+
+Counts and training cover the whole corpus and are distributed: documents are dealt by hash
+into shards, as many as the counts say, each is trained on in order of ids from the common
+weights, and what shards have learned is averaged by words, in as many rounds as there are
+parts of the corpus, each document in one of them. Scores do not depend on how the input is
+partitioned, but for the order in which averages are added up. Sums are reduced in chunks.
 
 Defined results: a document without words scores 0 in sum and null in mean; a null text
 has no words; places beyond a document's ends are a word of their own; a word that was not
-counted has a count of 0; an empty table gives no rows; repeated rows are scored each.
+counted has a count of 0; an empty table gives no rows; repeated rows are scored each; rows
+without id are scored too; texts are read whole; other columns are ignored.
 """
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -32,48 +38,54 @@ from pyspark.sql import functions as F
 from ..storage import written
 from .kernel import LOWER, SPACED_WORD, text_slabs, words
 
-#: Least embeddings and classes, width of embeddings, words on either side.
+#: Least embeddings and classes (and cells of a class), width of embeddings, words on either side.
 LEAST_IDS, LEAST_CLASSES, WIDTH, SIDE = 1 << 14, 64, 16, 2
+#: Offsets of the places around a word.
+PLACES = [*range(-SIDE, 0), *range(1, SIDE + 1)]
 #: Most frequent words that every task knows; the others' counts are joined.
 HEAD = 1 << 20
 #: Buckets of the lookup of those words, in bits of the name.
 BUCKET_BITS = 20
 #: Entries of a task's counts that are summed before they are sent.
 COUNTED = 1 << 21
-#: Words of a training step, step size, rounds over parts of the corpus.
+#: Words of a training step (more for more classes), step size, rounds over parts of the corpus.
 STEP, RATE, ROUNDS = 4096, 0.15, 2
+#: Shards of a round for corpora of as many times so many words, and groups in which a chunk of what shards learned is added up first.
+SHARDS, SHARD_WORDS, SALTS = 32, 1 << 16, 16
 #: Numbers of a chunk of a reduction.
 CHUNK = 1 << 14
 
 
 class Vocabulary:
-    """Classes, embedding rows and log-shares: of the most frequent words their own, of the others by hash."""
+    """Cells, embedding rows and log-shares: of the most frequent words their own, of the others by hash."""
 
     def __init__(self, names: np.ndarray, n: np.ndarray, distinct: int, total: int):
         self.total = total
         self.ids = max(LEAST_IDS, 1 << int(np.ceil(np.log2(16 * np.sqrt(max(distinct, 1))))))
         self.classes = max(LEAST_CLASSES, 8 * int(np.ceil(distinct**0.25 / 4)))
+        self.cells = self.classes**2
         order = np.lexsort((names, -n))
         smooth = n[order] + 1
         mass = total + distinct + 1
         below = np.cumsum(smooth) - smooth / 2
         of, row = np.empty(len(n), np.int32), np.empty(len(n), np.int32)
-        of[order] = np.minimum(below / mass * self.classes, self.classes - 1)
+        of[order] = np.minimum(below / mass * self.cells, self.cells - 1)
         self.own = self.ids // 2
         row[order] = np.arange(len(n))
         by_name = np.argsort(names)
         self.names, self.of, self.row = (x[by_name] for x in (names, of, row))
         self.smooth = smooth[np.argsort(order)][by_name]
         self.start = np.searchsorted(self.names >> np.uint64(64 - BUCKET_BITS), np.arange((1 << BUCKET_BITS) + 1, dtype=np.uint64)).astype(np.int32)
-        #: The first class of words that are not among these.
-        self.first = min(int(smooth.sum() / mass * self.classes), self.classes - 1)
-        self.weigh(np.zeros(self.classes))
+        #: The first cell of words that are not among these.
+        self.first = min(int(smooth.sum() / mass * self.cells), self.cells - 1)
+        self.weigh(np.zeros(self.cells))
 
     def weigh(self, others: np.ndarray) -> None:
-        """Log-masses of the classes, given what the other words bring to each, and log-shares."""
-        mass = np.bincount(self.of, weights=self.smooth, minlength=self.classes) + others
+        """Log-masses of the cells, given what the other words bring to each, and log-shares."""
+        mass = np.bincount(self.of, weights=self.smooth, minlength=self.cells) + others
         mass[self.first :] += 1  # a word that was not counted
         self.log_mass = np.log(np.maximum(mass, 1))
+        self.mass = mass.astype(np.float32)
         self.share = (np.log(self.smooth) - self.log_mass[self.of]).astype(np.float32)
 
     def __getstate__(self):
@@ -94,11 +106,11 @@ class Vocabulary:
         return out
 
     def look(self, names: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """Places among the most frequent words, embedding rows and classes."""
+        """Places among the most frequent words, embedding rows and cells."""
         found = self.find(names)
         low = (names & np.uint64(0xFFFFFFFF)).astype(np.int64)
         ids = (self.own + (low * (self.ids - self.own) >> 32)).astype(np.int32)
-        of = (self.first + (low * (self.classes - self.first) >> 32)).astype(np.int32)
+        of = (self.first + (low * (self.cells - self.first) >> 32)).astype(np.int32)
         known = np.flatnonzero(found >= 0)
         row = self.row[found[known]]
         ids[known[row < self.own]] = row[row < self.own]
@@ -106,8 +118,8 @@ class Vocabulary:
         return found, ids, of
 
 
-def contexts(data: np.ndarray, offsets: np.ndarray, vocabulary: Vocabulary) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Names, places among the most frequent words, classes, contexts (one row of embedding rows for each place) and the documents' offsets."""
+def contexts(data: np.ndarray, offsets: np.ndarray, vocabulary: Vocabulary) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Names, places among the most frequent words, cells, embedding rows, contexts (one row of embedding rows for each place) and the documents' offsets."""
     _, _, names, of_doc = words(LOWER[data], offsets, SPACED_WORD)
     found, ids, of = vocabulary.look(names)
     n = len(ids)
@@ -117,18 +129,31 @@ def contexts(data: np.ndarray, offsets: np.ndarray, vocabulary: Vocabulary) -> t
         same = doc[j:] == doc[:-j] if n > j else np.zeros(0, bool)
         around[SIDE - j, j:][same] = ids[:-j][same]
         around[SIDE + j - 1, :-j][same] = ids[j:][same]
-    return names, found, of, around, of_doc
+    return names, found, of, ids, around, of_doc
+
+
+def _softmax(x: np.ndarray) -> np.ndarray:
+    x -= x.max(axis=1, keepdims=True)
+    np.exp(x, out=x)
+    x /= x.sum(axis=1, keepdims=True)
+    return x
 
 
 class Network:
     """The weights, as one flat vector for reductions."""
 
-    def __init__(self, ids: int, classes: int, flat: np.ndarray | None = None):
+    def __init__(self, of: Vocabulary, flat: np.ndarray | None = None):
+        c = self.classes = of.classes
         # the last embedding is that of places beyond a document
-        self.shapes = [(2 * SIDE, ids + 1, WIDTH), (WIDTH,), (WIDTH, classes), (classes,)]
+        self.shapes = [(2 * SIDE, of.ids + 1, WIDTH), (WIDTH,), (WIDTH, c), (c,), (c, WIDTH, c), (c, c)]
         if flat is None:
             r = np.random.default_rng(7)
-            flat = np.concatenate([(r.standard_normal(int(np.prod(s))) * (0.1 if len(s) > 1 else 0)).astype(np.float32) for s in self.shapes])
+            parts = [(r.standard_normal(s) * (0.1 if len(s) == 3 and s[0] != c else 0)).astype(np.float32) for s in self.shapes]
+            parts[2] = (r.standard_normal(self.shapes[2]) * 0.1).astype(np.float32)
+            # both softmaxes start from the counts
+            mass = np.maximum(of.mass.reshape(c, c), 0.5)
+            parts[3], parts[5] = np.log(mass.sum(axis=1)), np.log(mass / mass.sum(axis=1, keepdims=True))
+            flat = np.concatenate([x.astype(np.float32).ravel() for x in parts])
         self.flat = flat
         at, self.parts = 0, []
         for s in self.shapes:
@@ -138,68 +163,121 @@ class Network:
 
     def forward(self, around: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Hidden layer and chances of the classes."""
-        embed, bias, out, out_bias = self.parts
+        embed, bias, out, out_bias = self.parts[:4]
         hidden = embed[0].take(around[0], axis=0)
         for j in range(1, 2 * SIDE):
             hidden += embed[j].take(around[j], axis=0)
         hidden += bias
         np.tanh(hidden, out=hidden)
-        chance = hidden @ out
-        chance += out_bias
-        np.minimum(chance, 60, out=chance)
-        np.exp(chance, out=chance)
-        chance /= chance.sum(axis=1, keepdims=True)
-        return hidden, chance
+        return hidden, _softmax(hidden @ out + out_bias)
+
+    def groups(self, of: np.ndarray) -> tuple[np.ndarray, list[tuple[int, int, int]]]:
+        """An order of the words by class, and (class, from, to) of each that occurs."""
+        of = (of // self.classes).astype(np.int16 if self.classes < 1 << 15 else np.int32)
+        order = np.argsort(of, kind="stable")
+        ends = np.searchsorted(of[order], np.arange(self.classes + 1))
+        return order, [(c, a, b) for c, (a, b) in enumerate(zip(ends[:-1].tolist(), ends[1:].tolist())) if a < b]
+
+    def log_chances(self, around: np.ndarray, of: np.ndarray) -> np.ndarray:
+        """Log-chances of the words' cells."""
+        order, groups = self.groups(of)
+        hidden, chance = self.forward(around[:, order])
+        cell, inner, inner_bias = of[order] % self.classes, self.parts[4], self.parts[5]
+        got = np.empty(len(of), np.float32)
+        for c, a, b in groups:
+            x = _softmax(hidden[a:b] @ inner[c] + inner_bias[c])
+            got[a:b] = chance[a:b, c] * x[np.arange(b - a), cell[a:b]]
+        out = np.empty(len(of))
+        out[order] = np.log(np.maximum(got, 1e-30))
+        return out
 
 
 class Trainer:
-    def __init__(self, ids: int, classes: int, flat: np.ndarray):
-        self.net = Network(ids, classes, flat.copy())
-        self.sums = [np.full(s if len(s) < 3 else s[:2], 1e-2, np.float32) for s in self.net.shapes]
-        self.words = 0
-
-    def step(self, around: np.ndarray, target: np.ndarray) -> None:
-        embed, bias, out, out_bias = self.net.parts
-        hidden, grad = self.net.forward(around)
-        grad[np.arange(len(target)), target] -= 1
-        grad /= len(target)
-        back = (grad @ out.T) * (1 - hidden * hidden)
-        for part, g, total in ((out, hidden.T @ grad, self.sums[2]), (out_bias, grad.sum(axis=0), self.sums[3]), (bias, back.sum(axis=0), self.sums[1])):
+    def __init__(self, of: Vocabulary, flat: np.ndarray):
+        self.net = Network(of, flat.copy())
+        self.sums = [np.full(s if k else s[:2], 1e-2, np.float32) for k, s in enumerate(self.net.shapes)]
+        # small corpora take smaller steps, and so enough of them
+        self.step_words, self.words = min(max(STEP, 64 * of.classes), max(256, of.total // 512)), 0
+
+    def slab(self, of: np.ndarray, ids: np.ndarray, around: np.ndarray, rng: np.random.Generator) -> None:
+        """One pass over a slab's words, in steps of neighbouring ones."""
+        for k in rng.permutation(-(-len(of) // self.step_words)):
+            self.step(of, ids, around, k * self.step_words, min(len(of), (k + 1) * self.step_words))
+
+    def step(self, of: np.ndarray, ids: np.ndarray, around: np.ndarray, at: int, to: int) -> None:
+        embed, bias, out, out_bias, inner, inner_bias = self.net.parts
+        around, n = around[:, at:to], to - at
+        order, groups = self.net.groups(of[at:to])
+        hidden, grad = self.net.forward(around[:, order])
+        cell = of[at:to][order] % self.net.classes
+        inner_grad, inner_bias_grad = np.zeros_like(inner), np.zeros_like(inner_bias)
+        back = np.empty_like(hidden)
+        for c, a, b in groups:
+            grad[a:b, c] -= 1
+            x = _softmax(hidden[a:b] @ inner[c] + inner_bias[c])
+            x[np.arange(b - a), cell[a:b]] -= 1
+            x /= n
+            back[a:b] = x @ inner[c].T
+            inner_grad[c] = hidden[a:b].T @ x
+            inner_bias_grad[c] = x.sum(axis=0)
+        grad /= n
+        back += grad @ out.T
+        back *= 1 - hidden * hidden
+        parts = ((out, hidden.T @ grad), (out_bias, grad.sum(axis=0)), (inner, inner_grad), (inner_bias, inner_bias_grad), (bias, back.sum(axis=0)))
+        for (part, g), total in zip(parts, (self.sums[2], self.sums[3], self.sums[4], self.sums[5], self.sums[1])):
             total += g * g
             part -= RATE * g / np.sqrt(total)
-        for j in range(2 * SIDE):
-            # rows of equal words meet: sort once, add runs
-            order = np.argsort(around[j], kind="stable")
-            ids = around[j][order]
-            first = np.flatnonzero(np.concatenate(([True], ids[1:] != ids[:-1])))
-            g = np.add.reduceat(back.take(order, axis=0), first, axis=0)
-            rows = ids[first]
-            self.sums[0][j, rows] += (g * g).mean(axis=1)
-            embed[j, rows] -= RATE * g / np.sqrt(self.sums[0][j, rows])[:, None]
-        self.words += len(target)
+        placed = np.empty_like(back)
+        placed[order] = back
+        # neighbours of neighbouring words are one stretch of words: sort its rows once, add runs of equal ones
+        low, high = max(0, at - SIDE), min(len(ids), to + SIDE)
+        own = ids[low:high]
+        order = np.argsort(own, kind="stable")
+        rows = own[order]
+        first = np.flatnonzero(np.concatenate(([True], rows[1:] != rows[:-1])))
+        rows, beyond = rows[first], embed.shape[1] - 1
+        for j, by in enumerate(PLACES):
+            inside = around[j] != beyond
+            spread = np.zeros((high - low, WIDTH), np.float32)
+            a, b = max(at, low - by), min(to, high - by)
+            spread[a + by - low : b + by - low] = placed[a - at : b - at] * inside[a - at : b - at, None]
+            g = np.add.reduceat(spread.take(order, axis=0), first, axis=0)
+            self._add(j, rows, g)
+            if not inside.all():
+                self._add(j, np.array([beyond]), placed[~inside].sum(axis=0, keepdims=True))
+        self.words += n
+
+    def _add(self, j: int, rows: np.ndarray, g: np.ndarray) -> None:
+        self.sums[0][j, rows] += np.einsum("ij,ij->i", g, g) / WIDTH
+        self.net.parts[0][j, rows] -= g * (RATE / np.sqrt(self.sums[0][j, rows]))[:, None]
 
 
 def _reduced(parts: DataFrame) -> dict[int, np.ndarray]:
-    """Sums of the vectors that tasks sent in chunks, added up by chunk."""
+    """Sums of the vectors that shards sent in chunks, added up by chunk and salt, then by chunk."""
+
+    def adder(kind):
+        def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            total, chunk = None, 0
+            for b in batches:
+                chunk = b.column("chunk")[0].as_py()
+                for v in b.column("part"):
+                    x = np.frombuffer(v.as_buffer(), kind)
+                    total = x.astype(np.float64) if total is None else total + x
+            yield pa.record_batch([pa.array([chunk], pa.int32()), pa.array([0], pa.int32()), pa.array([total.tobytes()], pa.binary())], names=["chunk", "salt", "part"])
 
-    def add(batches):
-        total, chunk = None, 0
-        for b in batches:
-            for c, v in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
-                x = np.frombuffer(v, np.float32).astype(np.float64)
-                total, chunk = x if total is None else total + x, c
-        yield pa.record_batch([pa.array([chunk], pa.int32()), pa.array([total.tobytes()], pa.binary())], names=["chunk", "total"])
+        return add
 
-    def merge(table: pa.Table) -> pa.Table:
-        return pa.Table.from_batches(list(add(table.to_batches())))
+    salted = parts.groupBy("chunk", "salt").applyInArrow(adder(np.float32), _PARTS)
+    return {r.chunk: np.frombuffer(r.part, np.float64) for r in salted.groupBy("chunk").applyInArrow(adder(np.float64), _PARTS).collect()}
 
-    rows = parts.groupBy("chunk").applyInArrow(merge, "chunk int, total binary").collect()
-    return {r.chunk: np.frombuffer(r.total, np.float64) for r in rows}
 
+_PARTS = "chunk int, salt int, part binary"
 
-def _chunks(vector: np.ndarray) -> pa.RecordBatch:
+
+def _chunks(vector: np.ndarray, salt: int) -> pa.RecordBatch:
     """A float32 vector in chunks."""
-    return pa.record_batch([pa.array(range(0, len(vector), CHUNK), pa.int32()), pa.array([vector[a : a + CHUNK].tobytes() for a in range(0, len(vector), CHUNK)], pa.binary())], names=["chunk", "part"])
+    at = range(0, len(vector), CHUNK)
+    return pa.record_batch([pa.array(at, pa.int32()), pa.array([salt] * len(at), pa.int32()), pa.array([vector[a : a + CHUNK].tobytes() for a in at], pa.binary())], names=["chunk", "salt", "part"])
 
 
 def counts(docs: DataFrame) -> DataFrame:
@@ -243,9 +321,9 @@ def classes(count: DataFrame) -> tuple[Vocabulary, DataFrame | None]:
     if held == distinct:
         return of, None
     rest = count.where(size < least)
-    class_of = F.lit(of.first) + F.shiftright(F.col("name").bitwiseAND(F.lit(0xFFFFFFFF)) * (of.classes - of.first), 32)
-    others = np.zeros(of.classes)
-    for r in rest.groupBy(class_of.cast("int").alias("c")).agg(F.sum(F.col("n") + 1).alias("mass")).collect():
+    cell_of = F.lit(of.first) + F.shiftright(F.col("name").bitwiseAND(F.lit(0xFFFFFFFF)) * (of.cells - of.first), 32)
+    others = np.zeros(of.cells)
+    for r in rest.groupBy(cell_of.cast("int").alias("c")).agg(F.sum(F.col("n") + 1).alias("mass")).collect():
         others[r.c] = r.mass
     of.weigh(others)
     return of, rest.select("name", F.log(F.col("n") + F.lit(1.0)).alias("log_n"))
@@ -254,27 +332,38 @@ def classes(count: DataFrame) -> tuple[Vocabulary, DataFrame | None]:
 def train(docs: DataFrame, of: Vocabulary, rounds: int = ROUNDS) -> np.ndarray:
     """Weights after one pass over all documents, in rounds of averaging."""
     sc = docs.sparkSession.sparkContext
-    flat = Network(of.ids, of.classes).flat
-    # a task reads as many words as it sends weights, at least, unless cores would idle
-    tasks = max(sc.defaultParallelism, of.total // (rounds * len(flat)))
+    flat = Network(of).flat
+    # a shard has as many words as it sends weights, but for corpora that would leave cores idle
+    shards = max(1, min(SHARDS, of.total // (rounds * SHARD_WORDS)), of.total // (rounds * len(flat)))
+    dealt = docs.withColumn("_h", F.xxhash64("doc_id", "text")).withColumn("shard", F.expr(f"cast(pmod(shiftrightunsigned(_h, 8), {shards}) as int)"))
     for turn in range(rounds):
         shared = sc.broadcast((flat, of))
 
         def run(batches):
             start, vocabulary = shared.value
-            trainer = Trainer(vocabulary.ids, vocabulary.classes, start)
-            rng = np.random.default_rng(turn)
-            for _, data, offsets in text_slabs(batches):
-                _, _, target, around, _ = contexts(data, offsets, vocabulary)
-                order = rng.permutation(len(target))
-                for a in range(0, len(order), STEP):
-                    pick = order[a : a + STEP]
-                    trainer.step(around[:, pick], target[pick])
-            weight = np.float32(trainer.words)
-            yield _chunks(np.concatenate(((trainer.net.flat - start) * weight, [weight])).astype(np.float32))
-
-        part = docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(rounds)) == turn).select("text").coalesce(tasks)
-        got = _reduced(part.mapInArrow(run, "chunk int, part binary"))
+
+            def learned(trainer):
+                weight = np.float32(trainer.words)
+                return _chunks(np.concatenate(((trainer.net.flat - start) * weight, [weight])).astype(np.float32), now % SALTS)
+
+            trainer, now, rng = None, -1, None
+            for batch in batches:
+                shard = batch.column("shard").to_numpy()
+                cuts = [0, *(np.flatnonzero(np.diff(shard)) + 1).tolist(), len(shard)]
+                for a, b in zip(cuts, cuts[1:]):
+                    if a < b and shard[a] != now:
+                        if trainer is not None:
+                            yield learned(trainer)
+                        now = int(shard[a])
+                        trainer, rng = Trainer(vocabulary, start), np.random.default_rng((turn, now))
+                    for _, data, offsets in text_slabs([batch.slice(a, b - a)]):
+                        _, _, target, ids, around, _ = contexts(data, offsets, vocabulary)
+                        trainer.slab(target, ids, around, rng)
+            if trainer is not None:
+                yield learned(trainer)
+
+        part = dealt.where(F.pmod("_h", F.lit(rounds)) == turn).repartitionById(int(shards), F.col("shard")).sortWithinPartitions("shard", "doc_id", "_h").select("shard", "text")
+        got = _reduced(part.mapInArrow(run, _PARTS))
         total = np.concatenate([got[c] for c in sorted(got)]) if got else np.zeros(len(flat) + 1)
         if total[-1] > 0:
             flat = (flat + total[:-1] / total[-1]).astype(np.float32)
@@ -288,17 +377,16 @@ def scored(docs: DataFrame, flat: np.ndarray, of: Vocabulary, share: DataFrame |
 
     def run(batches):
         weights, vocabulary = shared.value
-        net = Network(vocabulary.ids, vocabulary.classes, weights)
+        net = Network(vocabulary, weights)
+        step = max(STEP, 64 * vocabulary.classes)
         for rows, data, offsets in text_slabs(batches, slab_bytes=1 << 20):
-            names, found, target, around, of_doc = contexts(data, offsets, vocabulary)
+            names, found, target, _, around, of_doc = contexts(data, offsets, vocabulary)
             rare = found < 0
             # a rare word's log-count is joined
             score = np.concatenate(([0.0], -vocabulary.log_mass[target]))
             score[1:][~rare] = vocabulary.share[found[~rare]]
-            for a in range(0, len(target), STEP):
-                own = target[a : a + STEP]
-                _, chance = net.forward(around[:, a : a + STEP])
-                score[a + 1 : a + 1 + len(own)] += np.log(np.maximum(chance[np.arange(len(own)), own], 1e-30))
+            for a in range(0, len(target), step):
+                score[a + 1 : a + 1 + len(target[a : a + step])] += net.log_chances(around[:, a : a + step], target[a : a + step])
             total = np.cumsum(score)
             lists = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(rare)))[of_doc].astype(np.int32)), pa.array(names[rare].view(np.int64)))
             yield pa.record_batch([rows.column("doc_id"), pa.array(np.diff(of_doc), pa.int64()), pa.array(total[of_doc[1:]] - total[of_doc[:-1]]), lists], names=["doc_id", "n_words", "log_likelihood", "rare"])

@@ -526,28 +526,96 @@ def test_pages_of_other_layouts(open_, close, title):
 # language model and counts
 
 
-def test_pseudo_likelihood(spark, docs, empty):
-    r = random.Random(2)
+def chains(n, seed=2):
+    r = random.Random(seed)
     nxt = {f"w{k}": [f"w{r.randrange(40)}" for _ in range(2)] for k in range(40)}
-    def chain(n):
+
+    def chain():
         w = ["w0"]
-        while len(w) < n:
+        while len(w) < 300:
             w.append(r.choice(nxt[w[-1]]))
         return w
 
-    ordered = [chain(300) for _ in range(150)]
-    shuffled = [random.Random(k).sample(w, len(w)) for k, w in enumerate(ordered[:20])]
-    train = spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(ordered)], "doc_id long, text string").repartition(2)
+    return [chain() for _ in range(n)]
+
+
+def test_pseudo_likelihood(spark, docs, empty):
+    every = chains(170)
+    shuffled = [random.Random(k).sample(w, len(w)) for k, w in enumerate(every[:20])]
+    train = spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(every[:150])], "doc_id long, text string").repartition(2)
     of, share = lmscore.classes(lmscore.counts(train))
     flat = lmscore.train(train, of)
-    fresh = spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate([chain(300) for _ in range(20)] + shuffled)], "doc_id long, text string")
+    fresh = spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(every[150:] + shuffled)], "doc_id long, text string")
     s = {x.doc_id: x.mean_log for x in lmscore.scored(fresh, flat, of, share).collect()}
     assert min(s[i] for i in range(20)) > max(s[i] for i in range(20, 40))
+    # unseen documents score better than by their words' counts alone
+    n = Counter(x for w in every[:150] for x in w)
+    alone = [np.mean([np.log((n[x] + 1) / (sum(n.values()) + len(n) + 1)) for x in w]) for w in every[150:]]
+    assert all(s[i] > alone[i] + 0.3 for i in range(20))
+    # however the input is partitioned
+    again = lmscore.train(train.repartition(5), of)
+    assert np.abs(again - flat).max() < 1e-4
     got = lmscore.pseudo_likelihood(docs).collect()
     assert len(got) == docs.count() and all(x.mean_log is None or x.mean_log < 0 for x in got)
     assert lmscore.pseudo_likelihood(empty).count() == 0
 
 
+def test_scores_equal_plain_loops(spark):
+    """The summed log-probabilities, word by word, from the weights and counts alone."""
+    texts = [" ".join(w[:40]) for w in chains(12, 5)] + ["", "w1", "w3 w3", None]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)
+    of, share = lmscore.classes(lmscore.counts(df))
+    flat = lmscore.train(df, of)
+    embed, bias, out, out_bias, inner, inner_bias = lmscore.Network(of, flat).parts
+    vocab = sorted({x for t in texts for x in (t or "").split()})
+    raw = [x.encode() for x in vocab]
+    names = kernel.words(np.frombuffer(b"".join(raw), np.uint8), np.concatenate(([0], np.cumsum([len(x) for x in raw]))), kernel.SPACED_WORD)[2]
+    _, ids, cells = of.look(names)
+    row, cell = dict(zip(vocab, ids.tolist())), dict(zip(vocab, cells.tolist()))
+    n = Counter(x for t in texts for x in (t or "").split())
+    mass = Counter()
+    for x in vocab:
+        mass[cell[x]] += n[x] + 1
+    for x in range(of.first, of.cells):
+        mass[x] += 1
+    for r in lmscore.scored(df, flat, of, share).collect():
+        w, total = (texts[r.doc_id] or "").split(), 0.0
+        for i, x in enumerate(w):
+            h = bias.astype(float)
+            for j, by in enumerate((-2, -1, 1, 2)):
+                h = h + embed[j, row[w[i + by]] if 0 <= i + by < len(w) else of.ids]
+            h = np.tanh(h)
+            c, k = divmod(cell[x], of.classes)
+            first, second = np.exp(h @ out + out_bias), np.exp(h @ inner[c] + inner_bias[c])
+            total += math.log(first[c] / first.sum()) + math.log(second[k] / second.sum()) + math.log((n[x] + 1) / mass[cell[x]])
+        assert r.n_words == len(w) and math.isclose(r.log_likelihood, total, rel_tol=1e-4, abs_tol=1e-6)
+
+
+def test_gradients():
+    """A step follows the falling loss: against differences of the loss in single weights."""
+    rng = np.random.default_rng(3)
+    n = rng.integers(1, 50, 300)
+    of = lmscore.Vocabulary(rng.integers(1, 1 << 62, 300).astype(np.uint64), n, 300, int(n.sum()))
+    cells, ids = rng.choice(of.of, 200), rng.integers(0, 300, 200).astype(np.int32)
+    around = np.full((4, 200), of.ids, np.int32)
+    for j, by in enumerate(lmscore.PLACES):
+        t = np.arange(200)
+        ok = (t + by >= 0) & (t + by < 200) & ((t + by) // 50 == t // 50)
+        around[j, ok] = ids[t[ok] + by]
+    flat = lmscore.Network(of).flat
+    trainer = lmscore.Trainer(of, flat)
+    trainer.step(cells, ids, around, 0, 200)
+    moved = trainer.net.flat - flat
+    loss = lambda f: -lmscore.Network(of, f.astype(np.float32)).log_chances(around, cells).mean()
+    assert loss(trainer.net.flat) < loss(flat)
+    for k in np.argsort(-np.abs(moved))[:: 4000][:30]:
+        up, down = flat.copy(), flat.copy()
+        up[k] += 0.01
+        down[k] -= 0.01
+        if abs(moved[k]) > 1e-4:
+            assert np.sign(loss(up) - loss(down)) == -np.sign(moved[k])
+
+
 @pytest.mark.parametrize("head", [1 << 18, 20, 0])
 def test_words_have_their_own_counts(spark, monkeypatch, head):
     monkeypatch.setattr(lmscore, "HEAD", head)
@@ -563,12 +631,12 @@ def test_words_have_their_own_counts(spark, monkeypatch, head):
     of, share = lmscore.classes(count)
     assert (share is None) == (head > 30_000)
     class_of = of.look(names)[2]
-    # the shares of a class's words, and of one that was not counted, add up to 1
-    mass = np.bincount(class_of, weights=[want[w] + 1 for w in vocab], minlength=of.classes)
+    # the shares of a cell's words, and of one that was not counted, add up to 1
+    mass = np.bincount(class_of, weights=[want[w] + 1 for w in vocab], minlength=of.cells)
     mass[of.first :] += 1
     assert np.allclose(np.log(mass[class_of]), of.log_mass[class_of])
-    flat = lmscore.Network(of.ids, of.classes).flat
-    # words without neighbours: in one class, scores differ by the counts alone
+    flat = lmscore.Network(of).flat
+    # words without neighbours: in one cell, scores differ by the counts alone
     alone = spark.createDataFrame([*enumerate(vocab), (30_000, "unseen"), (0, "w0")], "doc_id long, text string").repartition(4)
     got = lmscore.scored(alone, flat, of, share).collect()
     assert len(got) == 30_002 and sum(x.doc_id == 0 for x in got) == 2
