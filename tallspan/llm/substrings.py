@@ -1,19 +1,21 @@
 """Removal of long repeated word sequences by recompression.
 
-Words get global names (64-bit, from their letters alone). In each round the symbols are
-split in two halves by a bit of their name, and every neighbouring pair of a left and a
-right symbol is replaced by the pair's global name; pairs never overlap, so whether a
-pair is named depends on nothing but itself. Runs of one symbol are never split between
-halves and keep all their borders. Equal word sequences therefore get equal symbols
-everywhere but at their rims: after r rounds a border between symbols depends on the
-2^(r-1) words on either side.
-
-A window of 13 words has, whatever its text, a border of the second round with four
-words on either side inside the window. The borders that reached the third round go
-first, then the least name of the eight words around decides; that name is the window's
-key. Equal windows have equal keys wherever they stand. Keys that two documents share
-reveal possible repeats; the windows under shared keys are verified by their own names,
-and a word goes if a window over it also starts in a document with a smaller id.
+Words get global names (64-bit, from their letters alone). Each round first names runs: a
+maximal run of one symbol becomes a symbol of its own. Then symbols are split in two halves
+by a bit of their name, and every neighbouring pair of a left and a right symbol is replaced
+by the pair's name; such pairs never overlap. Names are functions of what they stand for, so
+one name means one word sequence in all documents and no round needs a join. With every
+symbol goes the stretch of words that it depends on: wherever those words stand, the symbol
+stands, so equal word sequences have equal symbols everywhere but at their rims.
+
+A window of 13 words is found by its symbols: of the symbols of the second round whose
+stretch lies within it (of the first round if there is none, of the window itself if there
+is none of these) that of least name, with its stretch, is the window's key. Equal windows
+have equal keys wherever they stand. Keys that two documents share reveal possible repeats;
+the windows under shared keys are verified by their own names, and a word goes if a window
+over it also starts in a document with a smaller id. Symbols of a third round depend on more
+than 13 words, but for a few; a symbol alone, without its stretch, is of 1.7 words on average
+and stands in nearly every document: that is why the stretch belongs to the key.
 
 What a slab of documents can settle by itself (a key that two of its documents share, a
 window that an earlier one of its documents has) it does not send, so a passage of very
@@ -22,11 +24,12 @@ many documents sends one entry a slab. Entries travel as packed bytes, dealt by
 Defined results: a null text has no words; documents of fewer words than a window keep
 all of them; windows are judged on the input; repeats within one document, and between
 rows of one id, stay; rows without an id lose nothing and take nothing from others; an
-empty table gives no rows.
+empty table gives no rows; all other columns of documents stay, whatever their names.
 """
 
 from __future__ import annotations
 
+from dataclasses import dataclass
 from itertools import compress
 
 import numpy as np
@@ -39,51 +42,98 @@ from .kernel import SPACED_WORD, mix, text_slabs, unused, window_starts, windows
 
 #: Words of a window.
 WINDOW = 13
-#: Words on either side of a border that its key covers.
-_RIM = 4
+#: Rounds of naming runs and pairs.
+ROUNDS = 2
 U64 = np.uint64
 _SENT = "bucket int, kind int, base long, docs binary, names binary"
+_RUN, _PAIR, _PLACE = U64(0x51ED270B27B4F3CF), U64(0x9FB21C651E98DF25), 0xA0761D6478BD642F
 
 
-def symbols(names: np.ndarray, of_doc: np.ndarray, rounds: int) -> list[tuple[np.ndarray, np.ndarray]]:
-    """Starts (in words) and names of the symbols after each round."""
-    start = np.arange(len(names))
-    head = np.zeros(len(names) + 1, bool)
-    head[of_doc] = True
+@dataclass
+class Symbols:
+    """Symbols after a round: first word and end, name, and the words (from lo, before hi) that each depends on.
+
+    At a document's rim there is no saying what would stand beyond: lo is below 0, or hi beyond all words.
+    """
+
+    start: np.ndarray
+    end: np.ndarray
+    name: np.ndarray
+    lo: np.ndarray
+    hi: np.ndarray
+
+
+def symbols(names: np.ndarray, of_doc: np.ndarray, rounds: int = ROUNDS) -> list[Symbols]:
+    """The symbols of a slab's words after each round of naming runs, then pairs."""
+    n = len(names)
+    beyond = 1 << 40
+    start = np.arange(n)
+    end, lo, hi = start + 1, start, start + 1
+    doc = np.searchsorted(of_doc, start, side="right")
     out = []
     for r in range(1, rounds + 1):
-        right = (mix(names + U64(0x51ED270B * r)) & U64(1)).astype(bool)
-        pair = np.zeros(len(names), bool)
-        pair[:-1] = ~right[:-1] & right[1:] & ~head[start[1:]]
-        second = np.zeros(len(names), bool)
-        second[1:] = pair[:-1]
-        at = np.flatnonzero(pair)
-        joined = names.copy()
-        joined[at] = mix(names[at] * U64(0x9FB21C651E98DF25) + mix(names[at + 1] + U64(r)))
-        names, start = joined[~second], start[~second]
-        out.append((start, names))
+        # a border of runs depends on the symbols at either side; joins a run to its neighbours' words
+        head = np.ones(len(names), bool)
+        head[1:] = (names[1:] != names[:-1]) | (doc[1:] != doc[:-1])
+        first = np.flatnonzero(head)
+        last = np.append(first[1:], len(names)) - 1
+        before, after = np.maximum(first - 1, 0), np.minimum(last + 1, len(names) - 1)
+        whole_lo = np.where((first > 0) & (doc[before] == doc[first]), lo[before], -beyond)
+        whole_hi = np.where((last + 1 < len(names)) & (doc[after] == doc[first]), hi[after], beyond)
+        size = last - first + 1
+        names = np.where(size > 1, mix(names[first] * _RUN + size.astype(U64)), names[first])
+        start, end, doc, lo, hi = start[first], end[last], doc[first], np.minimum(lo[first], whole_lo), np.maximum(hi[last], whole_hi)
+        # pairs; a symbol's rims depend on itself and its neighbours
+        right = (mix(names + U64(r)) & U64(1)).astype(bool)
+        near = doc[1:] == doc[:-1]
+        pair = np.append(~right[:-1] & right[1:] & near, False)
+        rim_lo = np.concatenate(([-beyond], np.where(near, np.minimum(lo[:-1], lo[1:]), -beyond), [-beyond]))
+        rim_hi = np.concatenate(([beyond], np.where(near, np.maximum(hi[:-1], hi[1:]), beyond), [beyond]))
+        first = np.flatnonzero(np.concatenate(([True], ~pair[:-1])))
+        last = first + pair[first]
+        joined = mix(names[first] * _PAIR + mix(names[last] + U64(r)))
+        names = np.where(pair[first], joined, names[first])
+        lo, hi = np.minimum(rim_lo[first], rim_lo[last + 1]), np.maximum(rim_hi[first], rim_hi[last + 1])
+        start, end, doc = start[first], end[last], doc[first]
+        out.append(Symbols(start, end, names, lo, hi))
     return out
 
 
+def _stretches(names: np.ndarray):
+    """Names of word stretches, given by their first words and ends, from one running sum."""
+    step = np.full(len(names) + 1, _PLACE, U64)
+    step[0] = 1
+    back = np.full(len(names) + 1, pow(_PLACE, -1, 1 << 64), U64)
+    back[0] = 1
+    up, down = np.multiply.accumulate(step), np.multiply.accumulate(back)
+    total = np.concatenate((np.zeros(1, U64), np.cumsum(names * up[:-1], dtype=U64)))
+    return lambda lo, hi: mix((total[hi] - total[lo]) * down[lo] + (hi - lo).astype(U64))
+
+
 def window_keys(names: np.ndarray, of_doc: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Places of all windows and the key of each."""
     n = len(names)
     ok = np.flatnonzero(window_starts(of_doc, WINDOW)) if n else np.zeros(0, np.int64)
     if not len(ok):
         return ok, np.zeros(0, U64)
-    rounds = symbols(names, of_doc, 3)
-    around = windows(names, 2 * _RIM) >> U64(1)
-    rank = np.full(n + 2 * WINDOW, U64(2**64 - 1))
-    borders = rounds[1][0]
-    borders = borders[(borders >= _RIM) & (borders <= n - _RIM)]
-    rank[borders] = around[borders - _RIM] | U64(1 << 63)
-    high = rounds[2][0]
-    high = high[(high >= _RIM) & (high <= n - _RIM)]
-    rank[high] = around[high - _RIM]
-    two = np.minimum(rank[:-1], rank[1:])
-    four = np.minimum(two[:-2], two[2:])
-    six = np.minimum(four[:-2], two[4:])
-    return ok, six[ok + _RIM]
+    of, none = _stretches(names), U64(2**64 - 1)
+    key = np.full(n, none)
+    missing = ok
+    for s in reversed(symbols(names, of_doc)):
+        inside = np.flatnonzero(s.hi - s.lo <= WINDOW)
+        lo, hi = s.lo[inside], s.hi[inside]
+        named = mix(s.name[inside] + of(lo, hi)) >> U64(1)
+        least = np.full(n, none)
+        for back in range(WINDOW):  # the windows that a stretch lies in
+            at = lo - back
+            use = (at >= 0) & (hi <= at + WINDOW)
+            if not use.any():
+                break
+            np.minimum.at(least, at[use], named[use])
+        key[missing] = least[missing]
+        missing = missing[key[missing] == none]
+    key[missing] = of(missing, missing + WINDOW) >> U64(1)  # of the window itself
+    return ok, key[ok]
 
 
 def _names48(keys: np.ndarray) -> np.ndarray:

@@ -336,10 +336,56 @@ def test_substrings(docs, empty):
     assert {r.doc_id for r in kept.collect()} == {i for i, n, g, k in brute_removed(rows_of(docs)) if not g or k}
 
 
+def test_repeats_have_equal_symbols_in_each_round():
+    """Runs and pairs of a passage are named alike wherever it stands, but at its rims; a symbol's name means one word sequence."""
+    r = np.random.default_rng(6)
+    for alphabet in (2, 4, 300):
+        word = lambda n: r.integers(0, alphabet, n)  # noqa: E731, B023
+        passage = np.concatenate((word(30), np.full(5, 1), word(30)))
+        texts = [np.concatenate((word(20 + k), passage, word(20))) for k in range(6)]
+        flat = np.concatenate(texts)
+        of_doc = np.concatenate(([0], np.cumsum([len(t) for t in texts])))
+        names = kernel.mix(flat.astype(np.uint64) + np.uint64(5))
+        means, runs = {}, 0
+        for level, s in enumerate(substrings.symbols(names, of_doc, 3)):
+            # symbols tile the words, within documents
+            assert (s.start[1:] == s.end[:-1]).all() and s.start[0] == 0 and s.end[-1] == len(flat)
+            assert set(of_doc[:-1].tolist()) <= set(s.start.tolist())
+            for a, b, x in zip(s.start.tolist(), s.end.tolist(), s.name.tolist()):
+                assert means.setdefault(x, tuple(flat[a:b])) == tuple(flat[a:b])
+                runs += b - a > 2 and len(set(flat[a:b].tolist())) == 1
+            inside = []
+            for k in range(6):
+                at = int(of_doc[k]) + 20 + k
+                use = (s.lo >= at) & (s.hi <= at + len(passage))
+                inside.append(sorted(zip((s.start[use] - at).tolist(), (s.end[use] - at).tolist(), s.name[use].tolist(), (s.lo[use] - at).tolist(), (s.hi[use] - at).tolist())))
+            assert all(x == inside[0] for x in inside) and len(inside[0]) > (0 if level == 2 else 4)
+        assert runs
+
+
+def test_keys_are_symbols_with_their_stretch():
+    r = np.random.default_rng(4)
+    names = kernel.mix(r.integers(0, 200, 4000).astype(np.uint64))
+    of_doc = np.array([0, 4000])
+    at, keys = substrings.window_keys(names, of_doc)
+    of = substrings._stretches(names)
+    by = {}
+    for s in substrings.symbols(names, of_doc):
+        for lo, hi, x in zip(s.lo.tolist(), s.hi.tolist(), s.name):
+            if 0 <= lo and hi - lo <= 13:
+                by.setdefault(int(kernel.mix(np.array([x]) + of(np.array([lo]), np.array([hi])))[0] >> np.uint64(1)), []).append((lo, hi))
+    of_symbol = [k for k, x in zip(at.tolist(), keys.tolist()) if any(k <= lo and hi <= k + 13 for lo, hi in by.get(x, []))]
+    assert len(of_symbol) > 0.97 * len(at)
+
+
 def test_windows_always_have_keys():
     r = np.random.default_rng(1)
-    for alphabet in (1, 2, 3, 50):
+    for alphabet in (1, 2, 3, 5, 50):
         names = kernel.mix(r.integers(0, alphabet, 3000).astype(np.uint64))
+        if alphabet == 5:  # the same passages at many places
+            some = names[:200].copy()
+            for a in range(400, 2900, 231):
+                names[a : a + 60] = some[a % 97 : a % 97 + 60]
         at, keys = substrings.window_keys(names, np.array([0, 1000, 1005, 3000]))
         assert len(at) == 988 + 1983 and (keys != np.uint64(2**64 - 1)).all()
         seen = {}
