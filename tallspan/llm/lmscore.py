@@ -50,8 +50,8 @@ BUCKET_BITS = 20
 COUNTED = 1 << 21
 #: Words of a training step (more for more classes), step size, rounds over parts of the corpus.
 STEP, RATE, ROUNDS = 4096, 0.15, 2
-#: Shards of a round for corpora of as many times so many words, and groups in which a chunk of what shards learned is added up first.
-SHARDS, SHARD_WORDS, SALTS = 32, 1 << 16, 16
+#: Shards of a round for corpora of as many times so many words, and shards whose chunks are added up in one group first.
+SHARDS, SHARD_WORDS, GROUP = 16, 1 << 16, 64
 #: Numbers of a chunk of a reduction.
 CHUNK = 1 << 14
 
@@ -333,8 +333,9 @@ def train(docs: DataFrame, of: Vocabulary, rounds: int = ROUNDS) -> np.ndarray:
     """Weights after one pass over all documents, in rounds of averaging."""
     sc = docs.sparkSession.sparkContext
     flat = Network(of).flat
-    # a shard has as many words as it sends weights, but for corpora that would leave cores idle
-    shards = max(1, min(SHARDS, of.total // (rounds * SHARD_WORDS)), of.total // (rounds * len(flat)))
+    # a shard has twice as many words as it sends weights, but for corpora that would leave cores idle
+    shards = max(1, min(SHARDS, of.total // (rounds * SHARD_WORDS)), of.total // (rounds * 2 * len(flat)))
+    salts = -(-shards // GROUP)
     dealt = docs.withColumn("_h", F.xxhash64("doc_id", "text")).withColumn("shard", F.expr(f"cast(pmod(shiftrightunsigned(_h, 8), {shards}) as int)"))
     for turn in range(rounds):
         shared = sc.broadcast((flat, of))
@@ -344,7 +345,7 @@ def train(docs: DataFrame, of: Vocabulary, rounds: int = ROUNDS) -> np.ndarray:
 
             def learned(trainer):
                 weight = np.float32(trainer.words)
-                return _chunks(np.concatenate(((trainer.net.flat - start) * weight, [weight])).astype(np.float32), now % SALTS)
+                return _chunks(np.concatenate(((trainer.net.flat - start) * weight, [weight])).astype(np.float32), now % salts)
 
             trainer, now, rng = None, -1, None
             for batch in batches:
