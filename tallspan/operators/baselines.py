@@ -13,18 +13,18 @@ from .products import gram_matrix, gram_product, right_product
 
 
 def numpy_product(idx: list[np.ndarray], val: list[np.ndarray], block: np.ndarray, level: str, chunk: int = 4096) -> np.ndarray:
-    """A'A B on one core at four levels: rowloop (a loop over nonzeros, an output for each row), shared (one output), chunked (rounds over its columns), vectorised (whole slabs)."""
+    """A'A B on one core at four levels: rowloop (a loop over nonzeros, an output for each row that is then added), shared (one output), chunked (rounds over its columns), vectorised (whole slabs)."""
     n, w = block.shape
     total = np.zeros((n, w))
     if level == "rowloop":
         for i, v in zip(idx, val):
-            own = np.zeros((n, w))
-            left = np.zeros(w)
+            own, left = np.zeros((len(i), w)), np.zeros(w)
             for j, x in zip(i, v):
                 left += x * block[j]
-            for j, x in zip(i, v):
-                own[j] += x * left
-            total += own
+            for k, x in enumerate(v):
+                own[k] += x * left
+            for k, j in enumerate(i):
+                total[j] += own[k]
     elif level == "shared":
         for i, v in zip(idx, val):
             left = np.zeros(w)

@@ -11,10 +11,10 @@ from pyspark.sql import functions as F
 
 from ..config import SvdOptions
 from ..matrix import MatrixHandle
-from .leverage import leverage, norm_scores, row_leverage
+from .leverage import basis_row_leverage, leverage, norm_scores, row_leverage
 from .measures import residual_from, selector
 from .products import gram_product
-from .select import distinct_columns, draw_distinct, sample_columns, take_columns, top_columns
+from .select import distinct_columns, draw_distinct, sample_columns, sample_frame, take_columns, top_columns
 from .svd import SvdResult, exact_svd, randomized_svd
 
 #: Relative size under which directions of C'C count as absent (repeated or dependent columns).
@@ -133,7 +133,11 @@ def cur_decompose(a: MatrixHandle, rank: int, c: int, r: int, oversample: int =
     return CurResult(take_columns(a, cols), u, picked, cols, rows, residual_from(a.stats().sum_sq, d, d[:, cols], u @ rmat))
 
 
-def important_rows(a: MatrixHandle, rank: int, top: int, **options) -> DataFrame:
-    """Rows by leverage: what a decomposition of the transpose would draw from, without forming it."""
-    svd = randomized_svd(a, SvdOptions(rank, **options))
-    return row_leverage(svd).orderBy(F.desc("leverage"), "row_id").limit(top)
+def cx_rows(a: MatrixHandle, q: np.ndarray, c: int, seed: int = 42) -> tuple[DataFrame, DataFrame]:
+    """Rows of A drawn by leverage against a basis, and the draws (trial, u, row_id): columns that a
+    factorization of the transpose takes. Row scores stay on tables; c draws reach the driver."""
+    if c < 1:
+        raise ValueError("c must be at least 1")
+    scores = basis_row_leverage(a, q).select(F.col("row_id").alias("col_id"), F.col("leverage").alias("probability"))
+    draws = sample_frame(scores, c, seed).withColumnRenamed("col_id", "row_id")
+    return a.coords.join(F.broadcast(draws.select("row_id").distinct()), "row_id", "left_semi"), draws

@@ -55,9 +55,10 @@ def randomized_svd(a: MatrixHandle, options: SvdOptions, want_sigma: bool = True
     With truncate 'before' the slack columns go before the small decomposition, and the
     scores of the basis are final then: without want_sigma the last pass is skipped.
     """
-    stats = a.stats()
-    options.check(stats.m, a.n)
     log, before = PhaseLog(), a.passes
+    with log.phase("metadata"):
+        stats = a.stats()
+    options.check(stats.m, a.n)
     block = gaussian_block(a.n, options.width, options.seed) if start is None else np.asarray(start, dtype=float)
     if block.shape != (a.n, options.width):
         raise ValueError(f"the start block is {block.shape}, not {(a.n, options.width)}")
@@ -70,13 +71,14 @@ def randomized_svd(a: MatrixHandle, options: SvdOptions, want_sigma: bool = True
                 gram = gram - stats.m * np.outer(center, center)
     q = None
     for t in range(options.q):
-        with log.phase("iterate", t):
+        with log.phase("product", t):
             block = gram @ block if gram is not None else gram_product(a, block, strategy, center)
-            if (t + 1) % options.orth_every == 0 or t == options.q - 1:
+        if (t + 1) % options.orth_every == 0 or t == options.q - 1:
+            with log.phase("qr", t):
                 last, (q, _, _) = q, thin_qr(block)
                 block = q
-                if options.tol is not None and last is not None and 1 - np.linalg.svd(last.T @ q, compute_uv=False)[: options.rank].min() < options.tol:
-                    break
+            if options.tol is not None and last is not None and 1 - np.linalg.svd(last.T @ q, compute_uv=False)[: options.rank].min() < options.tol:
+                break
     if options.truncate == "before":
         q = q[:, : options.rank]
         if not want_sigma:

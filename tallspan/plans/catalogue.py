@@ -318,17 +318,36 @@ def _draws(spark, d):
     return spark.createDataFrame([(i, j) for i, _, j in draws], "trial long, col_id long").join(_keyed(a), "col_id").select("trial", "col")
 
 
-_DRAW_CTES = [*sqlgen.scores("bigram", W, Q), "cum AS MATERIALIZED (SELECT j, sum(p) OVER (ORDER BY j) hi, sum(p) OVER (ORDER BY j) - p lo FROM lev)", f"u AS MATERIALIZED (SELECT t trial, {uniform_sql(42, 't', '0', 'd')} * (SELECT max(hi) FROM cum) x FROM range(10) r(t))", "drawn AS MATERIALIZED (SELECT trial, j FROM u JOIN cum ON x >= lo AND x < hi)"]
+def _draw_ctes(name: str, width: int, q: int, c: int = 10) -> list[str]:
+    cum = "cum AS MATERIALIZED (SELECT j, sum(p) OVER (ORDER BY j) hi, sum(p) OVER (ORDER BY j) - p lo FROM lev)"
+    u = f"u AS MATERIALIZED (SELECT t trial, {uniform_sql(42, 't', '0', 'd')} * (SELECT max(hi) FROM cum) x FROM range({c}) r(t))"
+    return [*sqlgen.scores(name, width, q), cum, u, "drawn AS MATERIALIZED (SELECT trial, j FROM u JOIN cum ON x >= lo AND x < hi)"]
+
+
+_DRAW_CTES = _draw_ctes("bigram", W, Q)
 _DRAWS_SQL = sqlgen.with_(_DRAW_CTES, "SELECT trial::BIGINT trial, k1 || '|' || k2 col FROM drawn JOIN d USING (j)")
 
 
-def _cx_columns(spark, d):
-    a = workloads.document_bigram(spark, d)
-    r = cx.cx_decompose(a, W, 10, oversample=0, q=Q, strategy="block")
-    return r.C.join(_keyed(a), "col_id").select("row_id", "col", "value")
+def _cx_columns(name: str, rank: int, q: int) -> tuple[Query, str]:
+    def run(spark, d):
+        a = workloads.MATRICES[name](spark, d)
+        r = cx.cx_decompose(a, rank, 10, oversample=0, q=q, strategy="block")
+        return r.C.join(_keyed(a), "col_id").select("row_id", "col", "value")
+
+    return run, sqlgen.with_(_draw_ctes(name, rank, q), f"SELECT i row_id, {_KEY[name]} col, v \"value\" FROM a JOIN d USING (j) WHERE j IN (SELECT j FROM drawn)")
 
 
-_CX_SQL = sqlgen.with_(_DRAW_CTES, "SELECT i row_id, k1 || '|' || k2 col, v \"value\" FROM a JOIN d USING (j) WHERE j IN (SELECT j FROM drawn)")
+def _cx_rows(name: str, c: int = 10) -> tuple[Query, str]:
+    """Actual rows, drawn by their leverage: the columns that a factorization of the transpose takes."""
+
+    def run(spark, d):
+        a, r = _basis(spark, d, name, 1, 5)
+        rows, _ = cx.cx_rows(a, r.Q, c)
+        return rows.join(_keyed(a), "col_id").select("row_id", "col", "value")
+
+    scores = [*sqlgen.scores(name, 1, 5), "y AS MATERIALIZED (SELECT i, sum(v * x) y FROM a JOIN basis USING (j) GROUP BY i)", "p AS MATERIALIZED (SELECT i, y * y / (SELECT sum(y * y) FROM y) p FROM y)", "cum AS MATERIALIZED (SELECT i, sum(p) OVER (ORDER BY i) hi, sum(p) OVER (ORDER BY i) - p lo FROM p)"]
+    drawn = [f"u AS MATERIALIZED (SELECT {uniform_sql(42, 't', '0', 'd')} * (SELECT max(hi) FROM cum) x FROM range({c}) r(t))", "drawn AS MATERIALIZED (SELECT DISTINCT i FROM u JOIN cum ON x >= lo AND x < hi)"]
+    return run, sqlgen.with_([*scores, *drawn], f"SELECT i row_id, {_KEY[name]} col, v \"value\" FROM a JOIN d USING (j) WHERE i IN (SELECT i FROM drawn)")
 
 
 def _cx_variants(spark, d):
@@ -352,12 +371,12 @@ def _cx_variants(spark, d):
     return spark.createDataFrame(rows, "matrix string, c int, scores string, draw string, coefficients string, columns int, residual double, ratio double")
 
 
-def _row_leverage(spark, d):
-    a, r = _basis(spark, d, "events", 1, 5)
-    return leverage.basis_row_leverage(a, r.Q).select("row_id", stable_round("leverage").alias("leverage"))
-
+def _row_leverage(name: str) -> tuple[Query, str]:
+    def run(spark, d):
+        a, r = _basis(spark, d, name, 1, 5)
+        return leverage.basis_row_leverage(a, r.Q).select("row_id", stable_round("leverage").alias("leverage"))
 
-_ROWLEV_SQL = sqlgen.with_([*sqlgen.scores("events", 1, 5), "y AS MATERIALIZED (SELECT i, sum(v * x) y FROM a JOIN basis USING (j) GROUP BY i)"], f"SELECT i row_id, {_R('y * y / (SELECT sum(y * y) FROM y)')} leverage FROM y")
+    return run, sqlgen.with_([*sqlgen.scores(name, 1, 5), "y AS MATERIALIZED (SELECT i, sum(v * x) y FROM a JOIN basis USING (j) GROUP BY i)"], f"SELECT i row_id, {_R('y * y / (SELECT sum(y * y) FROM y)')} leverage FROM y")
 
 
 def _docs_by_quality(spark, d):
@@ -390,11 +409,11 @@ def _offset_pairs(spark, d):
 _OFFSET_SQL = "WITH p AS (SELECT hour(ts)::DOUBLE c, sum(round(value * 100)) / (SELECT sum(round(value * 100)) FROM events) p FROM events GROUP BY 1), l AS (SELECT c FROM p WHERE p >= 0.03::DOUBLE), s AS (SELECT unnest([6::DOUBLE, 12::DOUBLE]) shift) SELECT x.c coord_a, y.c coord_b, shift, y.c - x.c delta FROM l x, l y, s WHERE abs(y.c - x.c - shift) <= 0.5::DOUBLE"
 
 
-def _balance(spark, d):
-    return balance_report(workloads.document_bigram(spark, d).rows(), 8).select("part", "rows", "nnz")
-
+def _balance(name: str) -> tuple[Query, str]:
+    def run(spark, d):
+        return balance_report(workloads.MATRICES[name](spark, d).rows(), 8).select("part", "rows", "nnz")
 
-_BALANCE_SQL = sqlgen.with_([*sqlgen.matrix("bigram"), "r AS (SELECT i, count(*) n FROM a GROUP BY i)", "s AS (SELECT i, n, sum(n) OVER (ORDER BY i) - n b, sum(n) OVER () t FROM r)"], "SELECT (b * 8 // t)::BIGINT part, count(*)::BIGINT \"rows\", sum(n)::BIGINT nnz FROM s GROUP BY 1")
+    return run, sqlgen.with_([*sqlgen.matrix(name), "r AS (SELECT i, count(*) n FROM a GROUP BY i)", "s AS (SELECT i, n, sum(n) OVER (ORDER BY i) - n b, sum(n) OVER () t FROM r)"], "SELECT (b * 8 // t)::BIGINT part, count(*)::BIGINT \"rows\", sum(n)::BIGINT nnz FROM s GROUP BY 1")
 
 
 def _box(spark, d):
@@ -607,14 +626,19 @@ _BOTH: dict[str, tuple[Query, str | None]] = {
     "heavy_bands_letter": (_bands, _BANDS_SQL),
     "row_column_rank": (_ranks, _RANKS_SQL),
     "sample_columns_bigram": (_draws, _DRAWS_SQL),
-    "cx_columns_bigram": (_cx_columns, _CX_SQL),
+    "cx_columns_bigram": _cx_columns("bigram", W, Q),
+    "cx_columns_brandtype": _cx_columns("brandtype", 1, 5),
+    "cx_rows_events": _cx_rows("events"),
+    "cx_rows_customers": _cx_rows("brandtype"),
     "cx_residual_variants": (_cx_variants, None),
-    "row_leverage_events": (_row_leverage, _ROWLEV_SQL),
+    "row_leverage_events": _row_leverage("events"),
+    "row_leverage_customers": _row_leverage("brandtype"),
     "docs_by_quality_leverage": (_docs_by_quality, _QUALITY_SQL),
     "set_overlap_selection": (_overlap, _OVERLAP_SQL),
     "norm_probabilities_brandtype": (_norm_probabilities, _NORMS_SQL),
     "offset_pairs_events": (_offset_pairs, _OFFSET_SQL),
-    "nnz_balance_bigram": (_balance, _BALANCE_SQL),
+    "nnz_balance_bigram": _balance("bigram"),
+    "nnz_balance_brandtype": _balance("brandtype"),
     "box_stats_events": (_box, _BOX_SQL),
     "uncovered_rows": (_uncovered, "SELECT o_orderkey row_id FROM orders WHERE o_orderkey NOT IN (SELECT l_orderkey FROM lineitem)"),
     "region_filtered_matrix": (_by_region, _REGION_SQL),

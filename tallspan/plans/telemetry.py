@@ -11,7 +11,11 @@ from pyspark.sql import functions as F
 
 
 class PhaseLog:
-    """Rows (run_id, phase, iteration, started, seconds); phases: metadata, load, iterate, finalize, local."""
+    """Rows (run_id, phase, iteration, started, seconds).
+
+    Phases: metadata (measures of the matrix), load (rows or their Gram matrix), and in each iteration
+    product (A'A B) and qr (orthonormal columns); finalize (A Q and the small decomposition).
+    """
 
     def __init__(self):
         self.run_id, self.rows = uuid.uuid4().hex[:8], []
@@ -28,8 +32,9 @@ class PhaseLog:
         return sum(r[4] for r in self.rows if r[1] == name)
 
     def summary(self) -> dict[str, float]:
-        each = [r[4] for r in self.rows if r[1] == "iterate"]
-        return {"total": sum(r[4] for r in self.rows), "load": self.seconds("load"), "per_iteration": sum(each) / len(each) if each else 0.0, "finalize": self.seconds("finalize")}
+        turns = len({r[2] for r in self.rows if r[1] == "product"})
+        each = (self.seconds("product") + self.seconds("qr")) / turns if turns else 0.0
+        return {"total": sum(r[4] for r in self.rows), "metadata": self.seconds("metadata"), "load": self.seconds("load"), "per_iteration": each, "finalize": self.seconds("finalize")}
 
     def shares(self) -> dict[str, float]:
         total = sum(r[4] for r in self.rows) or 1.0
