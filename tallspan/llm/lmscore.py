@@ -49,7 +49,7 @@ BUCKET_BITS = 20
 #: Entries of a task's counts that are summed before they are sent.
 COUNTED = 1 << 21
 #: Words of a training step (more for more classes), step size, rounds over parts of the corpus.
-STEP, RATE, ROUNDS = 4096, 0.15, 2
+STEP, RATE, ROUNDS = 8192, 0.15, 2
 #: Shards of a round for corpora of as many times so many words, and shards whose chunks are added up in one group first.
 SHARDS, SHARD_WORDS, GROUP = 16, 1 << 16, 64
 #: Numbers of a chunk of a reduction.
@@ -132,11 +132,12 @@ def contexts(data: np.ndarray, offsets: np.ndarray, vocabulary: Vocabulary) -> t
     return names, found, of, ids, around, of_doc
 
 
-def _softmax(x: np.ndarray) -> np.ndarray:
-    x -= x.max(axis=1, keepdims=True)
+def _exp(x: np.ndarray, bias: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Exponentials of a row's logits (in place, as large as single precision holds) and their sums."""
+    x += bias
+    np.minimum(x, 60, out=x)
     np.exp(x, out=x)
-    x /= x.sum(axis=1, keepdims=True)
-    return x
+    return x, np.maximum(x @ np.ones(x.shape[1], np.float32), 1e-30)
 
 
 class Network:
@@ -152,7 +153,7 @@ class Network:
             parts[2] = (r.standard_normal(self.shapes[2]) * 0.1).astype(np.float32)
             # both softmaxes start from the counts
             mass = np.maximum(of.mass.reshape(c, c), 0.5)
-            parts[3], parts[5] = np.log(mass.sum(axis=1)), np.log(mass / mass.sum(axis=1, keepdims=True))
+            parts[3], parts[5] = np.log(mass.sum(axis=1) / mass.sum()), np.log(mass / mass.sum(axis=1, keepdims=True))
             flat = np.concatenate([x.astype(np.float32).ravel() for x in parts])
         self.flat = flat
         at, self.parts = 0, []
@@ -161,15 +162,13 @@ class Network:
             self.parts.append(flat[at : at + size].reshape(s))
             at += size
 
-    def forward(self, around: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Hidden layer and chances of the classes."""
-        embed, bias, out, out_bias = self.parts[:4]
+    def hidden(self, around: np.ndarray) -> np.ndarray:
+        embed, bias = self.parts[:2]
         hidden = embed[0].take(around[0], axis=0)
         for j in range(1, 2 * SIDE):
             hidden += embed[j].take(around[j], axis=0)
         hidden += bias
-        np.tanh(hidden, out=hidden)
-        return hidden, _softmax(hidden @ out + out_bias)
+        return np.tanh(hidden, out=hidden)
 
     def groups(self, of: np.ndarray) -> tuple[np.ndarray, list[tuple[int, int, int]]]:
         """An order of the words by class, and (class, from, to) of each that occurs."""
@@ -181,14 +180,15 @@ class Network:
     def log_chances(self, around: np.ndarray, of: np.ndarray) -> np.ndarray:
         """Log-chances of the words' cells."""
         order, groups = self.groups(of)
-        hidden, chance = self.forward(around[:, order])
+        hidden = self.hidden(around[:, order])
+        outer, total = _exp(hidden @ self.parts[2], self.parts[3])
         cell, inner, inner_bias = of[order] % self.classes, self.parts[4], self.parts[5]
-        got = np.empty(len(of), np.float32)
+        got = np.empty(len(of))
         for c, a, b in groups:
-            x = _softmax(hidden[a:b] @ inner[c] + inner_bias[c])
-            got[a:b] = chance[a:b, c] * x[np.arange(b - a), cell[a:b]]
+            x, each = _exp(hidden[a:b] @ inner[c], inner_bias[c])
+            got[a:b] = np.log(np.maximum(outer[a:b, c] / total[a:b], 1e-30)) + np.log(np.maximum(x[np.arange(b - a), cell[a:b]] / each, 1e-30))
         out = np.empty(len(of))
-        out[order] = np.log(np.maximum(got, 1e-30))
+        out[order] = got
         return out
 
 
@@ -208,19 +208,20 @@ class Trainer:
         embed, bias, out, out_bias, inner, inner_bias = self.net.parts
         around, n = around[:, at:to], to - at
         order, groups = self.net.groups(of[at:to])
-        hidden, grad = self.net.forward(around[:, order])
+        hidden = self.net.hidden(around[:, order])
+        grad, total = _exp(hidden @ out, out_bias)
+        grad *= (1 / (total * n))[:, None]
         cell = of[at:to][order] % self.net.classes
         inner_grad, inner_bias_grad = np.zeros_like(inner), np.zeros_like(inner_bias)
         back = np.empty_like(hidden)
         for c, a, b in groups:
-            grad[a:b, c] -= 1
-            x = _softmax(hidden[a:b] @ inner[c] + inner_bias[c])
-            x[np.arange(b - a), cell[a:b]] -= 1
-            x /= n
+            grad[a:b, c] -= 1 / n
+            x, total = _exp(hidden[a:b] @ inner[c], inner_bias[c])
+            x *= (1 / (total * n))[:, None]
+            x[np.arange(b - a), cell[a:b]] -= 1 / n
             back[a:b] = x @ inner[c].T
             inner_grad[c] = hidden[a:b].T @ x
             inner_bias_grad[c] = x.sum(axis=0)
-        grad /= n
         back += grad @ out.T
         back *= 1 - hidden * hidden
         parts = ((out, hidden.T @ grad), (out_bias, grad.sum(axis=0)), (inner, inner_grad), (inner_bias, inner_bias_grad), (bias, back.sum(axis=0)))
@@ -240,16 +241,19 @@ class Trainer:
             inside = around[j] != beyond
             spread = np.zeros((high - low, WIDTH), np.float32)
             a, b = max(at, low - by), min(to, high - by)
-            spread[a + by - low : b + by - low] = placed[a - at : b - at] * inside[a - at : b - at, None]
-            g = np.add.reduceat(spread.take(order, axis=0), first, axis=0)
-            self._add(j, rows, g)
-            if not inside.all():
-                self._add(j, np.array([beyond]), placed[~inside].sum(axis=0, keepdims=True))
+            spread[a + by - low : b + by - low] = placed[a - at : b - at]
+            rim = np.flatnonzero(~inside)
+            spread[(rim + at + by - low)[(rim + at >= a) & (rim + at < b)]] = 0
+            self._add(j, rows, np.add.reduceat(spread.take(order, axis=0), first, axis=0))
+            if len(rim):
+                self._add(j, np.array([beyond]), placed[rim].sum(axis=0, keepdims=True))
         self.words += n
 
     def _add(self, j: int, rows: np.ndarray, g: np.ndarray) -> None:
-        self.sums[0][j, rows] += np.einsum("ij,ij->i", g, g) / WIDTH
-        self.net.parts[0][j, rows] -= g * (RATE / np.sqrt(self.sums[0][j, rows]))[:, None]
+        total = self.sums[0][j, rows] + np.einsum("ij,ij->i", g, g) / WIDTH
+        self.sums[0][j, rows] = total
+        g *= (RATE / np.sqrt(total))[:, None]
+        self.net.parts[0][j, rows] -= g
 
 
 def _reduced(parts: DataFrame) -> dict[int, np.ndarray]:
