@@ -80,12 +80,23 @@ def _powers(base: int, n: int) -> np.ndarray:
     return np.multiply.accumulate(out)
 
 
-_PLACE = _powers(_BASE, 64)
+#: Powers of _BASE and of its inverse by place in a slab, and places for which a worker keeps them.
+_UP, _DOWN, _KEPT_PLACES = _powers(_BASE, 64), _powers(pow(_BASE, -1, 1 << 64), 64), 8 << 20
+
+
+def _places(n: int) -> tuple[np.ndarray, np.ndarray]:
+    global _UP, _DOWN
+    if n <= len(_UP):
+        return _UP[:n], _DOWN[:n]
+    size = min(2 * n, max(n, _KEPT_PLACES))
+    up, down = _powers(_BASE, size), _powers(pow(_BASE, -1, 1 << 64), size)
+    if size <= _KEPT_PLACES:
+        _UP, _DOWN = up, down
+    return up[:n], down[:n]
 
 
 def words(data: np.ndarray, offsets: np.ndarray, is_word: np.ndarray, seed: int = 0) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Starts, ends and 64-bit names of a slab's words, and the offsets of each document among them."""
-    global _PLACE
     n = len(data)
     if not n:
         z = np.zeros(0, np.int64)
@@ -105,15 +116,15 @@ def words(data: np.ndarray, offsets: np.ndarray, is_word: np.ndarray, seed: int
     of_doc = np.searchsorted(starts, offsets)
     if not len(starts):
         return starts, ends, np.zeros(0, U64), of_doc
-    size = ends - starts
-    longest = int(size.max())
-    if longest > len(_PLACE):
-        _PLACE = _powers(_BASE, longest * 2)
-    flat = np.flatnonzero(inside)
-    begin = np.concatenate(([0], np.cumsum(size)[:-1]))
-    within = np.arange(len(flat)) - np.repeat(begin, size)
-    value = (data[flat].astype(U64) + U64(1 + seed)) * _PLACE[within]
-    return starts, ends, mix(np.add.reduceat(value, begin) + size.astype(U64) * U64(0xA24BAED4963EE407)), of_doc
+    # a word's sum of bytes by place is a difference of running sums over the slab, moved to the word's start
+    up, down = _places(n)
+    value = data.astype(U64)
+    value += U64(1 + seed)
+    value *= up
+    total = np.zeros(n + 1, U64)
+    np.cumsum(value, out=total[1:])
+    size = (ends - starts).astype(U64)
+    return starts, ends, mix((total[ends] - total[starts]) * down[starts] + size * U64(0xA24BAED4963EE407)), of_doc
 
 
 def windows(names: np.ndarray, k: int, seed: int = 0) -> np.ndarray:
