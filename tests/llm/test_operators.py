@@ -272,11 +272,11 @@ def test_fingerprints(spark, docs, empty):
         nxt, half = order[(k + 1) % len(order)][2], len(t) // 2
         want[(i if has else None, len(t), hashlib.sha256((t[: len(t) - half] + nxt[:half]).encode()).hexdigest())] += 1
     assert Counter((r.doc_id, r.n_chars, r.edited_sha256) for r in rows) == want
-    texts = dict(rows_of(docs))
+    texts = {(i, len(t or "")): t or "" for i, t in rows_of(docs)}  # an id may have several texts
     seen = {}
     for r in rows:
         assert 0 <= r.near_edited <= 1 and 0 <= r.near_next <= 1
-        assert seen.setdefault(texts[r.doc_id] or "", r.fingerprint) == r.fingerprint
+        assert seen.setdefault(texts[r.doc_id, r.n_chars], r.fingerprint) == r.fingerprint
     assert fingerprint.fingerprints(empty).count() == 0
     assert fingerprint.fingerprints(docs.limit(1)).count() == 1
 
