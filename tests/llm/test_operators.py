@@ -396,7 +396,7 @@ def test_windows_always_have_keys():
 # near duplicates
 
 
-def brute_groups(rows):
+def brute_groups(rows, percent=85):
     sets = {}
     for i, t in rows:
         w = SPACED.findall((t or "").translate(LOW))
@@ -414,7 +414,7 @@ def brute_groups(rows):
             if i < j:
                 for a in sets[i]:
                     for b in sets[j]:
-                        if a and b and 100 * len(a & b) >= 85 * len(a | b):
+                        if a and b and 100 * len(a & b) >= percent * len(a | b):
                             x, y = find(i), find(j)
                             top[max(x, y)] = min(x, y)
     return {i: find(i) for i in ids}
