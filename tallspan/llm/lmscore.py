@@ -132,10 +132,10 @@ def contexts(data: np.ndarray, offsets: np.ndarray, vocabulary: Vocabulary) -> t
     return names, found, of, ids, around, of_doc
 
 
-def _exp(x: np.ndarray, bias: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Exponentials of a row's logits (in place, as large as single precision holds) and their sums."""
-    x += bias
-    np.minimum(x, 60, out=x)
+def _exp(x: np.ndarray, most: float) -> tuple[np.ndarray, np.ndarray]:
+    """Exponentials of a row's logits (in place, as large as single precision holds; none is over most) and their sums."""
+    if most > 60:
+        np.minimum(x, 60, out=x)
     np.exp(x, out=x)
     return x, np.maximum(x @ np.ones(x.shape[1], np.float32), 1e-30)
 
@@ -163,12 +163,21 @@ class Network:
             at += size
 
     def hidden(self, around: np.ndarray) -> np.ndarray:
+        """The hidden layer and a column of ones, for biases."""
         embed, bias = self.parts[:2]
         hidden = embed[0].take(around[0], axis=0)
         for j in range(1, 2 * SIDE):
             hidden += embed[j].take(around[j], axis=0)
         hidden += bias
-        return np.tanh(hidden, out=hidden)
+        out = np.ones((len(hidden), WIDTH + 1), np.float32)
+        np.tanh(hidden, out=out[:, :WIDTH])
+        return out
+
+    def logits(self) -> tuple[np.ndarray, float, np.ndarray, float]:
+        """Weights with biases of both softmaxes, and what no logit is over: the hidden layer is within 1."""
+        outer = np.concatenate((self.parts[2], self.parts[3][None]))
+        inner = np.concatenate((self.parts[4], self.parts[5][:, None]), axis=1)
+        return outer, float(np.abs(self.parts[2]).sum(axis=0).max() + self.parts[3].max()), inner, float(np.abs(self.parts[4]).sum(axis=1).max() + self.parts[5].max())
 
     def groups(self, of: np.ndarray) -> tuple[np.ndarray, list[tuple[int, int, int]]]:
         """An order of the words by class, and (class, from, to) of each that occurs."""
@@ -181,11 +190,12 @@ class Network:
         """Log-chances of the words' cells."""
         order, groups = self.groups(of)
         hidden = self.hidden(around[:, order])
-        outer, total = _exp(hidden @ self.parts[2], self.parts[3])
-        cell, inner, inner_bias = of[order] % self.classes, self.parts[4], self.parts[5]
+        outer, outer_most, inner, inner_most = self.logits()
+        outer, total = _exp(hidden @ outer, outer_most)
+        cell = of[order] % self.classes
         got = np.empty(len(of))
         for c, a, b in groups:
-            x, each = _exp(hidden[a:b] @ inner[c], inner_bias[c])
+            x, each = _exp(hidden[a:b] @ inner[c], inner_most)
             got[a:b] = np.log(np.maximum(outer[a:b, c] / total[a:b], 1e-30)) + np.log(np.maximum(x[np.arange(b - a), cell[a:b]] / each, 1e-30))
         out = np.empty(len(of))
         out[order] = got
@@ -209,22 +219,24 @@ class Trainer:
         around, n = around[:, at:to], to - at
         order, groups = self.net.groups(of[at:to])
         hidden = self.net.hidden(around[:, order])
-        grad, total = _exp(hidden @ out, out_bias)
+        outer, outer_most, both, inner_most = self.net.logits()
+        grad, total = _exp(hidden @ outer, outer_most)
         grad *= (1 / (total * n))[:, None]
         cell = of[at:to][order] % self.net.classes
         inner_grad, inner_bias_grad = np.zeros_like(inner), np.zeros_like(inner_bias)
-        back = np.empty_like(hidden)
+        back = np.empty((n, WIDTH), np.float32)
         for c, a, b in groups:
             grad[a:b, c] -= 1 / n
-            x, total = _exp(hidden[a:b] @ inner[c], inner_bias[c])
+            x, total = _exp(hidden[a:b] @ both[c], inner_most)
             x *= (1 / (total * n))[:, None]
             x[np.arange(b - a), cell[a:b]] -= 1 / n
             back[a:b] = x @ inner[c].T
-            inner_grad[c] = hidden[a:b].T @ x
-            inner_bias_grad[c] = x.sum(axis=0)
+            g = hidden[a:b].T @ x
+            inner_grad[c], inner_bias_grad[c] = g[:-1], g[-1]
         back += grad @ out.T
-        back *= 1 - hidden * hidden
-        parts = ((out, hidden.T @ grad), (out_bias, grad.sum(axis=0)), (inner, inner_grad), (inner_bias, inner_bias_grad), (bias, back.sum(axis=0)))
+        back *= 1 - hidden[:, :WIDTH] ** 2
+        g = hidden.T @ grad
+        parts = ((out, g[:-1]), (out_bias, g[-1]), (inner, inner_grad), (inner_bias, inner_bias_grad), (bias, back.sum(axis=0)))
         for (part, g), total in zip(parts, (self.sums[2], self.sums[3], self.sums[4], self.sums[5], self.sums[1])):
             total += g * g
             part -= RATE * g / np.sqrt(total)
