@@ -29,8 +29,8 @@ from .kernel import text_slabs
 
 #: Ids of a window, and the id that ends each document.
 WINDOW, END_ID = 2048, 1
-#: Remainders that one buffer packs together.
-BUFFER = 1 << 16
+#: Remainders that one buffer packs together, and the ids (4 bytes each) that they may hold.
+BUFFER, BUFFER_IDS = 1 << 16, 1 << 24
 #: Gaps of fewer ids stay as padding: filling them would cut more than it saves.
 LEAST_GAP = 8
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, ids binary"
@@ -184,21 +184,21 @@ def filled(sizes: list[int], window: int = WINDOW, least_gap: int = LEAST_GAP) -
             yield out
 
 
-def packed(docs: DataFrame, path: str | None = None, window: int = WINDOW, buffer: int = BUFFER) -> DataFrame:
+def packed(docs: DataFrame, path: str | None = None, window: int = WINDOW, buffer: int = BUFFER, buffer_ids: int = BUFFER_IDS) -> DataFrame:
     """Pieces of documents with their place in a sequence, and their ids."""
     path = path or tokenizer_path()
 
     def pack(batches):
         encode = Encoder(path)
         part = (TaskContext.get().partitionId() if TaskContext.get() else 0) << 36
-        serial = 0
+        serial = held = 0
         waiting: list[tuple] = []
 
         def batch(rows):
             return pa.record_batch([pa.array([r[j] for r in rows], pa.binary() if j == 7 else pa.int64()) for j in range(8)], names=["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset", "ids"])
 
         def flush():
-            nonlocal serial
+            nonlocal serial, held
             out = []
             for seq in filled([len(x[2]) // 4 for x in waiting], window):
                 offset = 0
@@ -214,6 +214,7 @@ def packed(docs: DataFrame, path: str | None = None, window: int = WINDOW, buffe
             if out:
                 yield batch(out)
             waiting.clear()
+            held = 0
 
         end = END_ID.to_bytes(4, "little")
 
@@ -233,10 +234,11 @@ def packed(docs: DataFrame, path: str | None = None, window: int = WINDOW, buffe
                     serial += 1
                 if total % window:
                     waiting.append((doc, full * window, ids[4 * full * window :], total))
+                    held += total % window
                 if len(out) >= 1024:
                     yield batch(out)
                     out = []
-                if len(waiting) >= buffer:
+                if len(waiting) >= buffer or held >= buffer_ids:
                     yield from flush()
             if out:
                 yield batch(out)

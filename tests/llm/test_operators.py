@@ -39,11 +39,12 @@ def test_words_and_windows(docs):
 # packing
 
 
-def test_packing(docs, empty):
+@pytest.mark.parametrize("bound", [{"buffer": 50}, {"buffer_ids": 5000}])
+def test_packing(docs, empty, bound):
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(packing.tokenizer_path())
-    got = packing.packed(docs.coalesce(1), buffer=50).collect()
+    got = packing.packed(docs.coalesce(1), **bound).collect()
     by = defaultdict(list)
     for r in got:
         by[r.doc_id].append(r)
