@@ -83,6 +83,23 @@ class MatrixHandle:
         self.passes += 1
         return self.rows()
 
+    def only_rows(self, ids: DataFrame) -> MatrixHandle:
+        """The rows whose row_id a table holds; the columns and their numbers stay."""
+        keep = ids.select(F.col("row_id").cast("long").alias("row_id")).distinct()
+        keys = None if self.row_keys is None else self.row_keys.join(keep, "row_id", "left_semi")
+        return MatrixHandle(self.coords.join(keep, "row_id", "left_semi"), self.columns, self.n, row_keys=keys)
+
+    def only_columns(self, condition: str) -> MatrixHandle:
+        """The columns whose keys meet a condition, numbered anew in their order; every row stays a row."""
+        if self.columns is None:
+            raise ValueError("the matrix has no dictionary of columns")
+        picked = self.columns.where(condition).withColumnRenamed("col_id", "was")
+        renumbered, n = numbered(picked, "was")
+        side = F.broadcast(renumbered) if n <= DRIVER_KEYS else renumbered
+        coords = self.coords.withColumnRenamed("col_id", "was").join(side, "was").select("row_id", F.col("col_id").cast("long").alias("col_id"), "value")
+        keys = self.coords.select("row_id") if self.row_keys is None else self.row_keys
+        return MatrixHandle(coords, picked.join(renumbered, "was").drop("was"), n, row_keys=keys)
+
 
 def coordinates(df: DataFrame) -> DataFrame:
     """(row_id, col_id, value): repeats are summed, nulls and zeros dropped; a value that is not finite fails the job."""

@@ -32,6 +32,12 @@ def top_per_group(df: DataFrame, by: str, order: list, count: int) -> DataFrame:
     return df.withColumn("place", F.row_number().over(Window.partitionBy(by).orderBy(*order))).where(F.col("place") <= count)
 
 
+def store_buckets(df: DataFrame, table: str, by: str, buckets: int, path: str | None = None) -> None:
+    """A table whose files are dealt by hash of a key and sorted by it: joins and sums by the key read it without a shuffle."""
+    writer = df.write.mode("overwrite").format("parquet").bucketBy(buckets, by).sortBy(by)
+    (writer.option("path", path) if path else writer).saveAsTable(table)
+
+
 def scores_beside(a: DataFrame, b: DataFrame) -> DataFrame:
     """Two score tables in one, either side 0 where it lacks a column."""
     x, y = a.select("col_id", F.col("leverage").alias("x")), b.select("col_id", F.col("leverage").alias("y"))

@@ -6,7 +6,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..matrix import MatrixHandle
+from ..matrix import MatrixHandle, tidy
 from .products import right_product
 from .svd import SvdResult
 
@@ -70,3 +70,14 @@ def rank_scores(scores: DataFrame, tiles: int = 4) -> DataFrame:
     w = Window.orderBy(F.desc("probability"), "col_id")
     v = Window.orderBy(F.desc("probability"))
     return scores.withColumns({"place": F.row_number().over(w), "rank": F.rank().over(v), "dense_rank": F.dense_rank().over(v), "tile": F.ntile(tiles).over(w), "percent_rank": F.percent_rank().over(v)})
+
+
+def register_views(result: SvdResult, prefix: str = "") -> None:
+    """Temporary views for SQL: loadings (col_id, t, x, keys), scores (col_id, leverage, probability, keys), phases; sigma (t, sigma) where known."""
+    spark, keys = result.matrix.spark, result.matrix.columns
+    views = {"loadings": tidy(spark, result.basis), "scores": score_frame(spark, leverage(result.basis)), "phases": result.log.frame(spark)}
+    if result.sigma is not None:
+        views["sigma"] = spark.createDataFrame([(t, float(s)) for t, s in enumerate(result.sigma)], "t int, sigma double")
+    for name, frame in views.items():
+        keyed = frame.join(keys, "col_id") if keys is not None and "col_id" in frame.columns else frame
+        keyed.createOrReplaceTempView(prefix + name)

@@ -18,7 +18,7 @@ from ..operators.layout import balance_report
 from ..operators.transforms import transform_values
 from ..sources.tables import html_tags, json_property, load_table
 from ..streaming.gram import EVENT_TYPES, batch_gram
-from . import sqlgen, workloads
+from . import sqlgen, surface, workloads
 from .telemetry import box_stats
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -26,13 +26,8 @@ W, Q = 5, 2
 _R = sqlgen.rounded
 
 
-def _keyed(a: MatrixHandle) -> DataFrame:
-    """The dictionary with one text key."""
-    keys = [c for c in a.columns.columns if c != "col_id"]
-    return a.columns.select("col_id", F.concat_ws("|", *(F.col(k).cast("string") for k in keys)).alias("col"))
-
-
-_KEY = {"bigram": "k1 || '|' || k2", "conv": "k1 || '|' || k2", "bench": "k1 || '|' || k2", "events": "k1 || '|' || k2", "brandtype": "k1 || '|' || k2", "orderpart": "k1::VARCHAR", "partsupp": "k1::VARCHAR"}
+_keyed = workloads.keyed
+_KEY = {"bigram": "k1 || '|' || k2", "conv": "k1 || '|' || k2", "bench": "k1 || '|' || k2", "events": "k1 || '|' || k2", "brandtype": "k1 || '|' || k2", "orderpart": "k1::VARCHAR", "partsupp": "k1::VARCHAR", "daytime": "k1 || '|' || k2"}
 
 
 # data and products
@@ -659,6 +654,8 @@ _BOTH: dict[str, tuple[Query, str | None]] = {
     "session_rows": (_sessions, _SESSIONS_SQL),
     "scaling_published": (_scaling, _SCALING_SQL),
     "profile_steps": (_profile, None),
+    "leverage_daytime_band": _leverage("daytime", 1, 5),
+    **surface.BOTH,
 }
 
 

@@ -18,6 +18,21 @@ def events_hour(spark: SparkSession, d: str) -> MatrixHandle:
     return from_table(e, "user_id", ["event_type", "hour"], "cents")
 
 
+def events_daytime(spark: SparkSession, d: str) -> MatrixHandle:
+    return events_hour(spark, d).only_columns("hour between 8 and 17")
+
+
+def region_customers(spark: SparkSession, d: str, region: str) -> DataFrame:
+    nations = load_table(spark, d, "nation").join(F.broadcast(load_table(spark, d, "region").where(F.col("r_name") == region)), F.col("n_regionkey") == F.col("r_regionkey"))
+    return load_table(spark, d, "customer").join(F.broadcast(nations), F.col("c_nationkey") == F.col("n_nationkey")).select(F.col("c_custkey").alias("row_id"))
+
+
+def keyed(a: MatrixHandle) -> DataFrame:
+    """The dictionary with one text key."""
+    keys = [c for c in a.columns.columns if c != "col_id"]
+    return a.columns.select("col_id", F.concat_ws("|", *(F.col(k).cast("string") for k in keys)).alias("col"))
+
+
 def line_sales(spark: SparkSession, d: str) -> DataFrame:
     line = load_table(spark, d, "lineitem").select("l_orderkey", "l_partkey", "l_quantity")
     orders = load_table(spark, d, "orders").select("o_orderkey", "o_custkey")
@@ -92,4 +107,6 @@ ROWS = {
     "orderpart": "SELECT count(DISTINCT l_orderkey) FROM lineitem",
     "partsupp": "SELECT count(DISTINCT l_partkey) FROM lineitem",
 }
-MATRICES = {"bigram": document_bigram, "events": events_hour, "brandtype": customer_brandtype, "orderpart": order_part, "partsupp": part_supplier, "conv": conversation_bigram, "bench": benchmark_bigram}
+#: A band of hours of the events matrix.
+CELLS["daytime"] = f"SELECT * FROM ({CELLS['events']}) WHERE k2 BETWEEN 8 AND 17"
+MATRICES = {"bigram": document_bigram, "events": events_hour, "brandtype": customer_brandtype, "orderpart": order_part, "partsupp": part_supplier, "conv": conversation_bigram, "bench": benchmark_bigram, "daytime": events_daytime}
