@@ -81,3 +81,142 @@ def test_sql_surface(spark):
     assert spark.sql("SELECT count(*) FROM sketch_block(4, 2, 42)").first()[0] == 8
     g = spark.sql("SELECT gram_agg(v) FROM VALUES (array(1D, 2D)), (array(0D, 1D)) AS t(v)").first()[0]
     assert g == [1.0, 2.0, 2.0, 5.0]
+
+
+def event_files(spark, path, rows):
+    """One file an event batch, in order: (event_id, minutes since 2024, user, type, value) each."""
+    import time
+    from datetime import datetime, timedelta
+
+    start = datetime(2024, 1, 1)
+    for batch in rows:
+        data = [(i, start + timedelta(minutes=m), u, t, v, "{}") for i, m, u, t, v in batch]
+        spark.createDataFrame(data, gram.EVENTS).coalesce(1).write.mode("append").parquet(str(path))
+        time.sleep(1.1)  # files are taken by their time of writing, in whole seconds
+    return str(path)
+
+
+DAY = 24 * 60
+BATCHES = [
+    [(1, 0, 1, "click", 1.0), (2, 30, 1, "view", 2.5), (3, 60, 2, "view", 4.0)],
+    [(4, 90, 1, "click", 3.0), (5, 2 * DAY, 2, "error", 1.0)],
+    [(6, 9 * DAY, 3, "view", 1.0)],
+    [(7, 10, 1, "click", 7.0), (8, 20 * DAY, 3, "view", 2.0)],
+]
+
+
+def test_stream_sketch_is_the_sum_of_batches(spark, tmp_path):
+    src = event_files(spark, tmp_path / "src", BATCHES)
+    block = gaussian_block(len(gram.EVENT_TYPES), 2)
+    q = gram.start_sketch(gram.read_events(spark, src, 1), block, str(tmp_path / "out"), str(tmp_path / "ck"))
+    q.awaitTermination(120)
+    assert q.exception() is None
+    assert gram.late_rows(q) == 1  # event 7
+    closed = spark.read.parquet(src).where("event_id not in (7, 8)")
+    g = np.zeros((5, 5))
+    for r in gram.batch_gram(closed).collect():
+        g[r.col_a, r.col_b] = g[r.col_b, r.col_a] = r.g
+    got = {r.col_id: (r.f0, r.f1) for r in gram.sketch_so_far(spark, str(tmp_path / "out")).collect()}
+    for j, row in enumerate(g @ block):
+        assert np.allclose(got.get(j, (0.0, 0.0)), row)
+
+
+def test_margins_in_both_modes_and_sliding_windows(spark, tmp_path):
+    src = event_files(spark, tmp_path / "src", BATCHES[:3])
+    finished = spark.read.parquet(src).withColumn("ts", F.col("ts").cast("timestamp")).withColumn("cents", F.round(F.col("value") * 100))
+    want = sorted(map(tuple, gram.margins(finished).collect()))
+    for mode in ("update", "complete"):
+        stream = spark.readStream.schema(gram.EVENTS).option("maxFilesPerTrigger", 1).parquet(src).withColumn("cents", F.round(F.col("value") * 100))
+        q = gram.start_margins(stream, str(tmp_path / mode), str(tmp_path / f"ck_{mode}"), mode)
+        q.awaitTermination(120)
+        assert q.exception() is None
+        assert sorted(map(tuple, gram.margins_so_far(spark, str(tmp_path / mode)).collect())) == want
+    assert gram.sliding(finished).agg(F.sum("events")).first()[0] == 4 * finished.count()  # a day of six-hour steps: four windows each
+
+
+def test_running_rows_close_after_idleness(spark, tmp_path):
+    src = event_files(spark, tmp_path / "src", BATCHES)
+    rows = gram.running_rows(gram.read_events(spark, src, 1), "2 days")
+    q = rows.writeStream.format("parquet").option("path", str(tmp_path / "out")).option("checkpointLocation", str(tmp_path / "ck")).outputMode("append").trigger(availableNow=True).start()
+    q.awaitTermination(120)
+    assert q.exception() is None
+    got = sorted((r.user_id, r.events, dict(zip(gram.EVENT_TYPES, r.totals))) for r in spark.read.parquet(str(tmp_path / "out")).collect())
+    none = dict.fromkeys(gram.EVENT_TYPES, 0.0)
+    assert got[0] == (1, 3, none | {"click": 400.0, "view": 250.0})
+    assert (2, 2, none | {"view": 400.0, "error": 100.0}) in got
+
+
+def test_scored_rows(spark, sf):
+    typed = tables.load_table(spark, sf, "events").withColumn("ts", F.col("ts").cast("timestamp")).withColumn("cents", F.round(F.col("value") * 100))
+    rows = gram.day_rows(typed)
+    g = np.zeros((5, 5))
+    for r in gram.gram_frame(gram.row_coordinates(rows)).collect():
+        g[r.col_a, r.col_b] = g[r.col_b, r.col_a] = r.g
+    values, v = np.linalg.eigh(g)
+    scored = gram.scored_rows(rows, v[:, -2:], np.sqrt(values[-2:]))
+    assert abs(scored.agg(F.sum("leverage")).first()[0] - 2) < 1e-8
+
+
+def test_buckets_join_without_a_shuffle(spark, sf, tmp_path):
+    from tallspan.operators.joins import store_buckets
+
+    old = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        coords = workloads.part_supplier(spark, sf).coords
+        for name in ("bucket_a", "bucket_b"):
+            store_buckets(coords, name, "row_id", 4, str(tmp_path / name))
+        joined = spark.table("bucket_a").join(spark.table("bucket_b").select("row_id", F.col("col_id").alias("other")), "row_id")
+        assert "Exchange" not in joined._jdf.queryExecution().executedPlan().toString()
+        assert joined.count() == coords.join(coords.select("row_id", F.col("col_id").alias("other")), "row_id").count()
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", old)
+        for name in ("bucket_a", "bucket_b"):
+            spark.sql(f"DROP TABLE IF EXISTS {name}")
+
+
+def test_subsets_and_previews(spark, sf):
+    from tallspan.operators.reports import page, preview
+
+    a = workloads.events_hour(spark, sf)
+    some = a.only_rows(spark.createDataFrame([(1,), (2,), (2,), (-5,)], "row_id long"))
+    assert {r.row_id for r in some.coords.select("row_id").distinct().collect()} <= {1, 2} and some.n == a.n
+    band = a.only_columns("hour between 8 and 9")
+    assert band.stats().m == a.stats().m and band.n == a.columns.where("hour between 8 and 9").count()
+    names = {r.col_id: (r.event_type, r.hour) for r in band.columns.collect()}
+    assert sorted(names) == list(range(band.n)) and [names[j] for j in sorted(names)] == sorted(names.values())
+    assert band.coords.agg(F.sum("value")).first()[0] == a.coords.join(a.columns, "col_id").where("hour between 8 and 9").agg(F.sum("value")).first()[0]
+    none = a.only_columns("hour > 99")
+    assert none.n == 0 and none.coords.count() == 0
+    few = preview(a.coords, 0.3)
+    rows = {r.row_id for r in few.select("row_id").distinct().collect()}
+    assert few.count() == a.coords.where(F.col("row_id").isin(*rows)).count() > 0
+    ids = a.coords.select("row_id", "col_id")
+    pages = [page(ids, ["row_id", "col_id"], k, 7).collect() for k in range(3)]
+    assert [tuple(r) for p in pages for r in p] == sorted(map(tuple, ids.collect()))[:21]
+
+
+def test_table_function_and_views(spark, sf):
+    from tallspan.config import SvdOptions
+    from tallspan.operators import leverage, svd
+
+    register(spark)
+    got = spark.sql("SELECT * FROM leverage_topk(TABLE(SELECT * FROM VALUES (0L, 0L, 9D), (1L, 1L, 4D), (2L, 2L, 1D) AS t(col_a, col_b, g)) WITH SINGLE PARTITION, 1, 2)").collect()
+    assert [r.col_id for r in got] == [0, 1] and abs(got[0].leverage - 1) < 1e-12
+    a = workloads.document_bigram(spark, sf)
+    r = svd.randomized_svd(a, SvdOptions(3, 2, 2))
+    leverage.register_views(r, "three_")
+    assert spark.table("three_sigma").count() == 3
+    assert abs(spark.sql("SELECT sum(leverage) FROM three_scores").first()[0] - 3) < 1e-8
+    assert spark.sql("SELECT count(DISTINCT phase) FROM three_phases").first()[0] >= 3
+    y, z = svd.low_rank_pair(r)
+    assert y.count() == a.rows().count() and z.shape == (3, a.n)
+
+
+def test_results_replace_themselves(spark, tmp_path):
+    frame = spark.range(3).toDF("col_id")
+    for _ in range(2):
+        tables.save_result({"scores": frame}, str(tmp_path / "results"), "a")
+    tables.save_result({"scores": frame}, str(tmp_path / "results"), "b")
+    assert spark.read.parquet(str(tmp_path / "results" / "scores")).groupBy("run_id").count().count() == 2
+    assert spark.read.parquet(str(tmp_path / "results" / "scores")).count() == 6
