@@ -93,6 +93,9 @@ def _strategies(spark, d):
     return spark.createDataFrame(rows, "strategy string, largest double")
 
 
+_STRATEGIES_SQL = "SELECT unnest(['gram', 'chunked', 'tree', 'rowwise_mapreduce', 'relational']) strategy, 0::DOUBLE largest"
+
+
 def _column_norms(spark, d):
     a = workloads.embedding(spark, d)
     return a.coords.groupBy(F.col("col_id").alias("dim")).agg(stable_round(F.sqrt(F.sum(F.col("value") * F.col("value")))).alias("norm"))
@@ -598,7 +601,7 @@ _BOTH: dict[str, tuple[Query, str | None]] = {
     "gram_chunked_orderpart": _gram_product("orderpart", "chunked"),
     "gram_matrix_bigram": (_gram_matrix, _GRAM_SQL),
     "right_product_brandtype": (_right_product, _RIGHT_SQL),
-    "tree_vs_block_check": (_strategies, None),
+    "tree_vs_block_check": (_strategies, _STRATEGIES_SQL),
     "column_norms_embedding": (_column_norms, f"SELECT dim::BIGINT dim, {_R('sqrt(sum(x * x))')} norm FROM (SELECT unnest(range(64)) dim, unnest(embedding)::DOUBLE x FROM embeddings) GROUP BY dim"),
     "row_norms_embedding": (_row_norms, f"SELECT vec_id, {_R('list_sum(list_transform(embedding, lambda x: x::DOUBLE * x::DOUBLE))', 4)} sq_norm FROM embeddings"),
     "pca_means_lineitem": (_means, _MEANS_SQL),

@@ -12,7 +12,7 @@ from ..functions.register import register
 from ..functions.rng import rademacher_block
 from ..functions.vectors import axpy, dot, sparse_dot, stable_round
 from ..matrix import tidy
-from ..operators import leverage, products, reports, svd
+from ..operators import cx, leverage, measures, products, reports, svd
 from ..operators.transforms import transform_values
 from ..sources.tables import load_table
 from ..streaming.gram import sliding
@@ -183,7 +183,46 @@ def _topk(spark, d):
 # thirty iterations, so that the power iteration is the exact vector to the digits compared
 _TOPK_SQL = sqlgen.with_(sqlgen.scores("events", 1, 30), f"SELECT {_COL} col, {_R('l')} leverage FROM lev JOIN d USING (j) ORDER BY l DESC, j LIMIT 10")
 
+def _rank_one(spark, d):
+    """The first singular value, exact and randomized, the residual of the best rank-one approximation, and the energy."""
+    a = workloads.events_hour(spark, d)
+    a.rows().persist()
+    exact, approx = svd.exact_svd(a, 1), svd.randomized_svd(a, SvdOptions(1, 0, 30, strategy="gram"))
+    row = (float(exact.sigma[0]), float(approx.sigma[0]), measures.optimal_residual(a, exact), measures.energy(a, approx.sigma))
+    out = spark.createDataFrame([row], "exact double, randomized double, residual double, energy double")
+    return out.select(stable_round("exact", 1).alias("exact"), stable_round("randomized", 1).alias("randomized"), stable_round("residual", 1).alias("residual"), stable_round("energy").alias("energy"))
+
+
+_RANK_ONE_SQL = sqlgen.with_(
+    [*sqlgen.scores("events", 1, 30), "y AS (SELECT sum(y * y) s FROM (SELECT i, sum(v * x) y FROM a JOIN basis USING (j) GROUP BY i))", "q AS (SELECT sum(v * v) q FROM a)"],
+    f"SELECT {_R('sqrt(s)', 1)} exact, {_R('sqrt(s)', 1)} randomized, {_R('sqrt(q - s)', 1)} residual, {_R('s / q')} energy FROM y, q",
+)
+
+
+def _two_columns(spark, d):
+    """Share of the matrix's norm that the two columns of largest leverage leave, by their optimal coefficients."""
+    a = workloads.document_bigram(spark, d)
+    a.rows().persist()
+    r = cx.cx_decompose(a, 5, 2, oversample=0, q=2, draw="top", coefficients="optimal", strategy="block")
+    left = r.residual / a.stats().sum_sq ** 0.5
+    return spark.createDataFrame([(j, left) for j in r.columns], "col_id long, left double").join(workloads.keyed(a), "col_id").select("col", stable_round("left").alias("left"))
+
+
+# the squares that a pair of columns explains, by the inverse of their 2 x 2 Gram matrix
+_TWO_CTES = [
+    *sqlgen.scores("bigram", 5, 2),
+    "s AS MATERIALIZED (SELECT j, row_number() OVER (ORDER BY l DESC, j) r FROM lev QUALIFY r <= 2)",
+    "g AS MATERIALIZED (SELECT s.r, y.j, sum(x.v * y.v) g FROM a x JOIN s ON s.j = x.j JOIN a y ON y.i = x.i GROUP BY 1, 2)",
+    "w AS MATERIALIZED (SELECT j, coalesce(max(g) FILTER (r = 1), 0) p, coalesce(max(g) FILTER (r = 2), 0) q FROM g GROUP BY j)",
+    "k AS (SELECT max(p) FILTER (r = 1) pp, coalesce(max(q) FILTER (r = 1), 0) pq, max(q) FILTER (r = 2) qq FROM w JOIN s USING (j))",
+    "e AS (SELECT sum((qq * p * p - 2 * pq * p * q + pp * q * q) / (pp * qq - pq * pq)) x FROM w, k)",
+]
+_TWO_SQL = sqlgen.with_(_TWO_CTES, f"SELECT {_COL} col, {_R('sqrt(1 - x / (SELECT sum(v * v) FROM a))')} \"left\" FROM s JOIN d USING (j), e")
+
+
 BOTH = {
+    "svd_rank_one_events": (_rank_one, _RANK_ONE_SQL),
+    "cx_residual_two_columns": (_two_columns, _TWO_SQL),
     "column_report_bigram": (_columns, _COLUMNS_SQL),
     "column_sketches_bigram": (_sketches, _SKETCHES_SQL),
     "correlations_lineitem": (_correlations, _CORRELATIONS_SQL),
