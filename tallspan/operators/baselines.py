@@ -5,7 +5,9 @@ from __future__ import annotations
 import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructField, StructType
 
+from .. import config
 from ..matrix import MatrixHandle, dense
 from ..storage import written
 from .measures import selector
@@ -50,13 +52,23 @@ def numpy_product(idx: list[np.ndarray], val: list[np.ndarray], block: np.ndarra
 
 
 def library_svd(a: MatrixHandle, rank: int) -> np.ndarray:
-    """Singular values by the bundled distributed matrix library: one Gram product a step."""
-    from pyspark.mllib.linalg import Vectors
+    """Singular values by the bundled distributed matrix library, over vectors that are made once.
+
+    Asked for more than half of the values it forms A'A in one job, otherwise it runs a job for each Gram product of
+    its iteration; so where A'A is small, that many are asked for and the first are taken.
+    """
+    from pyspark.mllib.linalg import Vectors, VectorUDT
     from pyspark.mllib.linalg.distributed import RowMatrix
 
     n = a.n
-    rows = a.rows().rdd.map(lambda r: Vectors.sparse(n, r.idx, r.val))
-    return np.array(RowMatrix(rows, numCols=n).computeSVD(rank).s.toArray())
+    asked = max(rank, n // 2 + 1) if 8 * n * n <= config.GRAM_TASK_BYTES else rank
+    rows = a.rows().rdd.map(lambda r: (Vectors.sparse(n, r.idx, r.val),))
+    # kept in the JVM: a step does not go through Python again
+    vectors = a.spark.createDataFrame(rows, StructType([StructField("v", VectorUDT(), False)])).persist()
+    try:
+        return np.array(RowMatrix(vectors, numCols=n).computeSVD(asked).s.toArray()[:rank])
+    finally:
+        vectors.unpersist()
 
 
 def nmf(a: MatrixHandle, rank: int, iterations: int = 20, seed: int = 42) -> tuple[DataFrame, np.ndarray, float]:

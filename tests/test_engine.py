@@ -311,3 +311,13 @@ def test_options_of_the_iteration(a, counts):
     assert measures.subspace_gap(every.V, rare.V) < 1e-5
     early = svd.randomized_svd(a, SvdOptions(3, 3, 200, tol=1e-9, strategy="block"))
     assert early.passes < 150 and np.allclose(early.sigma, want, rtol=1e-3)
+
+
+def test_library_decomposition_in_few_jobs(spark):
+    """120 columns: one job for A'A, not one for each step of an iteration."""
+    m = np.random.default_rng(4).poisson(0.3, (300, 120)).astype(float)
+    a, tracker = handle(spark, m).persist(), spark.sparkContext.statusTracker()
+    before = len(tracker.getJobIdsForGroup(None))
+    got = baselines.library_svd(a, 5)
+    assert len(tracker.getJobIdsForGroup(None)) - before <= 12
+    assert np.allclose(got, np.linalg.svd(m, compute_uv=False)[:5], rtol=1e-8)
