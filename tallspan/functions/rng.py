@@ -33,7 +33,8 @@ def gaussian_block(n: int, width: int, seed: int = 42) -> np.ndarray:
 
 def rademacher_block(n: int, width: int, seed: int = 42) -> np.ndarray:
     """n x width of signs, so products with whole numbers are whole."""
-    return np.array([[1.0 if int(_digits(seed, j, t, "s")[0], 16) % 2 == 0 else -1.0 for t in range(width)] for j in range(n)]).reshape(n, width)
+    signs = (1.0 if int(_digits(seed, j, t, "s")[0], 16) % 2 == 0 else -1.0 for j in range(n) for t in range(width))
+    return np.fromiter(signs, float, n * width).reshape(n, width)
 
 
 def _spark_digits(seed: int, i: Column | str, t: Column | str, lane: str) -> Column:

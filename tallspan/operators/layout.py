@@ -60,8 +60,10 @@ def store_column_chunks(a: MatrixHandle, path: str, chunk_columns: int) -> None:
     """Packed rows by column chunk (idx counts from the chunk's first column), so a round over one chunk reads only its folder."""
     chunk, at = (F.col("col_id") / chunk_columns).cast("int"), (F.col("col_id") % chunk_columns).cast("int")
     cells = F.array_sort(F.collect_list(F.struct(at.alias("i"), "value")))
-    packed = a.coords.withColumn("chunk_id", chunk).groupBy("chunk_id", "row_id").agg(cells.alias("c")).select("chunk_id", "row_id", F.col("c.i").alias("idx"), F.col("c.value").alias("val"))
-    packed.repartitionByRange("chunk_id", "row_id").sortWithinPartitions("chunk_id", "row_id").write.mode("overwrite").partitionBy("chunk_id").parquet(path)
+    # dealt by ranges before packing: one shuffle, and what is sampled for the ranges are cells
+    dealt = a.coords.withColumn("chunk_id", chunk).repartitionByRange("chunk_id", "row_id")
+    packed = dealt.groupBy("chunk_id", "row_id").agg(cells.alias("c")).select("chunk_id", "row_id", F.col("c.i").alias("idx"), F.col("c.value").alias("val"))
+    packed.sortWithinPartitions("chunk_id", "row_id").write.mode("overwrite").partitionBy("chunk_id").parquet(path)
 
 
 def read_column_chunk(spark, path: str, chunk: int, chunk_columns: int) -> DataFrame:

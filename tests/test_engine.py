@@ -321,3 +321,18 @@ def test_library_decomposition_in_few_jobs(spark):
     got = baselines.library_svd(a, 5)
     assert len(tracker.getJobIdsForGroup(None)) - before <= 12
     assert np.allclose(got, np.linalg.svd(m, compute_uv=False)[:5], rtol=1e-8)
+
+
+def test_chunk_rounds_of_one_plan(spark):
+    """300 rounds are no larger a plan than three, with a column that every row holds, and the frame equals the landed product."""
+    m = (np.random.default_rng(5).random((200, 300)) < 0.03).astype(float)
+    m[:, 7] = 1
+    a, b = handle(spark, m), rademacher_block(300, 2)
+    width = products.chunk_width(300, 2, 32)
+    assert cost.rounds(300, width) == 300
+    plan = products._chunked_right(a, b, width)._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("MapInArrow") == 1 and "Union" not in plan
+    got = {(r.col_id, r.t): r.x for r in products.chunked_frame(a, b, 32).collect()}
+    want = m.T @ (m @ b)
+    assert got == {(j, t): want[j, t] for j in range(300) if m[:, j].any() for t in range(2)}
+    assert np.array_equal(products.gram_product(a, b, "chunked", cache_bytes=32), want)
