@@ -323,6 +323,19 @@ def test_library_decomposition_in_few_jobs(spark):
     assert np.allclose(got, np.linalg.svd(m, compute_uv=False)[:5], rtol=1e-8)
 
 
+def test_gram_strategy_over_the_drivers_budget(a, counts, monkeypatch):
+    """A'A that the driver may not hold is formed slab by slab; the result stays exact, and so does that of a matrix with empty rows."""
+    monkeypatch.setattr(products.config, "GRAM_BYTES", 8)
+    b = rademacher_block(12, 5)
+    assert np.array_equal(products.gram_product(a, b, "gram"), counts.T @ (counts @ b))
+    row, cols = np.nonzero(counts)
+    total = np.zeros((12, 12))
+    pieces = list(products._sparse_grams(row, cols, counts[row, cols], 60, 12, 64))
+    for i, j, g in pieces:
+        np.add.at(total, (i, j), g)
+    assert len(pieces) > 1 and np.array_equal(total, counts.T @ counts)
+
+
 def test_chunk_rounds_of_one_plan(spark):
     """300 rounds are no larger a plan than three, with a column that every row holds, and the frame equals the landed product."""
     m = (np.random.default_rng(5).random((200, 300)) < 0.03).astype(float)
