@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import DoubleType, StructField, StructType
 
-from .kernel import mix, text_slabs, unused, windows
+from .kernel import mix, release, text_slabs, unused, windows
 
 #: Labelled rows that the lexicon is learned from, at most: those of least hash.
 TRAIN_ROWS = 8_000
@@ -242,16 +242,23 @@ def _nodes(words: list[str], owner: np.ndarray, word: np.ndarray, labels: np.nda
     tried: list[tuple[list[str], np.ndarray, np.ndarray]] = []
     for size in [*NODE_SIZES, 0]:
         ids: dict[str, int] = {}
-        of = np.array([ids.setdefault((w[:size] if len(w) >= size else "") if size else w + "\0", len(ids)) for w in words], np.int64)
-        pair = np.unique(of[word] * rows + owner) if len(word) else np.zeros(0, np.int64)
-        node, row = pair // rows, pair % rows
-        t = np.bincount(node[labels[row] == 1], minlength=len(ids)).astype(float)
-        c = np.bincount(node[labels[row] == 0], minlength=len(ids)).astype(float)
+        of = np.fromiter((ids.setdefault((w[:size] if len(w) >= size else "") if size else w + "\0", len(ids)) for w in words), np.int64, len(words))
+        pair = of[word]  # the driver's largest arrays: sorted and cut in place
+        pair *= rows
+        pair += owner
+        pair.sort()
+        pair = pair[np.concatenate(([True], pair[1:] != pair[:-1]))] if len(pair) else pair
+        is_toxic = labels[pair % rows] == 1
+        pair //= rows
+        t = np.bincount(pair[is_toxic], minlength=len(ids)).astype(float)
+        c = np.bincount(pair, minlength=len(ids)) - t
         share = (t + c) / max(rows, 1)
         ratio = np.where(t * clean > 20 * c * toxic, 2 * (part(t, toxic, share) + part(c, clean, share)), 0.0)
         use = np.flatnonzero(t + c >= LEAST_ROWS)
         back = list(ids)
         tried.append(([back[k] for k in use], t[use], ratio[use]))
+        del ids, back, of, pair, is_toxic, t, c, share, ratio
+        release()
     # a likelihood ratio as large as its least over all that were tried would be an accident
     least = 2 * np.log(max(1, sum(len(x) for x, _, _ in tried)) / ACCIDENT)
     support = {x: int(n) for names, t, ratio in tried for x, n, g in zip(names, t, ratio) if x and g >= least}
@@ -268,14 +275,16 @@ def learn(samples: list[tuple[np.ndarray, int]], tokens: list[str]) -> Lexicon:
     if not samples:
         return Lexicon(set(), [], {"quoted": 0.0}, set(), 0.0)
     numbers: dict[str, int] = {}
-    word_of = np.array([numbers.setdefault(_EDGE.sub("", t), len(numbers)) for t in tokens], np.int64) if tokens else np.zeros(0, np.int64)
+    word_of = np.fromiter((numbers.setdefault(_EDGE.sub("", t), len(numbers)) for t in tokens), np.int32, len(tokens))
     names = list(numbers)
     salt = mix(np.arange(len(tokens), dtype=np.uint64) + np.uint64(1))
     kept = _apart(samples, salt)
     own = [np.unique(word_of[samples[i][0]]) for i in kept]
     labels = np.array([samples[i][1] for i in kept], np.int64)
-    owner, word = np.repeat(np.arange(len(kept)), [len(x) for x in own]), np.concatenate(own) if own else np.zeros(0, np.int64)
+    owner, word = np.repeat(np.arange(len(kept), dtype=np.int32), [len(x) for x in own]), np.concatenate(own) if own else np.zeros(0, np.int32)
+    del own, numbers, word_of, salt
     picked = _nodes(names, owner, word, labels)
+    del owner, word
     # for the automata: all words that a node covers
     covering = Lexicon(picked, [], {}, set(), 0.0)
     terms = sorted(w for w in names if distance_limit(w) and covering.node(w))
@@ -372,7 +381,9 @@ def scored(docs: DataFrame, lexicon: Lexicon, keep: str = "") -> DataFrame:
 
 def fitted(spark: SparkSession, sf_dir: str) -> Lexicon:
     docs, labels = (spark.read.parquet(f"{sf_dir}/{t}.parquet") for t in ("documents", "labels"))
-    return learn(*training_rows(docs, labels))
+    lexicon = learn(*training_rows(docs, labels))
+    release()  # the sample is gone, but the driver lives on
+    return lexicon
 
 
 def without_toxic(docs: DataFrame, lexicon: Lexicon, limit: float = TOXIC) -> DataFrame:

@@ -5,6 +5,8 @@ import math
 import random
 import re
 import string
+import subprocess
+import sys
 import zlib
 from collections import Counter, defaultdict
 
@@ -243,6 +245,38 @@ def test_toxicity_without_labels(spark, docs, empty):
     assert toxicity.without_toxic(docs, lex).columns == docs.columns
 
 
+def test_learning_leaves_no_memory_on_the_driver():
+    """Anonymous memory of a driver's Python that has learned from a full sample: afterwards, and at most."""
+    code = """
+import random, re, threading, time, types
+import numpy as np
+from tallspan.llm import toxicity
+
+def now():
+    return sum(map(int, re.findall(r"Pss_(?:Anon|Shmem): +(\\d+)", open("/proc/self/smaps_rollup").read()))) / 1024
+
+def sample(*_):
+    r = np.random.default_rng(3)
+    rows = [(np.minimum(r.zipf(1.2, 500) - 1, 449_999).astype(np.int32), i % 2) for i in range(toxicity.TRAIN_ROWS)]
+    for k, (ids, y) in enumerate(rows):
+        ids[-60:] = 150_000 + (k * 37 + np.arange(60)) % 300_000
+    return rows, [f"w{k:x}" for k in range(450_000)]
+
+before, most = now(), [0]
+def watch():
+    while True:
+        most[0] = max(most[0], now())
+        time.sleep(0.02)
+threading.Thread(target=watch, daemon=True).start()
+toxicity.training_rows = sample
+toxicity.fitted(types.SimpleNamespace(read=types.SimpleNamespace(parquet=lambda path: None)), "")
+print(now() - before, most[0] - before)
+"""
+    out = subprocess.run([sys.executable, "-c", code], capture_output=True, text=True, check=True, timeout=300)
+    left, most = map(float, out.stdout.split())
+    assert left < 60 and most < 190, (left, most)
+
+
 def test_automaton_equals_distance():
     def distance(a, b):
         d = {(i, j): max(i, j) for i in range(len(a) + 1) for j in range(len(b) + 1) if not i or not j}
