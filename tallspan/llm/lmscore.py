@@ -52,6 +52,8 @@ COUNTED = 1 << 21
 STEP, RATE, ROUNDS = 8192, 0.15, 2
 #: Shards of a round for corpora of as many times so many words, and shards whose chunks are added up in one group first.
 SHARDS, SHARD_WORDS, GROUP = 16, 1 << 16, 64
+#: Rows of a run that is added up by itself, more than.
+LONG_RUN = 24
 #: Numbers of a chunk of a reduction.
 CHUNK = 1 << 14
 
@@ -179,29 +181,55 @@ class Network:
         inner = np.concatenate((self.parts[4], self.parts[5][:, None]), axis=1)
         return outer, float(np.abs(self.parts[2]).sum(axis=0).max() + self.parts[3].max()), inner, float(np.abs(self.parts[4]).sum(axis=1).max() + self.parts[5].max())
 
-    def groups(self, of: np.ndarray) -> tuple[np.ndarray, list[tuple[int, int, int]]]:
-        """An order of the words by class, and (class, from, to) of each that occurs."""
-        of = (of // self.classes).astype(np.int16 if self.classes < 1 << 15 else np.int32)
-        order = np.argsort(of, kind="stable")
-        ends = np.searchsorted(of[order], np.arange(self.classes + 1))
-        return order, [(c, a, b) for c, (a, b) in enumerate(zip(ends[:-1].tolist(), ends[1:].tolist())) if a < b]
+    def groups(self, of: np.ndarray) -> tuple[np.ndarray, list[tuple[int, int, int]], np.ndarray, np.ndarray]:
+        """An order of the words by class, (class, from, to) of each that occurs, and where a word's class and cell stand in its row of logits, in rows laid end to end."""
+        group = (of // self.classes).astype(np.int16 if self.classes < 1 << 15 else np.int32)
+        order = np.argsort(group, kind="stable")
+        group = group[order]
+        ends = np.searchsorted(group, np.arange(self.classes + 1))
+        rows = np.arange(len(of)) * self.classes
+        return order, [(c, a, b) for c, (a, b) in enumerate(zip(ends[:-1].tolist(), ends[1:].tolist())) if a < b], rows + group, rows + (of[order] - group.astype(np.int32) * self.classes)
+
+    def within(self, hidden: np.ndarray, inner: np.ndarray, groups: list[tuple[int, int, int]]) -> np.ndarray:
+        """Logits of the cells of each word's own class."""
+        out = np.empty((len(hidden), self.classes), np.float32)
+        for c, a, b in groups:
+            np.matmul(hidden[a:b], inner[c], out=out[a:b])
+        return out
 
     def log_chances(self, around: np.ndarray, of: np.ndarray) -> np.ndarray:
         """Log-chances of the words' cells."""
-        order, groups = self.groups(of)
-        hidden = self.hidden(around[:, order])
+        order, groups, at_class, at_cell = self.groups(of)
+        hidden = self.hidden(around.take(order, axis=1))
         outer, outer_most, inner, inner_most = self.logits()
-        outer, total = _exp(hidden @ outer, outer_most)
-        cell = of[order] % self.classes
-        got = np.empty(len(of))
-        for c, a, b in groups:
-            x, each = _exp(hidden[a:b] @ inner[c], inner_most)
-            got[a:b] = np.log(np.maximum(outer[a:b, c] / total[a:b], 1e-30)) + np.log(np.maximum(x[np.arange(b - a), cell[a:b]] / each, 1e-30))
+        chance = np.empty((2, len(of)), np.float32)
+        for k, logits, most, at in ((0, hidden @ outer, outer_most, at_class), (1, self.within(hidden, inner, groups), inner_most, at_cell)):
+            x, total = _exp(logits, most)
+            np.divide(x.ravel()[at], total, out=chance[k])
         out = np.empty(len(of))
-        out[order] = got
+        out[order] = np.log(np.maximum(chance, 1e-30)).sum(axis=0, dtype=np.float64)
         return out
 
 
+def _run_sums(keys: np.ndarray, order: np.ndarray, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The distinct ones of sorted keys, the frequent first, and the sums of their rows of x, whose numbers are in order."""
+    first = np.flatnonzero(np.concatenate(([True], keys[1:] != keys[:-1])))
+    size = np.diff(first, append=len(keys))
+    most = int(size.max())
+    by_size = np.argsort(-size, kind="stable")
+    first, size = first[by_size], size[by_size]
+    out = x.take(order[first], axis=0)
+    # long runs are added up one by one, and of all others the second rows, the third ones and so on
+    long = int(np.searchsorted(-size, -LONG_RUN))
+    for k in range(1, min(most, LONG_RUN)):
+        to = int(np.searchsorted(-size, -k))
+        out[long:to] += x.take(order[first[long:to] + k], axis=0)
+    ones = np.ones(most, np.float32)
+    for k, (a, n) in enumerate(zip(first[:long].tolist(), size[:long].tolist())):
+        np.matmul(ones[:n], x.take(order[a : a + n], axis=0), out=out[k])
+    return keys[first], out
+
+
 class Trainer:
     def __init__(self, of: Vocabulary, flat: np.ndarray):
         self.net = Network(of, flat.copy())
@@ -217,25 +245,27 @@ class Trainer:
     def step(self, of: np.ndarray, ids: np.ndarray, around: np.ndarray, at: int, to: int) -> None:
         embed, bias, out, out_bias, inner, inner_bias = self.net.parts
         around, n = around[:, at:to], to - at
-        order, groups = self.net.groups(of[at:to])
-        hidden = self.net.hidden(around[:, order])
+        order, groups, at_class, at_cell = self.net.groups(of[at:to])
+        hidden = self.net.hidden(around.take(order, axis=1))
         outer, outer_most, both, inner_most = self.net.logits()
+        # a row of logits becomes its exponentials, less their sum at the word's own place: the gradient but for a factor, which the narrow arrays take
         grad, total = _exp(hidden @ outer, outer_most)
-        grad *= (1 / (total * n))[:, None]
-        cell = of[at:to][order] % self.net.classes
+        grad.ravel()[at_class] -= total
+        by_class = 1 / (total * n)
+        x, total = _exp(self.net.within(hidden, both, groups), inner_most)
+        x.ravel()[at_cell] -= total
+        by_cell = 1 / (total * n)
         inner_grad, inner_bias_grad = np.zeros_like(inner), np.zeros_like(inner_bias)
         back = np.empty((n, WIDTH), np.float32)
+        scaled = hidden * by_cell[:, None]
         for c, a, b in groups:
-            grad[a:b, c] -= 1 / n
-            x, total = _exp(hidden[a:b] @ both[c], inner_most)
-            x *= (1 / (total * n))[:, None]
-            x[np.arange(b - a), cell[a:b]] -= 1 / n
-            back[a:b] = x @ inner[c].T
-            g = hidden[a:b].T @ x
+            np.matmul(x[a:b], inner[c].T, out=back[a:b])
+            g = scaled[a:b].T @ x[a:b]
             inner_grad[c], inner_bias_grad[c] = g[:-1], g[-1]
-        back += grad @ out.T
+        back *= by_cell[:, None]
+        back += (grad @ out.T) * by_class[:, None]
         back *= 1 - hidden[:, :WIDTH] ** 2
-        g = hidden.T @ grad
+        g = (hidden * by_class[:, None]).T @ grad
         parts = ((out, g[:-1]), (out_bias, g[-1]), (inner, inner_grad), (inner_bias, inner_bias_grad), (bias, back.sum(axis=0)))
         for (part, g), total in zip(parts, (self.sums[2], self.sums[3], self.sums[4], self.sums[5], self.sums[1])):
             total += g * g
@@ -245,27 +275,27 @@ class Trainer:
         # neighbours of neighbouring words are one stretch of words: sort its rows once, add runs of equal ones
         low, high = max(0, at - SIDE), min(len(ids), to + SIDE)
         own = ids[low:high]
-        order = np.argsort(own, kind="stable")
-        rows = own[order]
-        first = np.flatnonzero(np.concatenate(([True], rows[1:] != rows[:-1])))
-        rows, beyond = rows[first], embed.shape[1] - 1
+        beyond = embed.shape[1] - 1
+        order = np.argsort(own.astype(np.uint16) if beyond < 1 << 16 else own, kind="stable")
+        spread = np.zeros((high - low, 2 * SIDE, WIDTH), np.float32)
         for j, by in enumerate(PLACES):
-            inside = around[j] != beyond
-            spread = np.zeros((high - low, WIDTH), np.float32)
             a, b = max(at, low - by), min(to, high - by)
-            spread[a + by - low : b + by - low] = placed[a - at : b - at]
-            rim = np.flatnonzero(~inside)
-            spread[(rim + at + by - low)[(rim + at >= a) & (rim + at < b)]] = 0
-            self._add(j, rows, np.add.reduceat(spread.take(order, axis=0), first, axis=0))
+            spread[a + by - low : b + by - low, j] = placed[a - at : b - at]
+            rim = np.flatnonzero(around[j] == beyond)
             if len(rim):
+                spread[(rim + at + by - low)[(rim + at >= a) & (rim + at < b)], j] = 0
                 self._add(j, np.array([beyond]), placed[rim].sum(axis=0, keepdims=True))
+        rows, g = _run_sums(own.take(order), order, spread.reshape(high - low, -1))
+        for j in range(2 * SIDE):
+            self._add(j, rows, g[:, j * WIDTH : (j + 1) * WIDTH])
         self.words += n
 
     def _add(self, j: int, rows: np.ndarray, g: np.ndarray) -> None:
-        total = self.sums[0][j, rows] + np.einsum("ij,ij->i", g, g) / WIDTH
-        self.sums[0][j, rows] = total
+        sums, embed = self.sums[0][j], self.net.parts[0][j]
+        total = sums.take(rows) + np.einsum("ij,ij->i", g, g) / WIDTH
+        sums[rows] = total
         g *= (RATE / np.sqrt(total))[:, None]
-        self.net.parts[0][j, rows] -= g
+        embed[rows] = embed.take(rows, axis=0) - g
 
 
 def _reduced(parts: DataFrame) -> dict[int, np.ndarray]:

@@ -697,6 +697,29 @@ def test_gradients():
             assert np.sign(loss(up) - loss(down)) == -np.sign(moved[k])
 
 
+def test_run_sums_equal_plain_loops():
+    r = np.random.default_rng(2)
+    for n, most in ((1, 1), (50, 3), (4000, 90), (600, 1), (900, 10_000)):
+        keys, x = r.integers(0, most, n).astype(np.int32), r.standard_normal((n, 8)).astype(np.float32)
+        order = np.argsort(keys, kind="stable")
+        got, sums = lmscore._run_sums(keys[order], order, x)
+        want = {k: x[keys == k].astype(float).sum(axis=0) for k in set(keys.tolist())}
+        assert sorted(got.tolist()) == sorted(want) and all(np.allclose(v, want[k], atol=1e-4) for k, v in zip(got.tolist(), sums))
+
+
+def test_no_work_of_a_step_grows_with_classes_times_calls(monkeypatch):
+    """Both softmaxes are taken over whole steps: two calls a step, however many classes its words have."""
+    calls = []
+    monkeypatch.setattr(lmscore, "_exp", lambda x, most, real=lmscore._exp: calls.append(len(x)) or real(x, most))
+    rng = np.random.default_rng(4)
+    of = lmscore.Vocabulary(rng.integers(1, 1 << 62, 3000).astype(np.uint64), np.full(3000, 7), 3000, 21_000)
+    cells, ids, around = rng.choice(of.of, 500), np.arange(500, dtype=np.int32), np.full((4, 500), of.ids, np.int32)
+    flat = lmscore.Network(of).flat
+    lmscore.Trainer(of, flat).step(cells, ids, around, 0, 500)
+    lmscore.Network(of, flat).log_chances(around, cells)
+    assert len(np.unique(cells // of.classes)) > 50 and calls == [500] * 4
+
+
 @pytest.mark.parametrize("head", [1 << 18, 20, 0])
 def test_words_have_their_own_counts(spark, monkeypatch, head):
     monkeypatch.setattr(lmscore, "HEAD", head)
